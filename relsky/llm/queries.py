@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
-from relsky.llm import exact_dedup, mixing
+from relsky.llm import embeddings, exact_dedup, mixing, simhash
 
 QUERIES = {
     "op3_source_mix": mixing.op3_source_mix,
     "op8_exact_dedup": exact_dedup.op8_exact_dedup,
+    "op9_simhash": simhash.op9_simhash,
+    "op10_embedding_dedup": embeddings.op10_embedding_dedup,
 }
 ORACLES = {
     "op3_source_mix": mixing.OP3_SQL,
     "op8_exact_dedup": exact_dedup.OP8_SQL,
+    "op10_embedding_dedup": embeddings.OP10_SQL,
 }
