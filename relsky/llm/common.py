@@ -94,3 +94,18 @@ def words_pattern() -> str:
 
 def word_count(text: Column) -> Column:
     return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(words_pattern())).cast("long")
+
+
+def by_bytes(batch, column: str, limit: int = 8 << 20):
+    """Slices of an Arrow batch whose ``column`` (strings) holds about ``limit`` bytes at most; a
+    single longer row is a slice of its own."""
+    import numpy as np
+    import pyarrow.compute as pc
+
+    if batch.num_rows == 0:
+        return
+    size = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    part = (np.cumsum(size) - size) // limit
+    cuts = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), batch.num_rows]
+    for a, b in zip(cuts, cuts[1:], strict=False):
+        yield batch.slice(a, b - a)
