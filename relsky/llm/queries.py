@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from relsky.llm import embeddings, exact_dedup, language_id, mixing, pieces, simhash, token_count, token_file, warc
+from relsky.llm import embeddings, exact_dedup, language_id, mixing, pieces, simhash, substrings, token_count, token_file, warc
 
 QUERIES = {
     "op1_language_id": language_id.op1_language_id,
@@ -10,6 +10,7 @@ QUERIES = {
     "op3_source_mix": mixing.op3_source_mix,
     "op4_sentencepiece": pieces.op4_sentencepiece,
     "op5_warc": warc.op5_warc,
+    "op6_repeated_substrings": substrings.op6_repeated_substrings,
     "op7_token_count": token_count.op7_token_count,
     "op8_exact_dedup": exact_dedup.op8_exact_dedup,
     "op9_simhash": simhash.op9_simhash,
