@@ -97,6 +97,7 @@ def count_tokens(docs: DataFrame, model_path: str, id_col="doc_id", text_col="te
         for batch in batches:
             for b in by_bytes(batch, "text"):
                 codes, offsets, words = split_words(b.column("text"))
+                words = words.to_pylist()
                 each = np.array([*counter.get(words), 0], dtype=np.int64)
                 some = np.array([*(bool(w) for w in words), False], dtype=np.int64)
                 total = [np.concatenate([[0], np.cumsum(x[codes])])[offsets] for x in (some, each)]

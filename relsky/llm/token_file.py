@@ -14,17 +14,18 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from relsky.llm.common import SharedFiles, by_bytes, saved, scratch, table
-from relsky.llm.words import WordCache, gather, split_words
+from relsky.llm.words import gather, split_words
 
 MAGIC, STEP = b"WVMX0001", 512
 HEAD = struct.Struct("<8sQQBQ")
 END_ID = 2
-SHARD_TOKENS = 8 << 20
+SHARD_TOKENS = 4 << 20
 
 
 def _filter(values: np.ndarray, mask: bytes, n: int) -> np.ndarray:
@@ -118,11 +119,11 @@ class WaveletMatrix:
     def decode(self) -> np.ndarray:
         """All ids: the partitions undone from the lowest level up. The last level's order is by
         bit-reversed id, so it is rebuilt from the planes and starts as zeros."""
-        now = np.zeros(self.n, dtype=np.uint32)
+        now = np.zeros(self.n, dtype=np.uint16 if self.levels <= 16 else np.uint32)
         for level in range(self.levels - 1, -1, -1):
             bit = np.unpackbits(self.planes[level], count=self.n, bitorder="little").view(bool)
             out, z = np.empty_like(now), self.zeros[level]
-            out[bit] = now[z:] | np.uint32(1 << (self.levels - 1 - level))
+            out[bit] = now[z:] | now.dtype.type(1 << (self.levels - 1 - level))
             np.logical_not(bit, out=bit)
             out[bit] = now[:z]
             now = out
@@ -170,32 +171,86 @@ def read_shard(data: bytes) -> tuple[list, np.ndarray, WaveletMatrix]:
     return [k if ok else None for k, ok in zip(keys, known, strict=True)], lengths, matrix
 
 
-@lru_cache(maxsize=2)
-def _encoder(path: str) -> WordCache:
-    import os
+LATIN = "".join(chr(c) for c in range(0x180) if chr(c).isalpha() and c != 0x130)
+PLAIN = f"^[{LATIN}]+[.,]?$"
+WORD_END = "</w>"
+JOINED = 2000  # words handed over at a time
+
 
-    os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-    from tokenizers import Tokenizer
+class WordEncoder:
+    """Ids of distinct words by the tokenizers library.
+
+    A word of Latin letters, with at most a full stop or comma behind, is one letter run for the
+    vocabulary's rules (and that mark another), composed and cased letter by letter. Such runs go to
+    the same model without the rules in front, which cost more than the merges, many at a time:
+    the model closes each with a piece that says so. All other words go through the rules, one by one.
+    """
 
-    tokenizer = Tokenizer.from_file(path)
-    return WordCache(lambda words: [np.array(e.ids, dtype=np.uint32) for e in tokenizer.encode_batch_fast(words, add_special_tokens=False)])
+    def __init__(self, path: str):
+        import os
+
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        self.full = Tokenizer.from_file(path)
+        self.bare = Tokenizer(self.full.model)
+        self.bare.pre_tokenizer = pre_tokenizers.Sequence(
+            [pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)]
+        )
+        names = self.full.get_vocab(with_added_tokens=True)
+        self.closes = np.zeros(max(names.values()) + 1, dtype=bool)
+        self.closes[[i for name, i in names.items() if name.endswith(WORD_END)]] = True
+        self.marks = [np.array(self.full.encode(m, add_special_tokens=False).ids, dtype=np.uint32) for m in ".,"]
+
+    def _stems(self, stems: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """All ids, and the number of each stem."""
+        texts = [" ".join(stems[i : i + JOINED]) for i in range(0, len(stems), JOINED)]
+        parts = [np.array(e.ids, dtype=np.uint32) for e in self.bare.encode_batch_fast(texts, add_special_tokens=False)]
+        ids = np.concatenate(parts) if parts else np.zeros(0, dtype=np.uint32)
+        lengths = np.diff(np.flatnonzero(self.closes[ids]), prepend=-1)
+        if len(lengths) != len(stems):
+            raise ValueError("the vocabulary does not close each word once")
+        return ids, lengths
+
+    def runs(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of the words one after the other, and the number of each word."""
+        plain = pc.match_substring_regex(words, PLAIN)
+        picked = words.filter(plain)
+        coded = pc.utf8_lower(pc.utf8_rtrim(picked, ".,")).dictionary_encode()
+        ids, n = self._stems(coded.dictionary.to_pylist())
+        others = self.full.encode_batch_fast(words.filter(pc.invert(plain)).to_pylist(), add_special_tokens=False)
+        rest = [np.array(e.ids, dtype=np.uint32) for e in others]
+        # runs: the stems, the other words, the two marks, and nothing
+        flat = np.concatenate([ids, *rest, *self.marks])
+        lengths = np.concatenate([n, [len(r) for r in rest], [len(m) for m in self.marks], [0]]).astype(np.int64)
+        nothing, first_mark = len(lengths) - 1, len(n) + len(rest)
+        pair = np.full((len(words), 2), nothing, dtype=np.int64)
+        is_plain = plain.to_numpy(zero_copy_only=False)
+        pair[is_plain, 0] = coded.indices.to_numpy()
+        pair[~is_plain, 0] = len(n) + np.arange(len(rest))
+        for i, m in enumerate(".,"):
+            ends = pc.ends_with(picked, m).to_numpy(zero_copy_only=False)
+            pair[np.flatnonzero(is_plain)[ends], 1] = first_mark + i
+        out, before = gather(pair.ravel(), np.cumsum(lengths) - lengths, lengths, flat)
+        return out, np.diff(before[::2])
+
+
+@lru_cache(maxsize=2)
+def _encoder(path: str) -> WordEncoder:
+    return WordEncoder(path)
 
 
 def encode_texts(texts: pa.Array, path: str, end_id: int) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all texts, each followed by ``end_id``, and their lengths.
 
-    The vocabulary's rules never look across white space, so the distinct words are encoded by the
-    library and put together again.
+    The vocabulary's rules never look across white space, so the distinct words are encoded and put
+    together again.
     """
     codes, offsets, words = split_words(texts)
-    runs = _encoder(path).get(words)
-    lengths = np.array([len(r) for r in runs], dtype=np.int64)
-    end = len(runs)
-    starts = np.concatenate([[0], np.cumsum(lengths)])
-    flat = np.concatenate([*runs, [end_id]]).astype(np.uint32)
+    flat, lengths = _encoder(path).runs(words)
     lengths = np.append(lengths, 1)
-    codes = np.insert(codes.astype(np.int64), offsets[1:], end)
-    ids, before = gather(codes, starts, lengths, flat)
+    codes = np.insert(codes.astype(np.int64), offsets[1:], len(words))
+    ids, before = gather(codes, np.cumsum(lengths) - lengths, lengths, np.append(flat, np.uint32(end_id)))
     marks = before[offsets + np.arange(len(offsets))]
     return ids, np.diff(marks)
 
@@ -224,7 +279,7 @@ def write_shards(
             return pa.RecordBatch.from_pydict(row, schema=pa.schema([("part", pa.int32()), ("shard", pa.int32()), ("file", pa.string()), ("docs", pa.int64()), ("tokens", pa.int64())]))
 
         for batch in batches:
-            for b in by_bytes(batch, "text"):
+            for b in by_bytes(batch, "text", 24 << 20):
                 got, n = encode_texts(b.column("text"), tokenizer_path, end_id)
                 keys += b.column("id").to_pylist()
                 lengths.append(n)
@@ -259,7 +314,8 @@ def read_shards(manifest: DataFrame, path: str) -> DataFrame:
                     names=["part", "shard", "id", "start", "n_tokens", "ids_crc32"],
                 )
 
-    named = manifest.select("part", "shard", "file").repartition("part", "shard")
+    parts = max(1, int(manifest.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    named = manifest.select("part", "shard", "file").repartition(parts, "part", "shard")  # a number: few bytes, much work
     return named.mapInArrow(run, "part int, shard int, id long, start long, n_tokens long, ids_crc32 long")
 
 

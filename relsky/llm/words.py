@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import islice
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -9,13 +11,13 @@ import pyarrow.compute as pc
 CACHED_WORDS = 400_000
 
 
-def split_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, list[str]]:
+def split_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
     """(word numbers, where each text's words begin, distinct words); splits at ASCII white space.
     The empty string may occur as a word and stands for nothing."""
     lists = pc.ascii_split_whitespace(pc.fill_null(texts, ""))
     offsets = lists.offsets.to_numpy()
     coded = lists.flatten().dictionary_encode()
-    return coded.indices.to_numpy(), (offsets - offsets[0]).astype(np.int64), coded.dictionary.to_pylist()
+    return coded.indices.to_numpy(), (offsets - offsets[0]).astype(np.int64), coded.dictionary
 
 
 def gather(codes: np.ndarray, starts: np.ndarray, lengths: np.ndarray, flat: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -26,8 +28,14 @@ def gather(codes: np.ndarray, starts: np.ndarray, lengths: np.ndarray, flat: np.
     return flat[index], before
 
 
+def packed(runs: list[bytes], kind) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(starts, lengths, values) of the runs, for ``gather``."""
+    lengths = np.fromiter(map(len, runs), np.int64, len(runs)) // np.dtype(kind).itemsize
+    return np.cumsum(lengths) - lengths, lengths, np.frombuffer(b"".join(runs), kind)
+
+
 class WordCache:
-    """Results for words, the most recent ones kept up to a bound."""
+    """Results for words, kept up to a bound (the words met first, which are the common ones)."""
 
     def __init__(self, compute, most: int = CACHED_WORDS):
         self.compute, self.most, self.known = compute, most, {}
@@ -35,10 +43,8 @@ class WordCache:
     def get(self, words: list[str]) -> list:
         known = self.known
         new = [w for w in words if w not in known]
-        if len(known) + len(new) > self.most:
-            results = dict(zip(new, self.compute(new), strict=True))
-            out = [known[w] if w in known else results[w] for w in words]
-            self.known = dict(list(results.items())[: self.most // 2])
-            return out
-        known.update(zip(new, self.compute(new), strict=True))
-        return [known[w] for w in words]
+        results = dict(zip(new, self.compute(new), strict=True))
+        out = [known[w] if w in known else results[w] for w in words]
+        room = self.most - len(known)
+        known.update(islice(results.items(), room) if room < len(results) else results)
+        return out
