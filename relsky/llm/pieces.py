@@ -12,6 +12,7 @@ leave standing next to the last piece of the prefix before it. The forward state
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -21,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from relsky.llm.common import by_bytes, table
-from relsky.llm.words import WordCache
+from relsky.llm.words import WordCache, gather, packed
 
 MARK = "▁"
 UNIGRAM, BPE = 1, 2
@@ -37,10 +38,20 @@ class PieceModel:
         self.id = {p: i for p, _, i in pieces}
         self.score = {p: s for p, s, _ in pieces}
         self.kind, self.byte_ids, self.unknown_id, self.prefix = kind, byte_ids, unknown_id, prefix
-        self.longest = max(map(len, self.id), default=1)
+        self.kids: list[dict[str, int]] = [{}]
+        self.piece_at, self.score_at = [-1], [0.0]
+        for p, score, i in pieces:
+            node = 0
+            for c in p:
+                node = self.kids[node].setdefault(c, len(self.kids))
+                if node == len(self.kids):
+                    self.kids.append({})
+                    self.piece_at.append(-1)
+                    self.score_at.append(0.0)
+            self.piece_at[node], self.score_at[node] = i, score
         self.surface = {i: p for p, i in self.id.items()}
         self.low = min(self.score.values(), default=0.0) - UNKNOWN_PENALTY
-        self.side_by_side: dict[tuple[int, int], bool] = {}
+        self.side_by_side: dict[int, bool] = {}
         for p in self.id:
             if MARK in p.lstrip(MARK):
                 raise ValueError("a piece has a mark behind other characters")
@@ -80,12 +91,10 @@ class PieceModel:
         return parts
 
     def _stand(self, left: int, right: int) -> bool:
-        known = self.side_by_side.get((left, right))
-        if known is None:
-            if len(self.side_by_side) > 2_000_000:
-                self.side_by_side.clear()
-            a, b = self.surface[left], self.surface[right]
-            known = self.side_by_side[left, right] = self._merge(a + b) == [a, b]
+        if len(self.side_by_side) > 1_000_000:
+            self.side_by_side.clear()
+        a, b = self.surface[left], self.surface[right]
+        known = self.side_by_side[left << 32 | right] = self._merge(a + b) == [a, b]
         return known
 
     def _fallback(self, c: str) -> list[int]:
@@ -93,50 +102,59 @@ class PieceModel:
 
     def encode_words(self, words: list[str]) -> list[list[int]]:
         out: list = [None] * len(words)
-        last, back, state = "", [0], [0.0]  # per prefix length: where its last piece begins; its score or last piece
-        ids = self.id
+        step = self._merge_states if self.kind == BPE else self._best_states
+        last, back, state, walks = "", [0], [0], [[]]
         for w in sorted(range(len(words)), key=words.__getitem__):
             word, shared = words[w], 0
             for a, b in zip(word, last, strict=False):
                 if a != b:
                     break
                 shared += 1
-            del back[shared + 1 :], state[shared + 1 :]
-            for end in range(shared + 1, len(word) + 1):
-                if self.kind == BPE:
-                    self._step_merge(word, end, back, state, ids)
-                else:
-                    self._step_best(word, end, back, state)
+            del back[shared + 1 :], state[shared + 1 :], walks[shared + 1 :]
+            step(word, back, state, walks)
             last, at, found = word, len(word), []
             while at:
                 begin = back[at]
-                piece = ids.get(word[begin:at])
+                piece = self.id.get(word[begin:at])
                 found += reversed(self._fallback(word[begin:at])) if piece is None else [piece]
                 at = begin
             found.reverse()
             out[w] = found
         return out
 
-    def _step_merge(self, word, end, back, state, ids) -> None:
-        for begin in range(max(0, end - self.longest), end):
-            piece = ids.get(word[begin:end])
-            if piece is not None:
-                before = state[begin]
-                if begin == 0 or before < 0 or self._stand(before, piece):
-                    back.append(begin)
-                    state.append(piece)
-                    return
-        back.append(end - 1)  # no piece has this character: nothing merges across it
-        state.append(-1)
-
-    def _step_best(self, word, end, back, state) -> None:
-        best, where = state[end - 1] + self.low, end - 1
-        for begin in range(max(0, end - self.longest), end):
-            score = self.score.get(word[begin:end])
-            if score is not None and state[begin] + score > best:
-                best, where = state[begin] + score, begin
-        back.append(where)
-        state.append(best)
+    # Forward states, one per prefix length: back (where its last piece begins), state (its last piece, -1
+    # for a character that no piece has; or its score), walks (begin and trie node of every piece under way).
+
+    def _merge_states(self, word, back, state, walks) -> None:
+        kids, piece_at, stands = self.kids, self.piece_at, self.side_by_side
+        for end in range(len(back), len(word) + 1):
+            c, walk, where, what = word[end - 1], [], end - 1, -1
+            for begin, node in (*walks[end - 1], (end - 1, 0)):
+                node = kids[node].get(c)
+                if node is None:
+                    continue
+                walk.append((begin, node))
+                if what < 0:
+                    piece, before = piece_at[node], state[begin]
+                    if piece >= 0 and (begin == 0 or before < 0 or (stands[k] if (k := before << 32 | piece) in stands else self._stand(before, piece))):
+                        where, what = begin, piece
+            back.append(where)
+            state.append(what)
+            walks.append(walk)
+
+    def _best_states(self, word, back, state, walks) -> None:
+        for end in range(len(back), len(word) + 1):
+            c, walk, where, best = word[end - 1], [], end - 1, state[end - 1] + self.low
+            for begin, node in (*walks[end - 1], (end - 1, 0)):
+                node = self.kids[node].get(c)
+                if node is None:
+                    continue
+                walk.append((begin, node))
+                if self.piece_at[node] >= 0 and state[begin] + self.score_at[node] > best:
+                    where, best = begin, state[begin] + self.score_at[node]
+            back.append(where)
+            state.append(best)
+            walks.append(walk)
 
     def decode(self, ids) -> str:
         """The text of the ids. Byte pieces of one character go together; bytes that form none give U+FFFD."""
@@ -160,23 +178,20 @@ class PieceModel:
 @lru_cache(maxsize=2)
 def _model(path: str) -> tuple[PieceModel, WordCache]:
     model = PieceModel.load(path)
-    return model, WordCache(lambda words: [np.array(x, dtype=np.int32) for x in model.encode_words(words)], 200_000)
+    return model, WordCache(lambda words: [array("i", x).tobytes() for x in model.encode_words(words)])
 
 
 def encode_batch(texts: list, path: str) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all texts one after the other, and where each text ends (with a 0 in front)."""
-    from itertools import chain
-
     model, cache = _model(path)
-    marked = [model.marked(t or "") for t in texts]
-    distinct = list(dict.fromkeys(chain.from_iterable(marked)))
-    runs = dict(zip(distinct, cache.get(distinct), strict=True))
-    ids, ends = [], np.zeros(len(texts) + 1, dtype=np.int64)
-    for i, words in enumerate(marked):
-        ids += map(runs.__getitem__, words)
-        ends[i + 1] = len(words)
-    lengths = np.concatenate([[0], np.cumsum([len(x) for x in ids])]).astype(np.int64)
-    return (np.concatenate(ids) if ids else np.zeros(0, dtype=np.int32)), lengths[np.cumsum(ends)]
+    numbers: dict[str, int] = {}
+    number = numbers.setdefault
+    codes, ends = array("i"), np.zeros(len(texts) + 1, dtype=np.int64)
+    for i, t in enumerate(texts):
+        codes.extend([number(w, len(numbers)) for w in model.marked(t or "")])
+        ends[i + 1] = len(codes)
+    ids, before = gather(np.frombuffer(codes, np.int32), *packed(cache.get(list(numbers)), np.int32))
+    return ids, before[ends]
 
 
 def encode(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text") -> DataFrame:
@@ -189,11 +204,11 @@ def encode(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text") -
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, _ = _model(model_path)
         for batch in batches:
-            for b in by_bytes(batch, "text", 4 << 20):
+            for b in by_bytes(batch, "text", 12 << 20):
                 texts = b.column("text").to_pylist()
                 ids, ends = encode_batch(texts, model_path)
-                each = [ids[x:y].tolist() for x, y in zip(ends, ends[1:], strict=False)]
-                same = [model.decode(x) == (t or "") for x, t in zip(each, texts, strict=True)]
+                spans = zip(ends.tolist(), ends[1:].tolist(), texts, strict=False)
+                same = [model.decode(ids[x:y].tolist()) == (t or "") for x, y, t in spans]
                 lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids))
                 yield pa.RecordBatch.from_arrays([b.column("id"), lists, pa.array(np.diff(ends)), pa.array(same)], names=["id", "ids", "n_tokens", "round_trip"])
 
