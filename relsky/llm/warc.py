@@ -209,7 +209,8 @@ def read_archives(manifest: DataFrame, path: str) -> DataFrame:
                 found.append((page, *digest_of(block, parts[0]["digest"])))
             yield pa.RecordBatch.from_pydict({"page_id": pa.array([x[0] for x in found], pa.int64()), "digest": pa.array([x[1] for x in found], pa.string()), "bytes": pa.array([x[2] for x in found], pa.int64())})
 
-    read = saved(manifest.repartition("file").mapInArrow(run, _PARTS), "records")
+    parts = max(1, int(manifest.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    read = saved(manifest.repartition(parts, "file").mapInArrow(run, _PARTS), "records")
     segments = read.filter("origin is not null").groupBy("origin").agg(
         F.max("page_id").alias("page_id"), F.sort_array(F.collect_list(F.struct("number", "total", "digest", "block"))).alias("parts")
     )
