@@ -23,8 +23,9 @@ from relsky.llm.common import by_bytes, saved, table
 
 LENGTH, GRAM = 200, 50
 SLICE = 1 << 20  # bytes hashed at a time
-HOT = 400  # contexts of one anchor beyond which its windows are counted one by one
-SORTED_BYTES = 1 << 20  # text under one suffix array
+HOT = 400  # contexts of one anchor beyond which its windows are counted by hash
+BLOCK = 16  # windows counted together there at first
+SORTED_BYTES = 1 << 18  # text under one suffix array
 PLACE = (1 << 22) - 1
 # fixed values: odd multipliers of the two rolling hashes, and of the mixer
 BASES, MIXER = (0x9E3779B97F4A7C15, 0xD1342543DE82EF95), np.uint64(0xFF51AFD7ED558CCD)
@@ -78,9 +79,9 @@ def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
 
 def anchors(data: np.ndarray, lengths: np.ndarray, length: int, gram: int):
     """Contexts of the texts laid end to end in ``data``: (anchor hash, context hash, text number,
-    first and last window start, the latter two from the text's beginning)."""
+    first and last window start, anchor), the latter three from the text's beginning."""
     n = len(data)
-    none = [np.zeros(0, dtype=t) for t in (np.uint64, np.uint64, np.int64, np.int64, np.int64)]
+    none = [np.zeros(0, dtype=t) for t in (np.uint64, np.uint64, np.int64, np.int64, np.int64, np.int64)]
     if n < length:
         return none
     own = np.repeat(np.arange(len(lengths)), lengths)
@@ -102,7 +103,7 @@ def anchors(data: np.ndarray, lengths: np.ndarray, length: int, gram: int):
     context = _mixed(second.of(low, high + length) ^ _mixed(shape + np.uint64(1)))
     text = own[low]
     before = (ends - lengths)[text]
-    return [hashes[anchor], context, text, low - before, high - before]
+    return [hashes[anchor], context, text, low - before, high - before, anchor - before]
 
 
 def _bytes_of(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -137,7 +138,7 @@ def _find_anchors(length: int, gram: int):
             for b in by_bytes(batch, "text", SLICE):
                 data, lengths = _bytes_of(b.column("text"))
                 for part, n, numbers, offset in _pieces(data, lengths, length):
-                    h, c, text, low, high = anchors(part, n, length, gram)
+                    h, c, text, low, high, _ = anchors(part, n, length, gram)
                     for x, y in zip(got, (h, c, base + numbers[text], low + offset, high + offset), strict=True):
                         x.append(y)
                 base += b.num_rows
@@ -340,8 +341,44 @@ def _sort_contexts(length: int):
     return run
 
 
+def _block_hashes(length: int, gram: int):
+    """Contexts of crowded anchors -> their windows in blocks, cut by distance to the anchor so that equal
+    windows fall into equal blocks. hull: hashes of all bytes of the block's windows; core: of
+    those that every window of a full block has."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for b in by_bytes(batch, "body", SLICE):
+                data, lengths = _bytes_of(b.column("body"))
+                _, _, text, low, high, anchor = anchors(data, lengths, length, gram)
+                begins = np.cumsum(lengths) - lengths
+                n = high - low + 1
+                own = np.repeat(np.arange(len(n)), n)
+                at = np.arange(len(own)) - (np.cumsum(n) - n)[own] + low[own]
+                block = (anchor[own] - at) // BLOCK
+                new = np.flatnonzero((own[1:] != own[:-1]) | (block[1:] != block[:-1])) + 1
+                first, last = np.concatenate([[0], new]), np.concatenate([new, [len(own)]]) - 1
+                own, block, lo, hi = own[first], block[first], at[first], at[last]
+                text, anchor = text[own], anchor[own]
+                base = begins[text]
+                shape = _mixed(((anchor - lo) << 20 | (hi - lo)).astype(np.uint64) + np.uint64(1))
+                hashes = [Hashes(data, w) for w in (0, 1)]
+                one, two = ((x.of(base + lo, base + hi + length) ^ shape).view(np.int64) for x in hashes)
+                core_at = base + anchor - block * BLOCK
+                core = (hashes[0].of(core_at, core_at + length - BLOCK + 1) ^ _mixed(block.astype(np.uint64) + np.uint64(7))).view(np.int64)
+                raw = data.tobytes()
+                bodies = [raw[x:y] for x, y in zip((base + lo).tolist(), (base + hi + length).tolist(), strict=True)]
+                start = b.column("lo").to_numpy()[text]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(one), pa.array(two), pa.array(core), b_take(b, "id", text), b_take(b, "crc", text), pa.array(lo + start), pa.array(hi + start), pa.array(bodies, pa.binary())],
+                    names=["one", "two", "core", "id", "crc", "lo", "hi", "body"],
+                )
+
+    return run
+
+
 def _window_hashes(length: int):
-    """Contexts of crowded anchors -> one row per window, under two hashes of its bytes."""
+    """Blocks -> one row per window, under two hashes of its bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -352,12 +389,35 @@ def _window_hashes(length: int):
                 text = own[at]
                 one, two = (Hashes(data, w).of(at, at + length).view(np.int64) for w in (0, 1))
                 start = at - (ends - lengths)[text] + b.column("lo").to_numpy()[text]
-                ids, crcs = b_take(b, "id", text), b_take(b, "crc", text)
-                yield pa.RecordBatch.from_arrays([pa.array(one), pa.array(two), ids, crcs, pa.array(start)], names=["one", "two", "id", "crc", "lo"])
+                columns = [b_take(b, x, text) for x in ("id", "crc", "wanted")]
+                yield pa.RecordBatch.from_arrays([pa.array(one), pa.array(two), *columns, pa.array(start)], names=["one", "two", "id", "crc", "wanted", "lo"])
 
     return run
 
 
+def _crowd(contexts: DataFrame, length: int, gram: int) -> DataFrame:
+    """Intervals of repeated windows among contexts that share an anchor with very many others.
+
+    Blocks that are equal as a whole are settled; of the others, only those whose core is met in
+    another block, too, are taken apart. All of it is counting by hash, with partial aggregates.
+    """
+    blocks = saved(
+        contexts.mapInArrow(_block_hashes(length, gram), "one long, two long, core long, id long, crc long, lo long, hi long, body binary"),
+        "blocks",
+    )
+    hulls = saved(
+        blocks.groupBy("one", "two", "core").agg(F.count("*").alias("n"), F.min(F.struct("id", "crc", "lo")).alias("at"), F.first("body").alias("body")),
+        "hulls",
+    )
+    settled = blocks.join(hulls.filter("n > 1").select("one", "two"), ["one", "two"], "left_semi").select("id", "crc", "lo", "hi")
+    cores = hulls.groupBy("core").agg(F.count("*").alias("k"), F.min("n").alias("least")).filter("k > 1 and least = 1").select("core")
+    apart = hulls.join(cores, "core", "left_semi").select("at.id", "at.crc", "at.lo", (F.col("n") == 1).alias("wanted"), "body")
+    windows = saved(apart.mapInArrow(_window_hashes(length), "one long, two long, id long, crc long, wanted boolean, lo long"), "windows")
+    often = windows.groupBy("one", "two").agg(F.count("*").alias("n")).filter("n > 1").select("one", "two")
+    single = windows.filter("wanted").join(often, ["one", "two"], "left_semi").select("id", "crc", "lo", F.col("lo").alias("hi"))
+    return settled.union(single)
+
+
 def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """``docs(id, crc, text)`` -> ``(id, crc, lo, hi)``: first and last start of runs of windows that
     occur elsewhere (not merged with each other)."""
@@ -381,10 +441,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, hot:
     )
     narrow = contexts.filter(F.col("state") != CROWD).repartition("h").sortWithinPartitions("h")
     compared = narrow.mapInArrow(_sort_contexts(length), "id long, crc long, lo long, hi long")
-    windows = contexts.filter(F.col("state") == CROWD).mapInArrow(_window_hashes(length), "one long, two long, id long, crc long, lo long")
-    windows = saved(windows, "windows")
-    often = windows.groupBy("one", "two").agg(F.count("*").alias("n")).filter("n > 1").select("one", "two")
-    crowd = windows.join(often, ["one", "two"], "left_semi").select("id", "crc", "lo", F.col("lo").alias("hi"))
+    crowd = _crowd(contexts.filter(F.col("state") == CROWD), length, gram)
     return found.filter(F.col("state") == SETTLED).select("id", "crc", "lo", "hi").union(compared).union(crowd)
 
 
