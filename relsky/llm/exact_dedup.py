@@ -76,15 +76,21 @@ def drop_exact_duplicates(
     """The rows that stay, one per distinct text and with all their columns: the row with the
     largest id (nulls last; of rows with that id, the largest by the remaining columns). A null text
     equals an empty one. The same three merges as above, with the row carried along."""
-    base = _texts(docs, text_col, digest)
-    rank = F.struct(F.col(f"row.{id_col}").alias("id"), F.to_json("row").alias("all"))
+    others = [c for c in docs.columns if c != text_col]
+    body = F.coalesce(F.col(text_col), F.lit(""))
+    base = docs.select(
+        F.struct(*others, F.col(text_col).isNull().alias("__null")).alias("row"), body.alias("body"), F.col(id_col).alias("id")
+    ).withColumn("digest", digest(F.col("body")))
+    rank = F.struct("id", F.to_json("row").alias("all"))
     best = F.max_by("row", "rank").alias("row"), F.max("rank").alias("rank")
     salted = (
         base.withColumn("rank", rank)
-        .groupBy("digest", "body", F.pmod(F.xxhash64(f"row.{id_col}"), F.lit(salts)).alias("salt"))
+        .groupBy("digest", "body", F.pmod(F.xxhash64("id"), F.lit(salts)).alias("salt"))
         .agg(*best)
     )
-    return salted.repartition("digest").groupBy("digest", "body").agg(best[0]).select("row.*")
+    kept = salted.repartition("digest").groupBy("digest", "body").agg(best[0])
+    text = F.when(~F.col("row.__null"), F.col("body")).alias(text_col)
+    return kept.select(*(text if c == text_col else F.col("row")[c].alias(c) for c in docs.columns))
 
 
 def op8_exact_dedup(spark, sf_dir) -> DataFrame:
