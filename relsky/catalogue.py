@@ -318,8 +318,8 @@ def _mono(name, fixture, sql_name, q, alpha, **options):
 
 _mono("mono_spatial_a10", fixtures.user_days, "user_days", ORIGIN, 0.1, prune="spatial")
 _mono("mono_spatial_a50", fixtures.user_days, "user_days", MIDDLE, 0.5, prune="spatial")
-_mono("mono_prob", fixtures.user_weeks, "user_weeks", ORIGIN, 0.5, prune="probabilistic")
-_mono("mono_early_stop", fixtures.user_weeks, "user_weeks", ORIGIN, 0.3, prune="probabilistic", early_stop=True)
+_mono("mono_prob", fixtures.line_zones, "line_zones", FAR, 0.25, prune="probabilistic")
+_mono("mono_early_stop", fixtures.line_zones, "line_zones", FAR, 0.21, prune="probabilistic", early_stop=True)
 _mono("mono_none", fixtures.user_weeks, "user_weeks", ORIGIN, 0.1, prune="none")
 _mono("mono_weighted", fixtures.line_zones, "line_zones", [0.0, 0.0], 0.1)
 
@@ -377,14 +377,14 @@ def _(spark, d):
     return found.agg(F.count("*").alias("answers")).withColumn("alarm", F.col("answers") > 3)
 
 
-@query("bi_spatial", prob_sql("even_weeks", "odd_weeks", MIDDLE, 0.3))
+@query("bi_spatial", prob_sql("even_weeks", "odd_weeks", MIDDLE, 0.2))
 def _(spark, d):
-    return answer(Q.bi(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), MIDDLE, 0.3, prune="spatial"))
+    return answer(Q.bi(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), MIDDLE, 0.2, prune="spatial"))
 
 
-@query("bi_prob", prob_sql("even_weeks", "odd_weeks", ORIGIN, 0.3))
+@query("bi_prob", prob_sql("even_weeks", "odd_weeks", MIDDLE, 0.22))
 def _(spark, d):
-    return answer(Q.bi(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), ORIGIN, 0.3, prune="probabilistic"))
+    return answer(Q.bi(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), MIDDLE, 0.22, prune="probabilistic"))
 
 
 @query("bi_straightforward", f"SELECT * FROM ({prob_sql('even_weeks', 'odd_weeks', ORIGIN, 1e-9)}) WHERE object_id IN (20, 40, 41, 63)")
@@ -461,18 +461,18 @@ def _(spark, d):
     return _lists(spark, u, None)[1][1].select("object_id")
 
 
-@query("mono_pc", prob_sql("user_weeks", None, MIDDLE, 0.3))
+@query("mono_pc", prob_sql("user_weeks", None, MIDDLE, 0.2))
 def _(spark, d):
     u = fixtures.user_weeks(spark, d)
     cell, stored = _lists(spark, u, None)
-    return answer(C.query_cells(u, None, stored, cell, MIDDLE, 0.3))
+    return answer(C.query_cells(u, None, stored, cell, MIDDLE, 0.2))
 
 
-@query("bi_pc", prob_sql("even_weeks", "odd_weeks", MIDDLE, 0.3))
+@query("bi_pc", prob_sql("even_weeks", "odd_weeks", MIDDLE, 0.2))
 def _(spark, d):
     a, b = fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1)
     cell, stored = _lists(spark, a, b)
-    return answer(C.query_cells(a, b, stored, cell, MIDDLE, 0.3))
+    return answer(C.query_cells(a, b, stored, cell, MIDDLE, 0.2))
 
 
 # ---- generated families and sweeps ----------------------------------------------------------

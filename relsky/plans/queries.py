@@ -49,14 +49,19 @@ def candidates(a: Uncertain, b: Uncertain, q, alpha: float = 1.0, prune: str = "
     return P.survivors(framed, setter, a.d, own, ties=ties)
 
 
-def refine(left: DataFrame, a: Uncertain, b: Uncertain, own: bool, kernel: str = "joint", ties: str = "weak", q_samples: int = 1, grid: int = 8, cdf=None) -> DataFrame:
-    """Probabilities of the objects of ``left``."""
+def refine(left: DataFrame, a: Uncertain, b: Uncertain, own: bool, kernel: str = "joint", ties: str = "weak", q_samples: int = 1, grid: int = 8, cdf=None, form: str = "auto", alpha: float | None = None) -> DataFrame:
+    """Probabilities of the objects of ``left``; form 'pairs' joins objects, positions and helpers
+    row by row. With ``alpha``, objects found to be below it on the way may be missing."""
     d = a.d
     if kernel not in ("joint", "independent", "quadrature"):
         raise ValueError("kernel is 'joint', 'independent' or 'quadrature'")
-    pairs = R.helper_pairs(left, b.objects, d, own)
     at = R.query_points(left, d, q_samples)
     points = R.object_positions(at, a.samples, d, grid if kernel == "quadrature" else None)
+    if kernel == "joint" and form == "auto":
+        found = R.joint_probabilities(points, b.samples, d, own, ties, alpha)
+        if found is not None:
+            return found
+    pairs = R.helper_pairs(left, b.objects, d, own)
     return R.probabilities(left, points, pairs, d, "joint" if kernel == "joint" else "box", ties, b.samples, b.objects, cdf)
 
 
@@ -64,7 +69,7 @@ def _answer(a, b, q, alpha, own, prune, kernel, ties, q_samples, grid, cdf, earl
     left = candidates(a, b, q, alpha, prune, own, ties=ties)
     if early_stop and kernel == "joint" and q_samples == 1:
         left = drop_hopeless(left, a, b, alpha, own, ties)
-    found = refine(left, a, b, own, kernel, ties, q_samples, grid, cdf)
+    found = refine(left, a, b, own, kernel, ties, q_samples, grid, cdf, alpha=alpha)
     return found.filter(F.col("prob") >= alpha - TOLERANCE).select("query_id", "object_id", "prob")
 
 
