@@ -148,12 +148,13 @@ def near_links(reps: DataFrame, radius: int = RADIUS, largest: int = LARGEST_BUC
     and fixes about half of the bits left, so it ends and loses no pair.
     """
     schema = "src long, dst long, path long, key long, fp long, rep long"
-    todo, depth, edges = reps.select(F.lit(0).cast("long").alias("path"), "fp", "rep"), {0: 0}, None
+    todo, depth, edges, used = reps.select(F.lit(0).cast("long").alias("path"), "fp", "rep"), {0: 0}, None, 0
     while True:
         tables = []
         for path, fixed in depth.items():
             free = [i for i in range(BITS) if not fixed >> i & 1]
-            tables += [(path, path * 1000 + 1 + i, fixed | m) for i, m in enumerate(covering_masks(free, radius))]
+            tables += [(path, used + 1 + i, fixed | m) for i, m in enumerate(covering_masks(free, radius))]
+            used = tables[-1][1]
         masks = {new: m for _, new, m in tables}
         if len(depth) == 1:
             rows = todo.select("*", F.explode(F.array(*(F.struct(F.lit(n).cast("long").alias("n"), F.lit(_signed(m)).cast("long").alias("m")) for n, m in masks.items()))).alias("t"))
