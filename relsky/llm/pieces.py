@@ -91,7 +91,7 @@ class PieceModel:
         return parts
 
     def _stand(self, left: int, right: int) -> bool:
-        if len(self.side_by_side) > 1_000_000:
+        if len(self.side_by_side) > 400_000:
             self.side_by_side.clear()
         a, b = self.surface[left], self.surface[right]
         known = self.side_by_side[left << 32 | right] = self._merge(a + b) == [a, b]
@@ -204,7 +204,7 @@ def encode(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text") -
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, _ = _model(model_path)
         for batch in batches:
-            for b in by_bytes(batch, "text", 12 << 20):
+            for b in by_bytes(batch, "text", 6 << 20):
                 texts = b.column("text").to_pylist()
                 ids, ends = encode_batch(texts, model_path)
                 spans = zip(ends.tolist(), ends[1:].tolist(), texts, strict=False)
