@@ -606,3 +606,64 @@ def _(spark, d):
 @query("stream_alarm", "SELECT date_trunc('day', ts) AS day, count(*) FILTER (value < 20) AS answers FROM events GROUP BY 1")
 def _(spark, d):
     return monitor.replay_counts(spark, d, F.col("value") < 20).select(F.col("day").cast("timestamp_ntz").alias("day"), "answers")
+
+
+# ---- further operators ----------------------------------------------------------------------
+
+
+@query("sliding_objects", """
+  WITH w AS (SELECT user_id, value, unnest([0, 6, 12, 18]) AS back, date_trunc('hour', ts) - INTERVAL 1 HOUR * (extract(hour FROM ts) % 6) AS six FROM events)
+  SELECT user_id, six - INTERVAL 1 HOUR * back AS start, min(value)::DOUBLE AS lo_0, max(value)::DOUBLE AS hi_0, count(*) AS n_samples FROM w GROUP BY ALL""")
+def _(spark, d):
+    w = monitor.window_objects(monitor.event_rows(io.load(spark, d, "events")), "1 day", "6 hours")
+    return w.select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), "lo_0", "hi_0", "n_samples")
+
+
+@query("interval_join", """
+  SELECT a.event_id AS a_id, b.event_id AS b_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase'
+    AND b.ts >= a.ts - INTERVAL 30 MINUTE AND b.ts <= a.ts + INTERVAL 30 MINUTE""")
+def _(spark, d):
+    return monitor.interval_pairs(io.load(spark, d, "events"), "click", "purchase", 1800)
+
+
+@query("pivot_survivors", f"""
+  WITH s AS (SELECT nation, segment FROM ({_ANSWERS}) JOIN ({CUSTOMERS}) USING (object_id))
+  SELECT nation, count(*) FILTER (segment = 'BUILDING') AS building, count(*) FILTER (segment = 'MACHINERY') AS machinery FROM s GROUP BY nation""")
+def _(spark, d):
+    p = _left(spark, d).groupBy("nation").pivot("segment", ["BUILDING", "MACHINERY"]).count().na.fill(0)
+    return p.select("nation", F.col("BUILDING").alias("building"), F.col("MACHINERY").alias("machinery"))
+
+
+@query("top_per_group", f"""
+  SELECT nation, object_id, place FROM (SELECT nation, object_id, row_number() OVER (PARTITION BY nation ORDER BY hi_0 DESC, object_id) AS place FROM ({CUSTOMERS})) WHERE place <= 2""")
+def _(spark, d):
+    from pyspark.sql import Window
+
+    rank = F.row_number().over(Window.partitionBy("nation").orderBy(F.desc("hi_0"), "object_id"))
+    return fixtures.customers(spark, d).objects.select("nation", "object_id", rank.cast("long").alias("place")).filter("place <= 2")
+
+
+@query("array_round_trip", f"SELECT object_id, round(lo_0, 6) AS lo_0, round(hi_1, 6) AS hi_1 FROM ({PARTS})")
+def _(spark, d):
+    arrays = io.to_arrays(fixtures.parts(spark, d).objects, 2)
+    back = io.from_arrays(arrays, F.col("object_id"), F.col("lo"), F.col("hi"), 2)
+    return back.select("object_id", F.round("lo_0", 6).alias("lo_0"), F.round("hi_1", 6).alias("hi_1"))
+
+
+@query("nested_samples", "SELECT user_id * 10 + (ts::DATE - DATE '2024-01-01') // 7 AS object_id, count(*) AS n, round(max(value), 4)::DOUBLE AS top FROM events GROUP BY 1")
+def _(spark, d):
+    n = io.nested(fixtures.user_weeks(spark, d).samples, 2)
+    return n.select("object_id", F.size("samples").cast("long").alias("n"), F.round(F.array_max(F.transform("samples", lambda s: s.x[0])), 4).alias("top"))
+
+
+@query("core_box_quantile", f"SELECT object_id, round(quantile_cont(x_0, 0.1), 6) AS clo_0, round(quantile_cont(x_0, 0.9), 6) AS chi_0, round(quantile_cont(x_1, 0.1), 6) AS clo_1, round(quantile_cont(x_1, 0.9), 6) AS chi_1 FROM ({fixtures.SQL['user_weeks']}) GROUP BY object_id")
+def _(spark, d):
+    c = G.core_box_quantile(fixtures.user_weeks(spark, d).samples, 2, [0.4])
+    return c.select("object_id", *(F.round(x, 6).alias(x) for x in ("clo_0", "chi_0", "clo_1", "chi_1")))
+
+
+@query("cell_space", None)
+def _(spark, d):
+    u = fixtures.user_weeks(spark, d)
+    cells = C.all_cells(spark, C.coarse_grid(u, 4, _DOMAIN))
+    return C.cell_space(C.precompute(u, None, cells))

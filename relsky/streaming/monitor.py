@@ -79,3 +79,14 @@ def replay_counts(spark: SparkSession, sf_dir: str, condition) -> DataFrame:
 def _is_folder(spark: SparkSession, path: str) -> bool:
     hadoop = spark._jvm.org.apache.hadoop.fs.Path(path)
     return hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(hadoop).isDirectory()
+
+
+def interval_pairs(events: DataFrame, first: str, second: str, seconds: int) -> DataFrame:
+    """Pairs of events of two types of one user at most ``seconds`` apart: an equi-join on user and
+    time slot, each event of the second type in the slots next to its own as well."""
+    rows = events.select("event_id", "event_type", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
+    slot = F.floor(F.col("at") / (seconds * 1_000_000))
+    a = rows.filter(F.col("event_type") == first).select(F.col("event_id").alias("a_id"), "user_id", F.col("at").alias("a_at"), slot.alias("slot"))
+    b = rows.filter(F.col("event_type") == second).select(F.col("event_id").alias("b_id"), "user_id", F.col("at").alias("b_at"), F.explode(F.array(slot - 1, slot, slot + 1)).alias("slot"))
+    near = F.abs(F.col("a_at") - F.col("b_at")) <= seconds * 1_000_000
+    return a.join(b, ["user_id", "slot"]).filter(near).select("a_id", "b_id")
