@@ -34,23 +34,30 @@ def covering_masks(positions: list[int], radius: int) -> list[int]:
     return [sum(1 << p for p in positions if (vector[p] & v).bit_count() & 1) for v in range(1, space + 1)]
 
 
-def fingerprint(text: str | None, width: int) -> int:
-    """Majority bits over the XXH64 (seed 42) of all shingles of ``width`` words."""
+def shingle_hashes(text: str | None, width: int) -> np.ndarray:
+    """XXH64 (seed 42) of all shingles of ``width`` words, repeats included; a shorter text is one shingle."""
     import xxhash
 
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not words:
-        return 0
+        return np.empty(0, dtype="<u8")
     joined = b" ".join(words)
     ends = np.cumsum([len(w) + 1 for w in words]) - 1
     starts = np.concatenate([[0], ends[:-1] + 1])
     last = ends[width - 1 :] if len(words) >= width else ends[-1:]
-    digest, ones, n = xxhash.xxh64_intdigest, np.zeros(BITS, dtype=np.int64), len(last)
-    for at in range(0, n, CHUNK):
+    digest, out = xxhash.xxh64_intdigest, np.empty(len(last), dtype="<u8")
+    for at in range(0, len(last), CHUNK):
         pairs = zip(starts[at : at + CHUNK].tolist(), last[at : at + CHUNK].tolist(), strict=False)
-        hashes = np.array([digest(joined[a:b], 42) for a, b in pairs], dtype="<u8")
-        ones += np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(2 * ones > n, bitorder="little").view("<u8")[0])
+        out[at : at + CHUNK] = [digest(joined[a:b], 42) for a, b in pairs]
+    return out
+
+
+def fingerprint(hashes: np.ndarray) -> int:
+    """Bits that are set in over half of the hashes; zero without any."""
+    ones = np.zeros(BITS, dtype=np.int64)
+    for at in range(0, len(hashes), CHUNK):
+        ones += np.unpackbits(hashes[at : at + CHUNK].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
 
 
 def signatures(docs: DataFrame, width: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -58,7 +65,7 @@ def signatures(docs: DataFrame, width: int, id_col: str = "doc_id", text_col: st
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            fps = [_signed(fingerprint(t.as_py(), width)) for t in b.column(1)]
+            fps = [_signed(fingerprint(shingle_hashes(t.as_py(), width))) for t in b.column(1)]
             yield pa.RecordBatch.from_arrays([b.column(0).cast(pa.int64()), pa.array(fps, pa.int64())], names=["id", "fp"])
 
     return docs.select(F.col(id_col).cast("long"), text_col).mapInArrow(run, "id long, fp long")
@@ -71,7 +78,8 @@ def link_bucket(fps: np.ndarray, reps: np.ndarray, radius: int) -> list[tuple[in
     while len(rest) > 1:
         root, group, queue, rest = reps[rest[0]], [rest[0]], [rest[0]], rest[1:]
         while queue and len(rest):
-            near = np.bitwise_count(fps[rest] ^ fps[queue.pop()]) <= radius
+            apart = np.bitwise_count(fps[rest] ^ fps[queue.pop()])
+            near = (apart if fps.ndim == 1 else apart.sum(axis=1)) <= radius
             if near.any():
                 found = rest[near].tolist()
                 queue += found

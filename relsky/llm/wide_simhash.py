@@ -1,0 +1,195 @@
+"""SimHash links for a shingle similarity of 0.8 and more, where 64 bits and a small radius lose most.
+
+At a similarity J of two shingle sets the share of differing SimHash bits is acos(2J / (1 + J)) / pi,
+0.15 at 0.8. A text therefore gets a wide fingerprint, the signs of ``BLOCKS`` blocks of 64 sums over
+its distinct shingles, turned by one fixed rotation. The strongest sum of a block, with its sign, is the block's
+code: two texts of similarity 0.8 share a code with probability 0.44, unrelated ones with 1/128. A table
+is a set of ``PARTS`` blocks and a bucket the texts that agree on their codes; buckets are compared by
+the whole wide fingerprint. Rows of buckets with a single text end after one exchange of 16 bytes a table.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+from functools import cache
+from itertools import combinations
+from math import acos, pi, sqrt
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from relsky.llm.common import saved
+from relsky.llm.components import connected_components
+from relsky.llm.simhash import _signed, fingerprint, link_bucket, near_links, shingle_hashes
+
+BLOCKS, PARTS, TABLES = 32, 4, 128
+SIMILARITY, SLACK = 0.8, 1.75
+LARGEST_BUCKET = 20_000
+SIG = "id long, fp long, wide binary, codes binary"
+
+
+def allowed_bits(similarity: float = SIMILARITY, slack: float = SLACK) -> int:
+    """Differing bits at the similarity, plus ``slack`` standard deviations of that count."""
+    p, n = acos(2 * similarity / (1 + similarity)) / pi, 64 * BLOCKS
+    return int(n * p + slack * sqrt(n * p * (1 - p)))
+
+
+@cache
+def fixed_parts() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Block constants, the rotation and the tables: the same in every process."""
+    rng = np.random.Generator(np.random.PCG64(64))
+    salts = rng.integers(1, 1 << 63, BLOCKS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+    turn = np.linalg.qr(rng.normal(size=(64, 64)))[0].astype(np.float32)
+    every = np.array(list(combinations(range(BLOCKS), PARTS)))
+    return salts, turn, every[rng.permutation(len(every))[:TABLES]]
+
+
+def _mixed(h: np.ndarray) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return h ^ (h >> np.uint64(31))
+
+
+def wide_fingerprint(hashes: np.ndarray) -> tuple[bytes, bytes]:
+    """(signs, codes) of the distinct shingle hashes of a text."""
+    salts, turn, _ = fixed_parts()
+    ones, step = np.zeros(64 * BLOCKS, dtype=np.int64), 255
+    for at in range(0, len(hashes), 16 * step):
+        words = _mixed(hashes[at : at + 16 * step, None] * salts)
+        bits = np.unpackbits(words.view(np.uint8), axis=1, bitorder="little")
+        for a in range(0, len(bits), step):
+            ones += bits[a : a + step].sum(axis=0, dtype=np.uint8)
+    sums = (2 * ones - len(hashes)).reshape(BLOCKS, 64).astype(np.float32) @ turn
+    best = np.abs(sums).argmax(axis=1)
+    codes = 2 * best + (sums[np.arange(BLOCKS), best] > 0)
+    return np.packbits(sums > 0, axis=1, bitorder="little").tobytes(), codes.astype(np.uint8).tobytes()
+
+
+def wide_signatures(docs: DataFrame, width: int, id_col: str, text_col: str) -> DataFrame:
+    """id, 64-bit fingerprint, wide fingerprint and codes; the last two are null without a word."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = []
+            for text in b.column(1):
+                hashes = shingle_hashes(text.as_py(), width)
+                rows.append((_signed(fingerprint(hashes)), *(wide_fingerprint(np.unique(hashes)) if len(hashes) else (None, None))))
+            fps, wide, codes = zip(*rows, strict=True) if rows else ((), (), ())
+            yield pa.RecordBatch.from_arrays(
+                [b.column(0).cast(pa.int64()), pa.array(fps, pa.int64()), pa.array(wide, pa.binary()), pa.array(codes, pa.binary())],
+                names=["id", "fp", "wide", "codes"],
+            )
+
+    return docs.select(F.col(id_col).cast("long"), text_col).mapInArrow(run, SIG)
+
+
+def _keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(rep, codes) -> one (key, rep) for every table."""
+    tables = fixed_parts()[2]
+    weights = (1 << 7 * np.arange(PARTS)).astype(np.int64)
+    for b in batches:
+        for at in range(0, b.num_rows, 4096):
+            part = b.slice(at, 4096)
+            codes = np.frombuffer(b"".join(part.column(1).to_pylist()), np.uint8).reshape(-1, BLOCKS).astype(np.int64)
+            key = codes[:, tables] @ weights + (np.arange(len(tables)) << 7 * PARTS)
+            rep = np.repeat(part.column(0).to_numpy(), len(tables))
+            yield pa.RecordBatch.from_arrays([pa.array(key.ravel()), pa.array(rep)], names=["key", "rep"])
+
+
+def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of (key, rep) rows sorted by key, those whose key occurs again."""
+    last = None  # the row before, and whether it is out already
+    for b in batches:
+        if b.num_rows == 0:
+            continue
+        key, rep = (b.column(i).to_numpy() for i in range(2))
+        if last:
+            key, rep = np.concatenate([[last[0]], key]), np.concatenate([[last[1]], rep])
+        same = key[1:] == key[:-1]
+        out = np.concatenate([[False], same]) | np.concatenate([same, [False]])
+        done = out[-1]
+        if last and last[2]:
+            out[0] = False
+        if last and len(key) == 2 and last[2]:
+            done = same[0]
+        last = (key[-1], rep[-1], bool(done))
+        yield pa.RecordBatch.from_arrays([pa.array(key[out]), pa.array(rep[out])], names=["key", "rep"])
+
+
+def _linked(radius: int, largest: int | None):
+    """Rows (key, rep, wide) sorted by key -> edges, or the rows of a bucket above ``largest``."""
+
+    def flush(keys, reps, fps):
+        cuts = np.flatnonzero(np.diff(keys)) + 1
+        edges, opened = [], []
+        for a, z in zip([0, *cuts.tolist()], [*cuts.tolist(), len(keys)], strict=True):
+            if largest and z - a > largest:
+                opened += zip(keys[a:z].tolist(), reps[a:z].tolist(), strict=True)
+            elif z - a > 1:
+                edges += link_bucket(fps[a:z], reps[a:z], radius)
+        edges = list(set(edges))
+        cols = [[e[0] for e in edges], [e[1] for e in edges], [None] * len(edges)], [[o[1] for o in opened], [None] * len(opened), [o[0] for o in opened]]
+        return pa.RecordBatch.from_arrays([pa.array(x + y, pa.int64()) for x, y in zip(*cols, strict=True)], names=["src", "dst", "key"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = []
+        for b in batches:
+            if b.num_rows == 0:
+                continue
+            fps = np.frombuffer(b"".join(b.column(2).to_pylist()), "<u8").reshape(-1, BLOCKS)
+            now = b.column(0).to_numpy(), b.column(1).to_numpy(), fps
+            if held and held[-1][0][-1] == now[0][-1]:  # one bucket goes on through the whole batch
+                held.append(now)
+                continue
+            cut = int(np.searchsorted(now[0], now[0][-1]))
+            held.append(tuple(x[:cut] for x in now))
+            yield flush(*(np.concatenate(x) for x in zip(*held, strict=True)))
+            held = [tuple(x[cut:] for x in now)]
+        if held:
+            yield flush(*(np.concatenate(x) for x in zip(*held, strict=True)))
+
+    return run
+
+
+def wide_links(reps: DataFrame, similarity: float = SIMILARITY, largest: int = LARGEST_BUCKET) -> DataFrame:
+    """``reps(rep, wide, codes)``, one row per distinct wide fingerprint -> edges ``(src, dst)``.
+
+    A bucket of more than ``largest`` fingerprints is divided by all tables once more, and whatever
+    bucket that leaves is compared in full.
+    """
+    radius, schema = allowed_bits(similarity), "src long, dst long, key long"
+    keys = reps.select("rep", "codes").mapInArrow(_keys, "key long, rep long")
+
+    def linked(keys: DataFrame, most: int | None) -> DataFrame:
+        shared = keys.repartition("key").sortWithinPartitions("key").mapInArrow(_shared, "key long, rep long")
+        rows = saved(shared, "shared").join(reps.select("rep", "wide"), "rep").select("key", "rep", "wide")
+        return saved(rows.repartition("key").sortWithinPartitions("key").mapInArrow(_linked(radius, most), schema), "wide-links")
+
+    first = linked(keys, largest)
+    edges, crowded = first.filter("key is null").select("src", "dst"), first.filter("key is not null")
+    if not crowded.isEmpty():
+        again = keys.withColumnRenamed("key", "table_key").join(crowded.select(F.col("src").alias("rep"), F.col("key").alias("bucket")), "rep")
+        edges = edges.union(linked(again.select(F.xxhash64("bucket", "table_key").alias("key"), "rep"), None).select("src", "dst"))
+    return edges.distinct()
+
+
+def similar_groups(
+    docs: DataFrame, width: int = 5, similarity: float = SIMILARITY, radius: int = 4, id_col: str = "doc_id", text_col: str = "text"
+) -> DataFrame:
+    """Per row of ``docs``: id and component, the smallest id reachable by links. A link is a
+    64-bit SimHash within ``radius`` bits (covering tables, none lost) or a wide one within
+    ``allowed_bits(similarity)`` in some bucket (at a similarity of 0.8 about 85 % of the pairs, 98 % at 0.9).
+
+    Null and blank texts are one class. Rows without an id are left out; rows that repeat an id
+    are linked by each of their texts. An empty table gives an empty result.
+    """
+    sig = saved(wide_signatures(docs.filter(F.col(id_col).isNotNull()), width, id_col, text_col), "wide")
+    near = saved(sig.groupBy("fp").agg(F.min("id").alias("rep")), "reps")
+    wide = saved(sig.filter("wide is not null").groupBy("wide").agg(F.min("id").alias("rep"), F.first("codes").alias("codes")), "wide-reps")
+    classes = sig.join(near, "fp").select(F.col("id").alias("src"), F.col("rep").alias("dst")).union(
+        sig.join(wide, "wide").select(F.col("id"), "rep")
+    ).filter("src <> dst")
+    parts = connected_components(near_links(near, radius).union(wide_links(wide, similarity)).union(classes))
+    return sig.join(parts, sig.id == parts.node, "left").select(F.col("id").alias(id_col), F.coalesce("component", "id").alias("component"))

@@ -1,0 +1,67 @@
+import random
+
+import pyarrow as pa
+import pytest
+from pyspark.sql import functions as F
+
+from relsky.llm import components, wide_simhash
+
+
+def _shingles(text, width=5):
+    w = text.lower().split()
+    return {tuple(w[i : i + width]) for i in range(max(1, len(w) - width + 1))}
+
+
+def _edited(rnd, words, edits):
+    words = list(words)
+    for at in rnd.sample(range(len(words)), edits):
+        words[at] = f"edit{rnd.randrange(10**9)}"
+    return " ".join(words)
+
+
+@pytest.fixture(scope="module")
+def families():
+    rnd, out = random.Random(11), []
+    for _ in range(60):
+        words = [f"w{rnd.randrange(3000)}" for _ in range(rnd.choice([40, 150, 600]))]
+        out += [_edited(rnd, words, edits) for edits in rnd.choices([0, len(words) // 120, len(words) // 60, len(words) // 12], k=3)]
+    return [(i, t) for i, t in enumerate(out)]
+
+
+def _components(spark, rows, largest):
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    sig = wide_simhash.wide_signatures(docs, 5, "doc_id", "text")
+    reps = sig.groupBy("wide").agg(F.min("id").alias("rep"), F.first("codes").alias("codes"))
+    return {r.node: r.component for r in components.connected_components(wide_simhash.wide_links(reps, largest=largest)).collect()}
+
+
+@pytest.mark.parametrize("largest", [20_000, 1])
+def test_pairs_of_the_similarity_are_linked_and_others_are_not(spark, families, largest):
+    found = _components(spark, families, largest)
+    sets, hit, pairs = {i: _shingles(t) for i, t in families}, 0, 0
+    for i, a in sets.items():
+        for j in range(i):
+            share = len(a & sets[j]) / len(a | sets[j])
+            together = found.get(i, i) == found.get(j, j)
+            if share < 0.6 and not (i // 3 == j // 3):
+                assert not together
+            if 0.8 <= share < 1:
+                pairs, hit = pairs + 1, hit + together
+    assert pairs > 20 and hit >= (0.9 if largest > 1 else 0.75) * pairs
+
+
+@pytest.mark.parametrize("size", [1, 2, 3, 7])
+def test_rows_of_shared_keys_across_batches(size):
+    rnd = random.Random(size)
+    for _ in range(50):
+        keys = sorted(rnd.randrange(8) for _ in range(rnd.randrange(14)))
+        rows = [pa.RecordBatch.from_pydict({"key": keys[a : a + size], "rep": list(range(a, min(a + size, len(keys))))}) for a in range(0, len(keys), size)]
+        got = [r["rep"] for b in wide_simhash._shared(iter(rows)) for r in b.to_pylist()]
+        assert sorted(got) == [i for i, k in enumerate(keys) if keys.count(k) > 1]
+
+
+def test_edge_cases(spark):
+    rows = [(1, None, "x"), (2, "", "y"), (None, "a b", None), (4, "one", "z"), (5, "one", "z"), (5, "two", None), (6, " ".join(f"v{i % 977}" for i in range(60_000)), "l")]
+    got = wide_simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string, component string")).collect()
+    assert sorted((r.doc_id, r.component) for r in got) == [(1, 1), (2, 1), (4, 4), (5, 4), (5, 4), (6, 6)]
+    assert wide_simhash.similar_groups(spark.createDataFrame([], "doc_id long, text string")).count() == 0
