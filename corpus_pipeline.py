@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relsky.llm import exact_dedup, language_id, mixing, pieces, simhash
+from relsky.llm import exact_dedup, language_id, mixing, pieces, wide_simhash
 from relsky.llm.common import saved, table
 
 SHINGLE_WORDS = 5
@@ -25,11 +25,11 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies, the row with the smallest doc_id. Rows without a doc_id are in no
-    group and stay; rows that share a doc_id stay or go together."""
-    groups = simhash.near_groups(docs.filter(F.col("doc_id").isNotNull()), width=SHINGLE_WORDS)
-    gone = groups.groupBy("doc_id").agg(F.max((F.col("doc_id") == F.col("component")).cast("int")).alias("kept")).filter("kept = 0")
-    return docs.join(gone.select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
+    """Of each group of near copies (similarity 0.8 or more on five-word shingles, as SimHashes tell),
+    the row with the smallest doc_id. Rows without a doc_id are in no group and stay; rows that share a
+    doc_id stay or go together."""
+    gone = wide_simhash.similar_groups(docs, width=SHINGLE_WORDS).filter("doc_id <> component").select("doc_id").distinct()
+    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
