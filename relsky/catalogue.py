@@ -667,3 +667,38 @@ def _(spark, d):
     u = fixtures.user_weeks(spark, d)
     cells = C.all_cells(spark, C.coarse_grid(u, 4, _DOMAIN))
     return C.cell_space(C.precompute(u, None, cells))
+
+
+@query("moving_alarm", """
+  SELECT event_id, count(*) FILTER (value < 20) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS low_day FROM events""")
+def _(spark, d):
+    return monitor.moving_count(io.load(spark, d, "events"), F.col("value") < 20, 86_400)
+
+
+@query("compare_answers", f"""
+  SELECT coalesce(a.object_id, b.object_id) AS object_id, a.object_id IS NOT NULL AS in_a10, b.object_id IS NOT NULL AS in_a50
+  FROM ({prob_sql("user_days", None, MIDDLE, 0.1)}) a FULL OUTER JOIN ({prob_sql("user_days", None, MIDDLE, 0.5)}) b ON a.object_id = b.object_id""")
+def _(spark, d):
+    u = fixtures.user_days(spark, d)
+    return W.compare(Q.mono(u, MIDDLE, alpha=0.1), Q.mono(u, MIDDLE, alpha=0.5), "in_a10", "in_a50")
+
+
+@query("bag_ops", """
+  (SELECT 'common' AS part, user_id, n FROM (SELECT user_id, count(*) AS n FROM (SELECT user_id FROM events WHERE event_type = 'click' INTERSECT ALL SELECT user_id FROM events WHERE event_type = 'purchase') GROUP BY 1))
+  UNION ALL
+  (SELECT 'rest' AS part, user_id, n FROM (SELECT user_id, count(*) AS n FROM (SELECT user_id FROM events WHERE event_type = 'click' EXCEPT ALL SELECT user_id FROM events WHERE event_type = 'purchase') GROUP BY 1))""")
+def _(spark, d):
+    e = io.load(spark, d, "events")
+    a, b = (e.filter(F.col("event_type") == kind).select("user_id") for kind in ("click", "purchase"))
+    parts = (df.groupBy("user_id").agg(F.count("*").alias("n")).select(F.lit(name).alias("part"), "user_id", "n") for name, df in (("common", a.intersectAll(b)), ("rest", a.exceptAll(b))))
+    return next(parts).unionByName(next(parts))
+
+
+@query("packed_boxes", f"""
+  SELECT object_id, lo_0 >= 0 AND hi_0 <= 4096 AS inside, floor(lo_0 / 4)::BIGINT AS first_0, (ceil(hi_0 / 4) - 1)::BIGINT AS last_0
+  FROM ({PARTS}) WHERE lo_0 >= 0 AND hi_0 <= 4096""")
+def _(spark, d):
+    boxes = fixtures.parts(spark, d).objects.filter("lo_0 >= 0 and hi_0 <= 4096")
+    back = C.unpack_boxes(C.pack_boxes(boxes, 2, [0.0, 0.0], [4096.0, 4096.0], 10), 2, [0.0, 0.0], [4096.0, 4096.0], 10)
+    covers = boxes.select("object_id", F.col("lo_0").alias("a"), F.col("hi_0").alias("b")).join(back, "object_id")
+    return covers.select("object_id", (F.col("a") >= F.col("lo_0")).__and__(F.col("b") <= F.col("hi_0")).alias("inside"), (F.col("lo_0") / 4).cast("long").alias("first_0"), (F.col("hi_0") / 4 - 1).cast("long").alias("last_0"))

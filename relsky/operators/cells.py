@@ -111,3 +111,26 @@ class CellStore:
 def cell_space(stored: tuple[DataFrame, DataFrame]) -> DataFrame:
     setters, left = (x.groupBy("cell_id").agg(F.count("*").alias(n)) for x, n in zip(stored, ("setters", "survivors"), strict=True))
     return setters.join(left, "cell_id", "full_outer").na.fill(0)
+
+
+def pack_boxes(boxes: DataFrame, d: int, low: list[float], high: list[float], bits: int) -> DataFrame:
+    """``(object_id, packed)``: both ends of every dimension as grid steps of ``bits`` bits, side by side in one
+    long. Ends are rounded outwards, so a list restored from it holds every object it should."""
+    assert 2 * d * bits <= 62
+    packed, most = F.lit(0).cast("long"), (1 << bits) - 1
+    for i in range(d):
+        step = (high[i] - low[i]) / (1 << bits)
+        first = F.floor((F.col(f"lo_{i}") - low[i]) / step)
+        last = F.ceil((F.col(f"hi_{i}") - low[i]) / step) - 1
+        for at, end in ((2 * i, first), (2 * i + 1, F.greatest(first, last))):
+            packed = packed.bitwiseOR(F.shiftleft(F.least(F.greatest(end, F.lit(0)), F.lit(most)).cast("long"), at * bits))
+    return boxes.select("object_id", packed.alias("packed"))
+
+
+def unpack_boxes(packed: DataFrame, d: int, low: list[float], high: list[float], bits: int) -> DataFrame:
+    """Boxes that cover the packed ones, for boxes within ``low`` and ``high``."""
+    def end(at: int):
+        return F.shiftright("packed", at * bits).bitwiseAND(F.lit((1 << bits) - 1).cast("long"))
+
+    step = [(high[i] - low[i]) / (1 << bits) for i in range(d)]
+    return packed.select("object_id", *(x for i in range(d) for x in ((low[i] + end(2 * i) * step[i]).alias(f"lo_{i}"), (low[i] + (end(2 * i + 1) + 1) * step[i]).alias(f"hi_{i}"))))

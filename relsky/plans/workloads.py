@@ -98,3 +98,9 @@ def speedup(u: Uncertain, q, alpha: float) -> DataFrame:
     slow, a = timed(linear_scan(u, None, q, alpha, force=True))
     fast, b = timed(mono(u, q, alpha))
     return u.objects.sparkSession.createDataFrame([(slow, fast, slow / fast, a, b)], "scan_s double, query_s double, speedup double, scan_answers long, answers long")
+
+
+def compare(a: DataFrame, b: DataFrame, a_name: str, b_name: str) -> DataFrame:
+    """Which of two answers holds each object: a full outer join of their ids."""
+    a, b = (x.select("object_id", F.lit(True).alias(name)) for x, name in ((a, a_name), (b, b_name)))
+    return a.join(b, "object_id", "full_outer").na.fill(False, [a_name, b_name])

@@ -90,3 +90,10 @@ def interval_pairs(events: DataFrame, first: str, second: str, seconds: int) ->
     b = rows.filter(F.col("event_type") == second).select(F.col("event_id").alias("b_id"), "user_id", F.col("at").alias("b_at"), F.explode(F.array(slot - 1, slot, slot + 1)).alias("slot"))
     near = F.abs(F.col("a_at") - F.col("b_at")) <= seconds * 1_000_000
     return a.join(b, ["user_id", "slot"]).filter(near).select("a_id", "b_id")
+
+
+def moving_count(events: DataFrame, condition, seconds: int) -> DataFrame:
+    """For each event, the user's readings that meet the condition in the ``seconds`` up to it (peers included)."""
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
+    frame = W.partitionBy("user_id").orderBy(at).rangeBetween(-seconds * 1_000_000, 0)
+    return events.select("event_id", F.count_if(condition).over(frame).alias("low_day"))

@@ -190,3 +190,18 @@ def test_quadrature_agrees_with_analytic_integral(spark):
         x, y = 10 + (a + 0.5) / 8, 10 + (b + 0.5) / 8
         want += 1 - max(0, min(1, (2 * x - 12) / 2)) * max(0, min(1, (2 * y - 30) / 10))
     assert got[1] == pytest.approx(want / 64)
+
+
+def test_packed_boxes_cover_the_boxes(spark):
+    rnd = random.Random(4)
+    rows = [(0, 0.0, 100.0, 0.0, 0.0), (1, 100.0, 100.0, 50.0, 50.0)]
+    for i in range(2, 200):
+        a, b = sorted(rnd.uniform(0, 100) for _ in range(2)), sorted(rnd.uniform(0, 100) for _ in range(2))
+        rows.append((i, *a, *b))
+    boxes = spark.createDataFrame(rows, "object_id long, lo_0 double, hi_0 double, lo_1 double, hi_1 double")
+    packed = cells.pack_boxes(boxes, 2, [0.0, 0.0], [100.0, 100.0], 12)
+    got = {r.object_id: r for r in cells.unpack_boxes(packed, 2, [0.0, 0.0], [100.0, 100.0], 12).collect()}
+    for i, *ends in rows:
+        for low, high, x in ((ends[0], ends[1], 0), (ends[2], ends[3], 1)):
+            assert got[i][f"lo_{x}"] <= low and high <= got[i][f"hi_{x}"]
+            assert got[i][f"hi_{x}"] - got[i][f"lo_{x}"] <= high - low + 2 * 100 / 4096 + 1e-9
