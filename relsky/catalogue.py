@@ -16,6 +16,7 @@ from relsky.sources import datagen, fixtures, io
 from relsky.streaming import monitor
 
 ORIGIN, MIDDLE, PART_Q, FAR = [0.0, 0.0], [100.0, 20.0], [950.0, 25.0], [50.0, 12.0]
+RICH = [260000.0, 1210.0]  # among the dearest orders
 BOX_Q = ([95.0, 19.0], [105.0, 21.0])
 QUERIES, ORACLES = {}, {}
 
@@ -318,10 +319,10 @@ def _mono(name, fixture, sql_name, q, alpha, **options):
 
 _mono("mono_spatial_a10", fixtures.user_days, "user_days", ORIGIN, 0.1, prune="spatial")
 _mono("mono_spatial_a50", fixtures.user_days, "user_days", MIDDLE, 0.5, prune="spatial")
-_mono("mono_prob", fixtures.line_zones, "line_zones", FAR, 0.25, prune="probabilistic")
-_mono("mono_early_stop", fixtures.line_zones, "line_zones", FAR, 0.21, prune="probabilistic", early_stop=True)
+_mono("mono_prob", fixtures.order_zones, "order_zones", RICH, 0.25, prune="probabilistic")
+_mono("mono_early_stop", fixtures.order_zones, "order_zones", RICH, 0.23, prune="probabilistic", early_stop=True)
 _mono("mono_none", fixtures.user_weeks, "user_weeks", ORIGIN, 0.1, prune="none")
-_mono("mono_weighted", fixtures.line_zones, "line_zones", [0.0, 0.0], 0.1)
+_mono("mono_weighted", fixtures.order_zones, "order_zones", [0.0, 0.0], 0.1)
 
 
 @query("linear_scan_mono", prob_sql("user_weeks", None, ORIGIN, 0.1))
@@ -334,9 +335,9 @@ def _(spark, d):
     return answer(Q.linear_scan(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), ORIGIN, 0.1))
 
 
-@query("mono_quadrature", quadrature_sql(f"SELECT * FROM ({PARTS}) WHERE object_id <= 400", None, PART_Q, 0.1, 4))
+@query("mono_quadrature", quadrature_sql(PARTS, None, PART_Q, 0.1, 4))
 def _(spark, d):
-    return answer(Q.mono(fixtures.parts(spark, d, 400), PART_Q, 0.1, prune="spatial", kernel="quadrature", grid=4))
+    return answer(Q.mono(fixtures.parts(spark, d), PART_Q, 0.1, prune="spatial", kernel="quadrature", grid=4))
 
 
 @query("bi_box_quadrature", quadrature_sql(CUSTOMERS, PARTS, [920.0, 22.0], 0.2, 2))
@@ -387,9 +388,9 @@ def _(spark, d):
     return answer(Q.bi(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), MIDDLE, 0.22, prune="probabilistic"))
 
 
-@query("bi_straightforward", f"SELECT * FROM ({prob_sql('even_weeks', 'odd_weeks', ORIGIN, 1e-9)}) WHERE object_id IN (20, 40, 41, 63)")
+@query("bi_straightforward", prob_sql("even_weeks", "odd_weeks", ORIGIN, 0.05))
 def _(spark, d):
-    return answer(Q.naive_bi(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), ORIGIN, 1e-9, [20, 40, 41, 63]))
+    return answer(Q.naive_bi(fixtures.user_weeks(spark, d, 0), fixtures.user_weeks(spark, d, 1), ORIGIN, 0.05))
 
 
 _PROPOSED = [[950.0, 25.0], [920.0, 22.0], [905.0, 5.0]]

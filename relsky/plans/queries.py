@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from relsky.operators import prune as P
 from relsky.operators import probability as R
-from relsky.operators.regions import pick_beta, with_query
+from relsky.operators.regions import bounded, pick_beta, with_query
 
 TOLERANCE = 1e-12
 
@@ -114,16 +114,20 @@ def linear_scan(a: Uncertain, b: Uncertain | None, q, alpha: float, *, kernel="j
     return found.filter(F.col("prob") >= alpha - TOLERANCE).select("query_id", "object_id", "prob")
 
 
-def naive_bi(a: Uncertain, b: Uncertain, q, alpha: float, ids: list[int]) -> DataFrame:
-    """The straightforward two-dataset baseline for stated objects of ``a``: a one-dataset query over ``b`` and
-    that one object, for each of them."""
-    out = None
-    for i in ids:
-        one = a.objects.filter(F.col("object_id") == i).withColumn("object_id", F.lit(-1).cast("long"))
-        both = Uncertain(b.objects.unionByName(one, allowMissingColumns=True), b.d, b.samples.unionByName(a.samples.filter(F.col("object_id") == i).withColumn("object_id", F.lit(-1).cast("long")), allowMissingColumns=True))
-        found = mono(both, q, alpha, prune="spatial").filter("object_id = -1").withColumn("object_id", F.lit(i).cast("long"))
-        out = found if out is None else out.unionByName(found)
-    return out
+def naive_bi(a: Uncertain, b: Uncertain, q, alpha: float, most: int = 10_000) -> DataFrame:
+    """The straightforward two-dataset baseline: for every object of ``a`` a one-dataset query over ``b`` and
+    that object, with setters and survivors of its own. One plan for all runs, the run in the place of the
+    query; refused beyond ``most`` runs. ``q`` is one query point."""
+    d, alone = a.d, -1
+    sides = [f"{p}_{i}" for p in ("lo", "hi") for i in range(d)]
+    ends = [F.lit(float(q[i])).alias(f"{p}_{i}") for p in ("qlo", "qhi") for i in range(d)]
+    runs = bounded(a.objects.select(F.col("object_id").alias("query_id"), *ends), most)
+    rivals = with_query(b.objects.select("object_id", *sides), d, runs)
+    guest = a.objects.select(F.lit(alone).cast("long").alias("object_id"), *sides, F.col("object_id").alias("query_id"), *ends)
+    setter = P.setters(rivals.unionByName(guest), d, True)
+    left = P.survivors(guest, setter, d, True).withColumn("object_id", F.col("query_id"))
+    found = refine(left, a, b, False, alpha=alpha).filter(F.col("prob") >= alpha - TOLERANCE)
+    return found.select(F.lit(0).cast("long").alias("query_id"), "object_id", "prob")
 
 
 def reverse_skyline(df: DataFrame, id_col: str, dims: list[str], q, ties: str = "strict", other: DataFrame | None = None) -> DataFrame:

@@ -21,18 +21,16 @@ def user_weeks(spark, sf_dir, users=None) -> Uncertain:
     return io.from_samples(io.samples_of(e, F.col("user_id") * 10 + week, F.col("event_id"), [F.col("value"), F.hour("ts") + F.minute("ts") / 60.0]), 2)
 
 
-def line_zones(spark, sf_dir) -> Uncertain:
-    """Spatially coherent weighted objects: order lines by price and quantity cell, weight quantity."""
-    x = io.load(spark, sf_dir, "lineitem").filter("l_partkey < 400")
-    zone = F.floor(F.col("l_extendedprice") / 5250) * 100 + F.floor(F.col("l_quantity") / 5)
-    sample = (F.col("l_orderkey") * 8 + F.col("l_linenumber")) * 1000000 + F.col("l_partkey") * 1000 + F.col("l_suppkey")
-    return io.from_samples(io.samples_of(x, zone, sample, [F.col("l_extendedprice"), F.col("l_quantity")], F.col("l_quantity")), 2)
+def order_zones(spark, sf_dir) -> Uncertain:
+    """Spatially coherent weighted objects: orders by price and day cell, positions (price, day), weight price."""
+    o = io.load(spark, sf_dir, "orders")
+    day = F.datediff(F.col("o_orderdate").cast("date"), F.lit("1995-01-01").cast("date"))
+    zone = F.floor(F.col("o_totalprice") / 25000) * 1000 + F.floor(day / 60)
+    return io.from_samples(io.samples_of(o, zone, F.col("o_orderkey"), [F.col("o_totalprice"), day], F.col("o_totalprice")), 2)
 
 
-def parts(spark, sf_dir, most=None) -> Uncertain:
+def parts(spark, sf_dir) -> Uncertain:
     p = io.load(spark, sf_dir, "part")
-    if most is not None:
-        p = p.filter(F.col("p_partkey") <= most)
     r0 = F.lit(0.5) + (F.col("p_partkey") * 48271 % 2147483647) % 100 / 50.0
     r1 = F.lit(0.25) + (F.col("p_partkey") * 16807 % 2147483647) % 100 / 100.0
     return io.from_boxes(io.from_center(p, F.col("p_partkey"), [F.col("p_retailprice"), F.col("p_size")], [r0, r1]), 2)
@@ -57,7 +55,7 @@ SQL = {
     "user_weeks": f"SELECT user_id * 10 + (ts::DATE - DATE '2024-01-01') // 7 AS object_id, event_id AS sample_id, value::DOUBLE AS x_0, {_HOUR} AS x_1, 1.0::DOUBLE AS w FROM events",
     "even_weeks": f"SELECT user_id * 10 + (ts::DATE - DATE '2024-01-01') // 7 AS object_id, event_id AS sample_id, value::DOUBLE AS x_0, {_HOUR} AS x_1, 1.0::DOUBLE AS w FROM events WHERE user_id % 2 = 0",
     "odd_weeks": f"SELECT user_id * 10 + (ts::DATE - DATE '2024-01-01') // 7 AS object_id, event_id AS sample_id, value::DOUBLE AS x_0, {_HOUR} AS x_1, 1.0::DOUBLE AS w FROM events WHERE user_id % 2 = 1",
-    "line_zones": "SELECT (floor(l_extendedprice / 5250) * 100 + floor(l_quantity / 5))::BIGINT AS object_id, (l_orderkey * 8 + l_linenumber) * 1000000 + l_partkey * 1000 + l_suppkey AS sample_id, l_extendedprice::DOUBLE AS x_0, l_quantity::DOUBLE AS x_1, l_quantity::DOUBLE AS w FROM lineitem WHERE l_partkey < 400",
+    "order_zones": "SELECT (floor(o_totalprice / 25000) * 1000 + floor(day / 60))::BIGINT AS object_id, o_orderkey AS sample_id, o_totalprice::DOUBLE AS x_0, day::DOUBLE AS x_1, o_totalprice::DOUBLE AS w FROM (SELECT *, o_orderdate::DATE - DATE '1995-01-01' AS day FROM orders)",
     "parts": "SELECT p_partkey AS object_id, p_retailprice - r0 AS lo_0, p_size - r1 AS lo_1, p_retailprice + r0 AS hi_0, p_size + r1 AS hi_1 FROM (SELECT *, 0.5::DOUBLE + ((p_partkey::BIGINT * 48271) % 2147483647) % 100 / 50.0::DOUBLE AS r0, 0.25::DOUBLE + ((p_partkey::BIGINT * 16807) % 2147483647) % 100 / 100.0::DOUBLE AS r1 FROM part)",
     "customers": "SELECT c_custkey AS object_id, x0 - r AS lo_0, x1 - r AS lo_1, x0 + r AS hi_0, x1 + r AS hi_1, segment, nation FROM (SELECT c_custkey, 900 + (c_acctbal + 1000) / 110.0::DOUBLE AS x0, 1 + round(m, 2) / 10000.0::DOUBLE AS x1, 0.5::DOUBLE + ((c_custkey::BIGINT * 48271) % 2147483647) % 100 / 40.0::DOUBLE AS r, c_mktsegment AS segment, c_nationkey AS nation FROM customer JOIN (SELECT o_custkey, avg(o_totalprice) AS m FROM orders GROUP BY 1) ON o_custkey = c_custkey)",
 }
