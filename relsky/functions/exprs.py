@@ -6,6 +6,7 @@ expression that whole-stage code generation takes in.
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 from operator import and_, or_
 
@@ -128,6 +129,37 @@ def triangular_cdf(x: Column, lo: Column, hi: Column) -> Column:
     return F.when(hi <= lo, t).when(t < 0.5, 2 * t * t).otherwise(1 - 2 * (1 - t) * (1 - t))
 
 
+def erf(x: Column) -> Column:
+    """The error function by a rational approximation, off by less than 2e-7."""
+    # fixed values: formula 7.1.26 of the Handbook of Mathematical Functions
+    p, a = 0.3275911, (0.254829592, -0.284496736, 1.421413741, -1.453152027, 1.061405429)
+    t = 1 / (1 + F.lit(p) * F.abs(x))
+    poly = reduce(lambda acc, c: acc * t + F.lit(c), reversed(a[:-1]), F.lit(a[-1])) * t
+    return F.signum(x) * (1 - poly * F.exp(-x * x))
+
+
+def normal_cdf(x: Column, lo: Column, hi: Column, width: float = 2.0) -> Column:
+    """A normal margin about the centre, cut off at the ends, which lie ``width`` deviations away."""
+    z = (uniform_cdf(x, lo, hi) * 2 - 1) * width
+    edge = math.erf(width / math.sqrt(2.0))
+    return F.when(hi <= lo, uniform_cdf(x, lo, hi)).otherwise(F.least(F.lit(1.0), F.greatest(F.lit(0.0), (erf(z / math.sqrt(2.0)) / edge + 1) / 2)))
+
+
+def histogram_cdf(masses: list[float]):
+    """The margin with the given masses in equal parts of the side."""
+    n, total = len(masses), float(sum(masses))
+    below = [sum(masses[:k]) / total for k in range(n)]
+
+    def cdf(x: Column, lo: Column, hi: Column) -> Column:
+        t = uniform_cdf(x, lo, hi) * n
+        out = F.lit(1.0)
+        for k in reversed(range(n)):
+            out = F.when(t < k + 1, F.lit(below[k]) + (t - k) * (masses[k] / total)).otherwise(out)
+        return F.when(hi <= lo, uniform_cdf(x, lo, hi)).otherwise(out)
+
+    return cdf
+
+
 def dom_prob_cdf(lo, hi, u, q, cdf) -> Column:
     """The same for any continuous margin, given as ``cdf(x, lo, hi)``; a box without width is a point."""
     parts = []

@@ -134,3 +134,33 @@ def unpack_boxes(packed: DataFrame, d: int, low: list[float], high: list[float],
 
     step = [(high[i] - low[i]) / (1 << bits) for i in range(d)]
     return packed.select("object_id", *(x for i in range(d) for x in ((low[i] + end(2 * i) * step[i]).alias(f"lo_{i}"), (low[i] + (end(2 * i + 1) + 1) * step[i]).alias(f"hi_{i}"))))
+
+
+def refine_grid(a: Uncertain, b: Uncertain | None, cells: DataFrame, most_survivors: int, depth: int = 4, edge: str = "closed", most: int = 10_000) -> DataFrame:
+    """Bounded cells ``(query_id, qlo_i, qhi_i)``, halved in every dimension as long as more than
+    ``most_survivors`` objects survive in them, at most ``depth`` times -> the same columns, level and survivors.
+
+    A part of a cell is numbered ``query_id * 2^d + part``; numbers are unique within a level.
+    """
+    from relsky.operators.regions import bounded
+
+    d, sides, done, level = a.d, [f"q{s}_{i}" for s in ("lo", "hi") for i in range(a.d)], None, 0
+    todo = cells.select("query_id", *sides)
+    while True:
+        todo = bounded(todo, most)
+        counts = precompute(a, b, todo, edge)[1].groupBy(F.col("cell_id").alias("query_id")).agg(F.count("*").alias("survivors"))
+        sized = todo.join(counts, "query_id", "left").na.fill(0, ["survivors"]).withColumn("level", F.lit(level).cast("long"))
+        split = (F.col("survivors") > most_survivors) if level < depth else F.lit(False)
+        kept = sized.filter(~split)
+        done = kept if done is None else done.unionByName(kept)
+        todo = sized.filter(split)
+        if level >= depth or todo.isEmpty():
+            return done
+        part = F.explode(F.sequence(F.lit(0), F.lit((1 << d) - 1))).alias("part")
+        todo = todo.select("*", part)
+        cut = {}
+        for i in range(d):
+            mid, up = (F.col(f"qlo_{i}") + F.col(f"qhi_{i}")) / 2, F.shiftright("part", i).bitwiseAND(1) == 1
+            cut |= {f"qlo_{i}": F.when(up, mid).otherwise(F.col(f"qlo_{i}")), f"qhi_{i}": F.when(up, F.col(f"qhi_{i}")).otherwise(mid)}
+        todo = todo.withColumns({**cut, "query_id": F.col("query_id") * (1 << d) + F.col("part")}).select("query_id", *sides)
+        level += 1

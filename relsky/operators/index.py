@@ -84,3 +84,82 @@ def _uncovered(nodes: DataFrame, setter: DataFrame, d: int, q, need: int, neares
 
 def index_stats(nodes: DataFrame) -> DataFrame:
     return nodes.groupBy("level").agg(F.count("*").alias("nodes"), F.min("n_objects").alias("least"), F.max("n_objects").alias("most"), F.avg("n_objects").alias("mean"))
+
+
+def node_core_hull(tiled: DataFrame, core: DataFrame, d: int) -> DataFrame:
+    """Per node and beta the bounding box of its core boxes: where a shadow from another node covers it,
+    no object of the node can reach a threshold above beta."""
+    boxes = core.join(tiled.select("object_id", "node_id"), "object_id")
+    return boxes.groupBy("node_id", "beta").agg(*(F.min(f"clo_{i}").alias(f"nlo_{i}") for i in range(d)), *(F.max(f"chi_{i}").alias(f"nhi_{i}") for i in range(d)))
+
+
+def read_open(data: DataFrame, open_nodes: DataFrame, most: int = 1_000_000) -> DataFrame:
+    """The objects of the open nodes. On data stored by node_id the small side prunes the folders that are read."""
+    from relsky.operators.regions import bounded
+
+    return data.join(F.broadcast(bounded(open_nodes.select("node_id"), most)), "node_id", "left_semi")
+
+
+def append_objects(spark, path: str, new: DataFrame, d: int) -> None:
+    """Adds objects to a saved index as leaves of their own, numbered after those that are there."""
+    stored = spark.read.parquet(f"{path}/nodes")
+    first = (stored.agg(F.max("node_id")).first()[0] or 0) + 1
+    data, nodes = build_index(new, d)
+    data.withColumn("node_id", F.col("node_id") + first).write.mode("append").partitionBy("node_id").parquet(f"{path}/objects")
+    nodes.withColumn("node_id", F.col("node_id") + first).select(*stored.columns).write.mode("append").parquet(f"{path}/nodes")
+
+
+def best_first(tiled: DataFrame, d: int, q, most: int = 200_000) -> tuple[list[int], set[int]]:
+    """The baseline that opens one node after the other, nearest first, and leaves out those whose best shadow
+    a corner found so far beats. -> (node ids in the order they were opened, ids of the corners that stay).
+
+    Runs on the driver, so at most ``most`` objects; it is there to count accesses, not to answer queries.
+    """
+    import heapq
+
+    import numpy as np
+
+    from relsky.operators.regions import bounded, shadows, with_query
+
+    cast = shadows(with_query(tiled, d, q), d).join(tiled.select("object_id", "node_id"), "object_id")
+    held: dict[int, list] = {}
+    for r in bounded(cast, most).collect():
+        held.setdefault(r["node_id"], []).append((r["orthant"], np.array([r[f"dist_{i}"] for i in range(d)]), r["object_id"]))
+    heap, place = [], 0
+    for r in bounded(node_table(tiled, d), most).collect():
+        near, bits = np.zeros(d), 0
+        for i in range(d):
+            lo, hi = r[f"nlo_{i}"], r[f"nhi_{i}"]
+            if q[i] < lo:
+                near[i], bits = (lo - q[i]) / 2, None if bits is None else bits | 1 << i
+            elif hi < q[i]:
+                near[i] = (q[i] - hi) / 2
+            else:
+                bits = None  # on no side: it may hold shadows of several orthants and is always opened
+        heap.append((float(near.sum()), place, bits, near, r["node_id"], None))
+        place += 1
+    heapq.heapify(heap)
+    opened, corners, kept = [], {}, set()
+    while heap:
+        _, _, bits, near, node, object_id = heapq.heappop(heap)
+        if bits is not None and any((c <= near).all() and (c < near).any() for c in corners.get(bits, [])):
+            continue
+        if object_id is not None:
+            corners.setdefault(bits, []).append(near)
+            kept.add(object_id)
+            continue
+        opened.append(node)
+        for bits, dist, object_id in held.get(node, []):
+            heapq.heappush(heap, (float(dist.sum()), place, bits, dist, node, object_id))
+            place += 1
+    return opened, kept
+
+
+def needed_nodes(nodes: DataFrame, corners: DataFrame, d: int, q) -> DataFrame:
+    """The nodes no method can leave closed: those on no side of the query, and those whose nearest corner no
+    corner of ``corners`` (the final global skyline) beats."""
+    lo, hi, point = X.dims("nlo", d), X.dims("nhi", d), X.literals(q)
+    near = [F.greatest(x - z, z - y) / 2 for x, y, z in zip(lo, hi, point, strict=True)]
+    c = F.broadcast(corners.select(F.col("orthant").alias("c_orthant"), *(F.col(f"dist_{i}").alias(f"c_{i}") for i in range(d))))
+    beaten = (F.col("bits") == F.col("c_orthant")) & X.dominates(X.dims("c", d), near)
+    return nodes.withColumn("bits", X.orthant(lo, hi, point, point)).join(c, beaten, "left_anti").drop("bits")
