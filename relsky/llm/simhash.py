@@ -24,7 +24,7 @@ CHUNK = 1 << 15
 
 
 def _signed(x: int) -> int:
-    return x - (1 << 64) if x >> 63 else x
+    return x - (1 << 64) if x >> 63 == 1 else x
 
 
 def covering_masks(positions: list[int], radius: int) -> list[int]:
@@ -120,23 +120,33 @@ def _linker(radius: int, largest: int):
         return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["src", "dst", "path", "key", "fp", "rep"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, out = [], {"edges": [], "open": []}
+        held, crowded, out = [], None, {"edges": [], "open": []}
         for b in batches:
             if b.num_rows == 0:
                 continue
             got = np.column_stack([b.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in range(4)])
-            same = (got[:, :2] == got[-1, :2]).all(axis=1)
-            tail = len(same) - int(np.argmin(same[::-1])) if not same.all() else 0
-            if tail:  # a new bucket begins within this batch: what came before is whole
-                whole = np.concatenate([*held, got[:tail]])
-                flush(whole[:, :2], whole[:, 2].astype(np.uint64), whole[:, 3], out)
-                held = [got[tail:]]
-            elif held and (held[-1][-1, :2] != got[0, :2]).any():
-                whole = np.concatenate(held)
-                flush(whole[:, :2], whole[:, 2].astype(np.uint64), whole[:, 3], out)
-                held = [got]
-            else:
-                held.append(got)
+            if crowded is not None:  # the rest of a bucket that is known to be too large
+                more = (got[:, :2] == crowded).all(axis=1)
+                n = len(more) if more.all() else int(np.argmin(more))
+                out["open"] += map(tuple, got[:n].tolist())
+                got, crowded = got[n:], crowded if n == len(more) else None
+            if len(got):
+                same = (got[:, :2] == got[-1, :2]).all(axis=1)
+                tail = len(same) - int(np.argmin(same[::-1])) if not same.all() else 0
+                if tail:  # a new bucket begins within this batch: what came before is whole
+                    whole = np.concatenate([*held, got[:tail]])
+                    flush(whole[:, :2], whole[:, 2].astype(np.uint64), whole[:, 3], out)
+                    held = [got[tail:]]
+                elif held and (held[-1][-1, :2] != got[0, :2]).any():
+                    whole = np.concatenate(held)
+                    flush(whole[:, :2], whole[:, 2].astype(np.uint64), whole[:, 3], out)
+                    held = [got]
+                else:
+                    held.append(got)
+                if sum(map(len, held)) > largest:
+                    crowded = held[-1][-1, :2]
+                    out["open"] += (tuple(r) for x in held for r in x.tolist())
+                    held = []
             if len(out["edges"]) + len(out["open"]) > 100_000:
                 yield table_of(out)
         if held:
@@ -151,7 +161,7 @@ def near_links(reps: DataFrame, radius: int = RADIUS, largest: int = LARGEST_BUC
     """``reps(fp, rep)``, one row per distinct fingerprint -> edges ``(src, dst)`` between
     representatives that span, within every bucket, the components of the radius.
 
-    A bucket of more than ``largest`` fingerprints is not compared: its rows pass through a second
+    A bucket of more than ``largest`` fingerprints is neither held nor compared: its rows pass through a second
     family of masks over the bits it has not fixed yet, and so on. Each level keeps the guarantee
     and fixes about half of the bits left, so it ends and loses no pair.
     """

@@ -300,3 +300,13 @@ def test_pipeline(spark, odd, empty):
             rows = stage(spark, rows, SF)
             assert rows.columns == odd.columns
             rows.count()
+
+
+def test_crowded_buckets_are_passed_on_whole():
+    import pyarrow as pa
+
+    rows = [(1, -7, 3, -5), (1, -7, 2, -4)] + [(1, -6, k, -k) for k in range(100)] + [(1, 9, 1 << 40, 8), (1, 9, (1 << 40) + 1, 9)]
+    batches = [pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows[a : a + 7], strict=True)], names=list("abcd")) for a in range(0, len(rows), 7)]
+    out = [r for b in simhash._linker(4, 20)(iter(batches)) for r in b.to_pylist()]
+    assert {(r["src"], r["dst"]) for r in out if r["src"] is not None} == {(-4, -5), (9, 8)}
+    assert sorted((r["key"], r["fp"], r["rep"]) for r in out if r["src"] is None) == sorted((-6, k, -k) for k in range(100))
