@@ -22,7 +22,8 @@ from pyspark.sql import functions as F
 
 from relsky.llm.common import saved
 from relsky.llm.components import connected_components
-from relsky.llm.simhash import _signed, fingerprint, link_bucket, near_links, shingle_hashes
+from relsky.llm.simhash import _signed, fingerprint, link_bucket, near_links, shingle_hashes, signatures
+from relsky.llm.similar_sets import set_links
 
 BLOCKS, PARTS, TABLES = 32, 4, 128
 SIMILARITY, SLACK = 0.8, 1.75
@@ -175,21 +176,17 @@ def wide_links(reps: DataFrame, similarity: float = SIMILARITY, largest: int = L
     return edges.distinct()
 
 
-def similar_groups(
-    docs: DataFrame, width: int = 5, similarity: float = SIMILARITY, radius: int = 4, id_col: str = "doc_id", text_col: str = "text"
-) -> DataFrame:
-    """Per row of ``docs``: id and component, the smallest id reachable by links. A link is a
-    64-bit SimHash within ``radius`` bits (covering tables, none lost) or a wide one within
-    ``allowed_bits(similarity)`` in some bucket (at a similarity of 0.8 about 85 % of the pairs, 98 % at 0.9).
+def similar_groups(docs: DataFrame, width: int = 5, radius: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Per row of ``docs``: id and component, the smallest id reachable by links. A link is a Jaccard similarity
+    of at least 4/5 between the ``width``-word shingle sets (``similar_sets``, none lost) or a 64-bit SimHash
+    within ``radius`` bits (covering tables, none lost).
 
     Null and blank texts are one class. Rows without an id are left out; rows that repeat an id
     are linked by each of their texts. An empty table gives an empty result.
     """
-    sig = saved(wide_signatures(docs.filter(F.col(id_col).isNotNull()), width, id_col, text_col), "wide")
+    rows = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    sig = saved(signatures(rows, width, "id", "text"), "sig")
     near = saved(sig.groupBy("fp").agg(F.min("id").alias("rep")), "reps")
-    wide = saved(sig.filter("wide is not null").groupBy("wide").agg(F.min("id").alias("rep"), F.first("codes").alias("codes")), "wide-reps")
-    classes = sig.join(near, "fp").select(F.col("id").alias("src"), F.col("rep").alias("dst")).union(
-        sig.join(wide, "wide").select(F.col("id"), "rep")
-    ).filter("src <> dst")
-    parts = connected_components(near_links(near, radius).union(wide_links(wide, similarity)).union(classes))
+    classes = sig.join(near, "fp").select(F.col("id").alias("src"), F.col("rep").alias("dst")).filter("src <> dst")
+    parts = connected_components(near_links(near, radius).union(set_links(rows.withColumnRenamed("id", "node"), width)).union(classes))
     return sig.join(parts, sig.id == parts.node, "left").select(F.col("id").alias(id_col), F.coalesce("component", "id").alias("component"))
