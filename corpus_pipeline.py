@@ -25,7 +25,7 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near copies (similarity 0.8 or more on five-word shingles, as SimHashes tell),
+    """Of each group of near copies (Jaccard similarity 0.8 or more of the sets of five-word shingles, exact),
     the row with the smallest doc_id. Rows without a doc_id are in no group and stay; rows that share a
     doc_id stay or go together."""
     gone = wide_simhash.similar_groups(docs, width=SHINGLE_WORDS).filter("doc_id <> component").select("doc_id").distinct()

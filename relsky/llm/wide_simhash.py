@@ -6,6 +6,7 @@ its distinct shingles, turned by one fixed rotation. The strongest sum of a bloc
 code: two texts of similarity 0.8 share a code with probability 0.44, unrelated ones with 1/128. A table
 is a set of ``PARTS`` blocks and a bucket the texts that agree on their codes; buckets are compared by
 the whole wide fingerprint. Rows of buckets with a single text end after one exchange of 16 bytes a table.
+``wide_links`` proposes pairs, with losses; ``similar_groups`` does not use it and decides by the shingle sets.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 
 from relsky.llm.common import saved
 from relsky.llm.components import connected_components
-from relsky.llm.simhash import _signed, fingerprint, link_bucket, near_links, shingle_hashes, signatures
+from relsky.llm.simhash import _signed, fingerprint, link_bucket, shingle_hashes
 from relsky.llm.similar_sets import set_links
 
 BLOCKS, PARTS, TABLES = 32, 4, 128
@@ -176,17 +177,13 @@ def wide_links(reps: DataFrame, similarity: float = SIMILARITY, largest: int = L
     return edges.distinct()
 
 
-def similar_groups(docs: DataFrame, width: int = 5, radius: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def similar_groups(docs: DataFrame, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per row of ``docs``: id and component, the smallest id reachable by links. A link is a Jaccard similarity
-    of at least 4/5 between the ``width``-word shingle sets (``similar_sets``, none lost) or a 64-bit SimHash
-    within ``radius`` bits (covering tables, none lost).
+    of at least 4/5 between the ``width``-word shingle sets and nothing else (``similar_sets``, none lost).
 
     Null and blank texts are one class. Rows without an id are left out; rows that repeat an id
     are linked by each of their texts. An empty table gives an empty result.
     """
-    rows = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    sig = saved(signatures(rows, width, "id", "text"), "sig")
-    near = saved(sig.groupBy("fp").agg(F.min("id").alias("rep")), "reps")
-    classes = sig.join(near, "fp").select(F.col("id").alias("src"), F.col("rep").alias("dst")).filter("src <> dst")
-    parts = connected_components(near_links(near, radius).union(set_links(rows.withColumnRenamed("id", "node"), width)).union(classes))
-    return sig.join(parts, sig.id == parts.node, "left").select(F.col("id").alias(id_col), F.coalesce("component", "id").alias("component"))
+    rows = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("text"))
+    parts = connected_components(set_links(rows, width)).withColumnRenamed("node", "member")
+    return rows.join(parts, rows.node == parts.member, "left").select(F.col("node").alias(id_col), F.coalesce("component", "node").alias("component"))

@@ -47,6 +47,16 @@ def test_every_pair_at_the_limit_is_linked(spark):
     assert pairs > 80 and all(found[i] == found[low] for i, low in expected.items())
 
 
+def test_no_pair_below_the_limit_is_linked(spark):
+    """Equal 64-bit prints do not make a link: a repeated line outweighs the rest, sets share little."""
+    rnd = random.Random(3)
+    line = " ".join(f"c{i}" for i in range(9))
+    rows = [(i, " ".join([*(f"o{rnd.randrange(10**9)}" for _ in range(60)), *[line] * 40])) for i in range(30)]
+    rows += [(100 + i, t) for i, t in _near_the_limit(40, 6)]
+    expected, pairs = _brute(rows)
+    assert pairs > 20 and _groups(spark, rows) == expected
+
+
 @pytest.mark.parametrize("block", [7, 8_192])
 def test_clusters_block_against_block(spark, block):
     from relsky.llm.components import connected_components
