@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from relsky.llm import exact_dedup, language_id, mixing, pieces, wide_simhash
+from relsky.llm import exact_dedup, language_id, mixing, pieces
 from relsky.llm.common import saved, table
+from relsky.llm.components import connected_components
+from relsky.llm.similar_sets import set_links
 
 SHINGLE_WORDS = 5
 
@@ -26,10 +28,15 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near copies (Jaccard similarity 0.8 or more of the sets of five-word shingles, exact),
-    the row with the smallest doc_id. Rows without a doc_id are in no group and stay; rows that share a
-    doc_id stay or go together."""
-    gone = wide_simhash.similar_groups(docs, width=SHINGLE_WORDS).filter("doc_id <> component").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    the row with the smallest doc_id. Rows without a doc_id are in no group and stay. A row is its doc_id and text:
+    different texts that share a doc_id are judged apart, equal rows are one (exact_dedup has left one)."""
+    rows = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("node")).filter("doc_id is not null")
+    parts = connected_components(set_links(rows, SHINGLE_WORDS))
+    members = saved(rows.select("doc_id", "node").join(parts, "node").distinct(), "members")
+    first = members.groupBy("component").agg(F.min(F.struct("doc_id", "node")).alias("first"))
+    gone = members.join(first, "component").filter("node <> first.node").select(F.col("doc_id").alias("gone_id"), F.col("node").alias("gone"))
+    at = (docs.doc_id == F.col("gone_id")) & (F.xxhash64(docs.doc_id, docs.text) == F.col("gone"))
+    return docs.join(gone, at, "left_anti")
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

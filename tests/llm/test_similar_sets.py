@@ -73,3 +73,16 @@ def test_clusters_block_against_block(spark, block):
     found = {r.node: r.component for r in connected_components(links).collect()}
     expected, pairs = _brute(rows)
     assert pairs > 60 and {i: found.get(i, i) for i, _ in rows} == expected
+
+
+def test_rows_that_share_a_doc_id_are_judged_apart(spark):
+    import corpus_pipeline
+
+    base, other = [f"a{i}" for i in range(80)], " ".join(f"b{i}" for i in range(80))
+    near = [" ".join([*base[:k], "z", *base[k + 1 :]]) for k in (0, 79)]
+    rows = [(1, " ".join(base)), (2, near[0]), (2, other), (7, near[1]), (None, " ".join(base))]
+    rows += [(9, " ".join(f"c{i}" for i in range(80))), (9, " ".join(f"c{i}" for i in range(81)))]  # near copies under one id
+    got = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    assert len(got) == 4
+    assert {(r.doc_id, r.text) for r in got} > {(1, " ".join(base)), (2, other), (None, " ".join(base))}
+    assert [r.doc_id for r in got].count(9) == 1
