@@ -58,7 +58,7 @@ def _sized(docs: DataFrame, id_col, text_col, source_col, carried) -> DataFrame:
     source, name = F.col(source_col), F.coalesce(F.col(id_col).cast("string"), F.lit(""))
     return docs.select(
         F.struct(*carried).alias("row"), F.when(source.isNull(), F.lit("1")).otherwise(F.concat(F.lit("0"), source)).alias("src"),
-        F.col(id_col).alias("id"), word_count(F.col(text_col)).alias("size"),
+        source.alias("source"), F.col(id_col).alias("id"), word_count(F.col(text_col)).alias("size"),
         F.md5(F.concat(name, F.lit(":"), F.md5(F.coalesce(F.col(text_col), F.lit(""))))).alias("shuffle"),
     ).withColumn("slot", F.substring("shuffle", 1, 3))
 
@@ -105,7 +105,7 @@ def _is_in(number) -> Column:
 def mix_plan(
     docs: DataFrame, id_col="doc_id", text_col="text", source_col="source", weights=WEIGHTS, most=MOST_PASSES, carry=None
 ) -> DataFrame:
-    """Per row of ``docs``: ``row`` (a struct of the columns in ``carry``, by default all), src, size, source_size, target,
+    """Per row of ``docs``: ``row`` (a struct of the columns in ``carry``, by default all), source, src, size, source_size, target,
     ends (running words of the source, this row included) and copies (0 to ``most``).
 
     Copies are taken in order of finish time, then source, while the budget lasts; the one at which it ends is taken if at
@@ -125,7 +125,7 @@ def mix_plan(
     if carry is None:
         placed = _placed(_sized(docs, id_col, text_col, source_col, docs.columns), head)
     copies = sum((_is_in(F.lit(e)).cast("int") for e in range(most)), F.lit(0))
-    return placed.crossJoin(F.broadcast(cut)).select("row", "src", "size", "source_size", "target", "ends", copies.alias("copies"))
+    return placed.crossJoin(F.broadcast(cut)).select("row", "source", "src", "size", "source_size", "target", "ends", copies.alias("copies"))
 
 
 def mix(docs: DataFrame, ordered: bool = True, **options) -> DataFrame:

@@ -22,7 +22,9 @@ from pyspark.sql import functions as F
 from relsky.llm.common import SharedFiles, saved, scratch, table
 
 SEGMENT, CHUNK, FILE_BYTES = 16 << 10, 4 << 10, 64 << 20
+SLICE = 16 << 10  # compressed bytes looked at at a time
 LEAST = 100  # shorter payloads are never revisits
+SALTS = 8
 PAGE = "Page-Id"  # an extension field
 DATE = "2024-01-01T00:00:00Z"
 
@@ -61,14 +63,27 @@ def record(fields: dict, block: bytes) -> bytes:
     return gzip.compress(head.encode("utf-8", "replace") + b"\r\n" + block + b"\r\n\r\n", 4, mtime=0)
 
 
+def _members(data: bytes) -> Iterator[bytes]:
+    """The gzip members of a file, unpacked, and what is not compressed as it is. The cursor moves in slices of ``SLICE``
+    bytes, so the work grows with the file's size and not with its square."""
+    view, at = memoryview(data), 0
+    while at < len(view):
+        if view[at : at + 2] != b"\x1f\x8b":
+            yield bytes(view[at:])
+            return
+        member, parts = zlib.decompressobj(31), []
+        while not member.eof:
+            if at >= len(view):
+                raise ValueError("a record is cut short")
+            piece = view[at : at + SLICE]
+            parts.append(member.decompress(piece))
+            at += len(piece) - len(member.unused_data)
+        yield b"".join(parts)
+
+
 def records(data: bytes) -> Iterator[tuple[dict, bytes]]:
     """(fields with lower-case names, block) of all records of a file, compressed per record or not."""
-    while data:
-        if data[:2] == b"\x1f\x8b":
-            member = zlib.decompressobj(31)
-            text, data = member.decompress(data), member.unused_data
-        else:
-            text, data = data, b""
+    for text in _members(data):
         at = 0
         while at < len(text):
             end = text.index(b"\r\n\r\n", at)
@@ -107,6 +122,15 @@ def page_records(page_id, url, html: str, digest: str, refers_to, name: str, seg
         yield record(more | {"WARC-Segment-Number": i, "WARC-Segment-Total-Length": total}, part)
 
 
+def _salted(rows: DataFrame) -> DataFrame:
+    """Rows dealt over the salts of their key, so that a payload that a third of all pages share is no one task's work."""
+    return rows.withColumn("salt", F.pmod(F.xxhash64("page_id"), F.lit(SALTS)).cast("int"))
+
+
+def _every_salt(rows: DataFrame) -> DataFrame:
+    return rows.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+
+
 def with_revisits(pages: DataFrame, least: int = LEAST) -> DataFrame:
     """``(page_id, url, html, digest, refers_to)``: of equal payloads of at least ``least`` bytes, rows other
     than those with the smallest page_id refer to it."""
@@ -118,14 +142,16 @@ def with_revisits(pages: DataFrame, least: int = LEAST) -> DataFrame:
         .filter("many > 1").select("digest", "first")
     )
     other = F.when(F.col("page_id").isNull() | (F.col("page_id") > F.col("first")), F.col("first"))
-    return rows.join(first, "digest", "left").select("page_id", "url", "html", "digest", other.alias("refers_to"))
+    met = _salted(rows).join(_every_salt(first), ["digest", "salt"], "left")
+    return met.select("page_id", "url", "html", "digest", other.alias("refers_to"))
 
 
 def write_archives(pages: DataFrame, path: str, segment: int = SEGMENT, file_bytes: int = FILE_BYTES) -> DataFrame:
     """Write ``pages(page_id, url, html)`` as .warc.gz files below ``path``; returns their manifest ``(file)``.
 
     A null html is an empty payload. A null page_id is written without the page field and is a revisit whenever a page with
-    an id has its payload. Rows that repeat an id are written one by one. A file appears only when whole, under a name
+    an id has its payload. Rows that repeat an id are written one by one; of rows with equal payloads each that carries the
+    smallest id is a response. A page of any length is cut into segments. Other columns are not written. A file appears only when whole, under a name
     of its task's own, so a task that runs again leaves the same files. An empty table writes no file.
     """
 
@@ -159,8 +185,8 @@ _PARTS = "page_id long, kind string, refers_to long, digest string, bytes long,
 def read_archives(manifest: DataFrame, path: str) -> DataFrame:
     """Per page record of the archives: ``(page_id, payload_bytes, payload_digest, record_type, refers_to)``.
 
-    The digest of a response is computed from its payload and must equal the stated one. A revisit
-    gets length and digest from the response it refers to. Segments that are missing, repeated with
+    The digest of a response is computed from its payload and must equal the stated one. A revisit gets its length from the
+    response of the page it refers to that has its digest (a page id may have several payloads); none raises an error. Segments that are missing, repeated with
     other lengths, or do not add up to the total raise an error.
     """
     schema = pa.schema([("page_id", pa.int64()), ("kind", pa.string()), ("refers_to", pa.int64()), ("digest", pa.string()), ("bytes", pa.int64()), ("origin", pa.string()), ("number", pa.int32()), ("total", pa.int64()), ("block", pa.binary())])
@@ -187,7 +213,7 @@ def read_archives(manifest: DataFrame, path: str) -> DataFrame:
                     elif kind == "response":
                         row["digest"], row["bytes"] = digest_of(block, stated)
                     elif kind == "revisit":
-                        row |= {"refers_to": int(f["warc-refers-to"].removeprefix("<urn:page:").rstrip(">"))}
+                        row |= {"digest": stated, "refers_to": int(f["warc-refers-to"].removeprefix("<urn:page:").rstrip(">"))}
                     else:
                         continue
                     rows.append(row)
@@ -218,14 +244,20 @@ def read_archives(manifest: DataFrame, path: str) -> DataFrame:
         segments.select("page_id", "parts").mapInArrow(joined, "page_id long, digest string, bytes long").select("page_id", "digest", "bytes")
     )
     whole = saved(whole, "payloads")
-    source = whole.filter("page_id is not null").groupBy(F.col("page_id").alias("refers_to")).agg(F.first("digest").alias("digest"), F.first("bytes").alias("bytes"))
-    again = read.filter("kind = 'revisit'").select("page_id", "refers_to").join(source, "refers_to", "left")
+    asked = read.filter("kind = 'revisit'").select("page_id", "refers_to", "digest")
+    some = asked.select("refers_to", "digest").distinct()
+    source = whole.select(F.col("page_id").alias("refers_to"), "digest", "bytes").groupBy("refers_to", "digest").agg(F.first("bytes").alias("bytes"))
+    source = _every_salt(source.join(some, ["refers_to", "digest"], "left_semi"))
+    again = _salted(asked).join(source, ["refers_to", "digest", "salt"], "left")
+    again = again.withColumn("bytes", F.coalesce("bytes", F.raise_error(F.lit("a revisit refers to no response with its payload")).cast("long")))
     return whole.select("page_id", F.col("bytes").alias("payload_bytes"), F.col("digest").alias("payload_digest"), F.lit("response").alias("record_type"), F.lit(None).cast("long").alias("refers_to")).union(
         again.select("page_id", "bytes", "digest", F.lit("revisit"), "refers_to")
     )
 
 
 def op5_warc(spark, sf_dir) -> DataFrame:
+    """``pages`` written as archives and read back: one row per page, with its payload's length and digest, response or
+    revisit, and the page it refers to. Nulls, repeats, long pages and the empty table as in the two functions above."""
     path = scratch(spark, "warc")
     return read_archives(write_archives(table(spark, sf_dir, "pages"), path), path)
 

@@ -219,6 +219,26 @@ def test_warc_round_trip(spark):
         warc.dechunked(warc.chunked(b"x" * 10)[:-9])
 
 
+def test_warc_pages_with_several_payloads(spark):
+    a, b = "a" * 150, "b" * 200
+    pages = spark.createDataFrame([(1, "u", a), (1, "u", b), (2, "u", a), (3, "u", b), (1, "u", a)], "page_id long, url string, html string")
+    path = scratch(spark, "test-warc-ids")
+    got = sorted((r.page_id, r.payload_bytes, r.payload_digest[:6], r.record_type, r.refers_to or 0) for r in warc.read_archives(warc.write_archives(pages, path), path).collect())
+    da, db = (hashlib.sha256(x.encode()).hexdigest()[:6] for x in (a, b))
+    assert got == sorted([(1, 150, da, "response", 0), (1, 200, db, "response", 0), (2, 150, da, "revisit", 1), (3, 200, db, "revisit", 1), (1, 150, da, "response", 0)])
+
+
+def test_warc_reader_is_linear_and_reads_plain_files():
+    one = [warc.record({"WARC-Type": "response", "N": i}, bytes([i % 256]) * (i * 37 % 50_000)) for i in range(300)]
+    got = list(warc.records(b"".join(one)))
+    assert [(f["n"], len(x)) for f, x in got] == [(str(i), i * 37 % 50_000) for i in range(300)]
+    import gzip
+
+    assert [x for _, x in warc.records(b"".join(map(gzip.decompress, one)))] == [x for _, x in got]
+    with pytest.raises(ValueError):
+        list(warc.records(b"".join(one)[:-5]))
+
+
 def _windows(rows, n):
     seen = {}
     for _, t in rows:
