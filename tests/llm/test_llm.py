@@ -298,11 +298,9 @@ def test_vectors(spark):
     same = (np.arange(900)[:, None] % 2 == np.arange(900)[None, :] % 2) & (unit @ unit.T >= 0.93)
     np.fill_diagonal(same, False)
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
-    for options in ({}, {"cell": 200, "block": 90}):
+    for options in ({}, {"density": 0.5, "block": 60}, {"density": 1000.0}):
         got = {r.vec_id: r.n_links for r in embeddings.vector_groups(df, **options).collect()}
-        found = sum(got.values())
-        assert all(got[i] <= same[i].sum() for i in got) and found >= 0.99 * same.sum()
-        assert options or found == same.sum()
+        assert got == dict(enumerate(same.sum(axis=1).tolist()))
     odd = [(1, None, 0), (2, [0.0, 0.0], 0), (3, [1.0, None], 0), (4, [float("nan"), 1.0], 0), (5, [float("inf"), 1.0], 0), (6, [1.0, 0.0], None), (7, [1.0, 0.0], 0), (8, [2.0, 0.0], 0), (9, [1e-300, 0.0], 0), (9, [1.0, 0.0], 0), (10, [1.0, 0.0, 0.0], 0), (11, [], 0)]
     got = sorted((r.vec_id, r.n_links, r.component) for r in embeddings.vector_groups(spark.createDataFrame(odd, "vec_id long, embedding array<double>, label int")).collect())
     assert got == [(i, 0, i) for i in range(1, 7)] + [(7, 3, 7), (8, 3, 7), (9, 3, 7), (9, 3, 7), (10, 0, 10), (11, 0, 11)]
