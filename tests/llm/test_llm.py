@@ -69,6 +69,24 @@ def test_components(spark):
     assert components.connected_components(spark.createDataFrame([], "src long, dst long")).count() == 0
 
 
+def test_fingerprints_against_plain_counting():
+    """Words, shingles, hashes and votes spelt out one by one."""
+    import re
+
+    import xxhash
+
+    rnd = random.Random(6)
+    words = ["a", "B", "c.", "É", "日本", "x\u00a0y", "zz\u2003z", "1", "\x1c", "\x85q"]
+    texts = [None, "", " \t\n\x0b\x0c\r", "A b", "one two THREE four"] + [rnd.choice([" ", "\t", "  "]).join(rnd.choice(words) for _ in range(rnd.randint(1, 60))) for _ in range(300)]
+    for t in texts:
+        low = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t or "")
+        got = re.findall("[^\x20\x09-\x0D]+", low)
+        shingles = [" ".join(got[i : i + 4]) for i in range(len(got) - 3)] if len(got) >= 4 else [" ".join(got)] if got else []
+        hashes = [xxhash.xxh64_intdigest(s.encode(), 42) for s in shingles]
+        want = sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hashes) > len(hashes))
+        assert simhash.fingerprint(simhash.shingle_hashes(t, 4)) == want
+
+
 def test_covering_masks_cover_every_pattern():
     rnd = random.Random(0)
     masks = simhash.covering_masks(list(range(64)), 4)
@@ -289,6 +307,43 @@ def test_language_id(spark, odd, empty):
     assert language_id.predict(empty, none).count() == 0 and {r.lang_pred for r in language_id.predict(odd, none).collect()} == {"und"}
 
 
+def test_string_kernel_against_plain_sets():
+    """Kernel values by sets of n-grams, over scripts with more letters than any table of classes would hold."""
+    rnd = random.Random(8)
+    alphabets = ["abc déñ1-", "αβγδε", "".join(chr(0x4E00 + i) for i in range(300)), "일이삼사오륙칠팔", "😀😁 x"]
+    texts = ["".join(rnd.choice(a) for _ in range(rnd.randint(1, 200))) for a in alphabets for _ in range(6)] + ["", "A"]
+    rows = [(t, str(i // 6)) for i, t in enumerate(texts)]
+    model = language_id.KernelClassifier(rows, landmarks=len(rows))
+
+    def grams(t):
+        t = "\0" + t.lower() + "\0"
+        return {t[i : i + n] for n in (1, 2, 3) for i in range(len(t) - n + 1)}
+
+    letters = language_id.letter_table()
+    sets = [language_id.gram_set(t, letters)[0] for t in texts]
+    assert [len(s) for s in sets] == [len(grams(t)) for t in texts]
+    marks = np.zeros((len(model.grams), len(texts)))
+    for j, s in enumerate(sets):
+        marks[np.searchsorted(model.grams, s), j] = 1 / np.sqrt(len(s))
+    want = [[len(grams(x) & grams(y)) / np.sqrt(len(grams(x)) * len(grams(y))) for y in texts] for x in texts]
+    assert np.allclose(model.product(sets, marks), want)
+    assert model.scorer()(texts)[0][:30] == [str(i // 6) for i in range(30)]
+
+
+def test_long_texts_are_read_in_blocks(monkeypatch):
+    letters = language_id.letter_table()
+    text = "".join(random.Random(3).choice("abcdefgh éx") for _ in range(5000))
+    whole = language_id.gram_set(text, letters)[0]
+    monkeypatch.setattr(language_id, "BLOCK", 7)
+    assert (language_id.gram_set(text, letters)[0] == whole).all()
+
+
+def test_training_sample_is_bounded_and_even(spark):
+    rows = [(i, f"text {i} " + "x" * (i % 50), "big" if i % 10 else "small") for i in range(20_000)] + [(5, None, "big"), (None, "t", "big"), (7, "y" * 5000, "big")]
+    got = language_id.training_rows(spark.createDataFrame(rows, "doc_id long, text string, lang string"), most=60, longest=1000)
+    assert [sum(x == y for _, x in got) for y in ("big", "small")] == [30, 30] and all(len(t) < 1000 for t, _ in got)
+
+
 def test_vectors(spark):
     rng = np.random.default_rng(0)
     centres = rng.normal(size=(40, 16))
