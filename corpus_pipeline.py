@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from relsky.llm import exact_dedup, language_id, mixing, pieces
-from relsky.llm.common import saved, table
+from relsky.llm.common import discard, made, saved, table
 from relsky.llm.components import connected_components
 from relsky.llm.similar_sets import set_links
 
@@ -62,7 +62,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    """The stages over ``documents``. What a stage wrote on its way, and its input, go once its result is written."""
+    docs, mark = table(spark, sf_dir, "documents"), made()
     for name, stage in STAGES[:-1]:
         docs = saved(stage(spark, docs, sf_dir), name)
+        discard(spark, mark)
     return STAGES[-1][1](spark, docs, sf_dir)

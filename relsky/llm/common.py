@@ -15,31 +15,55 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder every executor can reach.
-
-    ``spark.checkpoint.dir`` of the session wins; a temporary folder of this machine is used
-    only when the session names none (tests in one JVM).
-    """
+    """The folder every executor can reach, ``spark.checkpoint.dir`` of the session. Only where that is not set and the
+    session runs on this machine alone (tests) a temporary folder takes its place; on a cluster it must be set."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         jdir = spark.sparkContext._jsc.sc().getCheckpointDir()
         root = jdir.get() if jdir.isDefined() else None
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         root = "file://" + tempfile.mkdtemp(prefix="relsky-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
 
 
+def _files(spark: SparkSession, path: str):
+    jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return jpath.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), jpath
+
+
+_MADE: list[str] = []
+
+
 def scratch(spark: SparkSession, tag: str) -> str:
-    """A new path below the shared folder."""
-    return f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex}"
+    """A new path below the shared folder. It is removed when the application ends, or by ``discard``."""
+    path = f"{shared_root(spark)}/{tag}-{uuid.uuid4().hex}"
+    files, jpath = _files(spark, path)
+    files.deleteOnExit(jpath) or (files.mkdirs(jpath) and files.deleteOnExit(jpath))
+    _MADE.append(path)
+    return path
+
+
+def made() -> int:
+    """How many scratch paths there are; a mark for ``discard``."""
+    return len(_MADE)
+
+
+def discard(spark: SparkSession, since: int, keep: int = 1) -> None:
+    """Removes the scratch paths made after the mark but for the last ``keep``. Frames that read them must be done with."""
+    for path in _MADE[since : len(_MADE) - keep]:
+        files, jpath = _files(spark, path)
+        files.delete(jpath, True)
+    del _MADE[since : len(_MADE) - keep]
 
 
 def saved(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: the lineage ends there, and a lost
     executor costs no more than a re-read."""
     path = scratch(df.sparkSession, tag)
-    df.write.parquet(path)
+    df.write.mode("overwrite").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 

@@ -6,6 +6,11 @@ anchors. Windows of one anchor are neighbours and form one context. Anchors met
 without looking at text again; contexts that are equal as a whole are settled by their hashes; the
 contexts that share an anchor but differ are laid side by side, and a suffix array over them (two-stage
 sorting) with the common prefixes of neighbours tells which of their windows repeat.
+
+Two contexts pass for equal when the 64-bit hash of their anchors and the XXH3 of all their bytes, another 64 bits, agree. So of
+the pairs of different contexts under one anchor one in 2**64 is taken for a repeat; nothing repeated is ever missed. Each task
+remembers contexts it has met, and sends the first two of each on: a passage that a third of all documents share
+reaches its anchor's task at most twice from every task.
 """
 
 from __future__ import annotations
@@ -16,6 +21,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -24,6 +30,7 @@ from relsky.llm.common import by_bytes, saved, table
 LENGTH, GRAM = 200, 50
 SLICE = 1 << 20  # bytes hashed at a time
 HOT = 400  # contexts of one anchor beyond which its windows are counted by hash
+REMEMBERED = 1 << 18  # contexts that a task remembers
 BLOCK = 16  # windows counted together there at first
 SORTED_BYTES = 1 << 18  # text under one suffix array
 PLACE = (1 << 22) - 1
@@ -66,6 +73,41 @@ class Hashes:
         return _mixed((self.sums[end] - self.sums[begin]) * self.down[begin])
 
 
+def bytes_hashes(data: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """XXH3 of the bytes of substrings."""
+    view, digest = memoryview(np.ascontiguousarray(data)), xxhash.xxh3_64_intdigest
+    return np.fromiter((digest(view[a:b]) for a, b in zip(begin.tolist(), end.tolist(), strict=True)), np.uint64, len(begin))
+
+
+class Met:
+    """Contexts met by a task, up to a bound, and whether two of them have been sent on."""
+
+    def __init__(self, most: int = REMEMBERED):
+        self.most, self.twice = most, np.zeros(0, dtype=bool)
+        self.key = self.h = self.c = np.zeros(0, dtype=np.uint64)
+
+    @staticmethod
+    def _key(h, c):
+        return _mixed(h + c * np.uint64(BASES[1]))
+
+    def find(self, h: np.ndarray, c: np.ndarray) -> np.ndarray:
+        """Places of the contexts, -1 for those not remembered."""
+        if not len(self.key):
+            return np.full(len(h), -1)
+        key = self._key(h, c)
+        at = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
+        return np.where((self.key[at] == key) & (self.h[at] == h) & (self.c[at] == c), at, -1)
+
+    def add(self, h: np.ndarray, c: np.ndarray, twice: np.ndarray) -> None:
+        room = self.most - len(self.key)
+        if room <= 0:
+            return
+        h, c, twice = h[:room], c[:room], twice[:room]
+        key = np.concatenate([self.key, self._key(h, c)])
+        order = np.argsort(key, kind="stable")
+        self.key, self.h, self.c, self.twice = (x[order] for x in (key, np.concatenate([self.h, h]), np.concatenate([self.c, c]), np.concatenate([self.twice, twice])))
+
+
 def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
     """Minimum of each ``width`` neighbours, from running minima of blocks in both directions."""
     n = len(x)
@@ -77,8 +119,8 @@ def sliding_min(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(behind[: n - width + 1], ahead[width - 1 : n])
 
 
-def anchors(data: np.ndarray, lengths: np.ndarray, length: int, gram: int):
-    """Contexts of the texts laid end to end in ``data``: (anchor hash, context hash, text number,
+def anchors(data: np.ndarray, lengths: np.ndarray, length: int, gram: int, named: bool = True):
+    """Contexts of the texts laid end to end in ``data``: (anchor hash, context hash if ``named``, text number,
     first and last window start, anchor), the latter three from the text's beginning."""
     n = len(data)
     none = [np.zeros(0, dtype=t) for t in (np.uint64, np.uint64, np.int64, np.int64, np.int64, np.int64)]
@@ -86,9 +128,8 @@ def anchors(data: np.ndarray, lengths: np.ndarray, length: int, gram: int):
         return none
     own = np.repeat(np.arange(len(lengths)), lengths)
     ends = np.cumsum(lengths)
-    first, second = Hashes(data, 0), Hashes(data, 1)
     at = np.arange(n - gram + 1)
-    hashes = first.of(at, at + gram)
+    hashes = Hashes(data, 0).of(at, at + gram)
     packed = (hashes & ~np.uint64(PLACE)) | at.astype(np.uint64)
     chosen = sliding_min(packed, length - gram + 1)
     starts = np.flatnonzero(np.arange(n - length + 1) + length <= ends[own[: n - length + 1]])
@@ -100,7 +141,7 @@ def anchors(data: np.ndarray, lengths: np.ndarray, length: int, gram: int):
     high = starts[np.concatenate([new, [len(starts)]]) - 1]
     anchor = (chosen[np.concatenate([[0], new])] & np.uint64(PLACE)).astype(np.int64)
     shape = ((anchor - low) << 24 | (high - low)).astype(np.uint64)
-    context = _mixed(second.of(low, high + length) ^ _mixed(shape + np.uint64(1)))
+    context = _mixed(bytes_hashes(data, low, high + length) ^ _mixed(shape + np.uint64(1))) if named else None
     text = own[low]
     before = (ends - lengths)[text]
     return [hashes[anchor], context, text, low - before, high - before, anchor - before]
@@ -132,6 +173,7 @@ _ROW = "kind int, h long, c long, many boolean, id long, crc long, lo long, hi l
 
 def _find_anchors(length: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        met = Met()
         for batch in batches:
             got: list[list] = [[] for _ in range(5)]
             base = 0
@@ -148,10 +190,16 @@ def _find_anchors(length: int, gram: int):
             order = np.lexsort((c, h))
             h, c, row, low, high = (x[order] for x in (h, c, row, low, high))
             first = np.concatenate([[True], (h[1:] != h[:-1]) | (c[1:] != c[:-1])]) if len(h) else np.zeros(0, bool)
-            size = np.diff(np.append(np.flatnonzero(first), len(h)))
-            many = np.repeat(size > 1, size)
-            # contexts met again within the batch are settled; one of them goes on to meet others
-            keep, settled = np.flatnonzero(first), np.flatnonzero(many)
+            keep = np.flatnonzero(first)
+            size = np.diff(np.append(keep, len(h)))
+            # contexts met again within the batch are settled, one of them goes on to meet others; those of which
+            # this task has sent two are settled as well, and no more of them go on
+            place = met.find(h[keep], c[keep])
+            sent = np.where(place >= 0, met.twice[place], False) if len(met.twice) else np.zeros(len(keep), bool)
+            met.twice[place[place >= 0]] = True
+            met.add(h[keep][place < 0], c[keep][place < 0], size[place < 0] > 1)
+            many = np.repeat((size > 1) | sent, size)
+            keep, settled = keep[~sent], np.flatnonzero(many)
             pick = np.concatenate([keep, settled])
             kind = np.repeat([0, 1], [len(keep), len(settled)])
             spread = _mixed(row[settled].astype(np.uint64) + h[settled])
@@ -350,7 +398,7 @@ def _block_hashes(length: int, gram: int):
         for batch in batches:
             for b in by_bytes(batch, "body", SLICE):
                 data, lengths = _bytes_of(b.column("body"))
-                _, _, text, low, high, anchor = anchors(data, lengths, length, gram)
+                _, _, text, low, high, anchor = anchors(data, lengths, length, gram, named=False)
                 begins = np.cumsum(lengths) - lengths
                 n = high - low + 1
                 own = np.repeat(np.arange(len(n)), n)
@@ -363,7 +411,8 @@ def _block_hashes(length: int, gram: int):
                 base = begins[text]
                 shape = _mixed(((anchor - lo) << 20 | (hi - lo)).astype(np.uint64) + np.uint64(1))
                 hashes = [Hashes(data, w) for w in (0, 1)]
-                one, two = ((x.of(base + lo, base + hi + length) ^ shape).view(np.int64) for x in hashes)
+                one = (bytes_hashes(data, base + lo, base + hi + length) ^ shape).view(np.int64)
+                two = (hashes[1].of(base + lo, base + hi + length) ^ shape).view(np.int64)
                 core_at = base + anchor - block * BLOCK
                 core = (hashes[0].of(core_at, core_at + length - BLOCK + 1) ^ _mixed(block.astype(np.uint64) + np.uint64(7))).view(np.int64)
                 raw = data.tobytes()
@@ -378,7 +427,7 @@ def _block_hashes(length: int, gram: int):
 
 
 def _window_hashes(length: int):
-    """Blocks -> one row per window, under two hashes of its bytes."""
+    """Blocks -> one row per window, under two hashes of its bytes, 64 bits each."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -387,7 +436,7 @@ def _window_hashes(length: int):
                 own, ends = np.repeat(np.arange(len(lengths)), lengths), np.cumsum(lengths)
                 at = np.flatnonzero(np.arange(len(data)) + length <= ends[own])
                 text = own[at]
-                one, two = (Hashes(data, w).of(at, at + length).view(np.int64) for w in (0, 1))
+                one, two = bytes_hashes(data, at, at + length).view(np.int64), Hashes(data, 1).of(at, at + length).view(np.int64)
                 start = at - (ends - lengths)[text] + b.column("lo").to_numpy()[text]
                 columns = [b_take(b, x, text) for x in ("id", "crc", "wanted")]
                 yield pa.RecordBatch.from_arrays([pa.array(one), pa.array(two), *columns, pa.array(start)], names=["one", "two", "id", "crc", "wanted", "lo"])
@@ -474,16 +523,27 @@ def _cut(length: int):
     return run
 
 
+def _named(rows: DataFrame) -> DataFrame:
+    """Adds ``crc``, which with the id names a row: the text's checksum, and a number of its own beyond all checksums for rows
+    that agree in both. Those rows are written down first, since the number must not change on a second reading."""
+    rows = rows.select("id", F.crc32("text").alias("crc"), "text")
+    shared = saved(rows.groupBy("id", "crc").agg(F.count("*").alias("n")).filter("n > 1").select(F.col("id").alias("i"), F.col("crc").alias("k")), "equal-names")
+    if shared.isEmpty():
+        return rows
+    same = F.col("id").eqNullSafe(F.col("i")) & (F.col("crc") == F.col("k"))
+    own = rows.join(shared, same, "left_semi").withColumn("crc", F.monotonically_increasing_id() + F.lit(1 << 33))
+    return rows.join(shared, same, "left_anti").union(saved(own, "equal-rows"))
+
+
 def remove_repeats(docs: DataFrame, id_col="doc_id", text_col="text", length: int = LENGTH, gram: int = GRAM, hot: int = HOT) -> DataFrame:
     """Per row of ``docs``: id, n_bytes, n_removed, n_spans, kept_sha256 and kept (the bytes left).
 
     Every byte covered by a string of ``length`` bytes that also starts anywhere else, in the same
     document or another, goes. Null texts are empty; texts shorter than ``length`` stay whole. Rows that repeat an
-    id, and null ids, are rows of their own; equal rows are repeats of each other. An empty table gives an empty result.
-    What is left may end within a character, hence bytes.
+    id, and null ids, are rows of their own; equal rows are repeats of each other. An empty table gives an empty result, other
+    columns play no part, and very long texts are read in parts that overlap by a window. What is left may end within a character, hence bytes.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(text_col, F.lit("")).alias("text"))
-    rows = rows.select("id", F.crc32("text").alias("crc"), "text")
+    rows = _named(docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(text_col, F.lit("")).alias("text")))
     spans = repeated_spans(rows, length, gram, hot).groupBy("id", "crc").agg(F.collect_list("lo").alias("lows"), F.collect_list("hi").alias("highs"))
     spans = spans.select(F.col("id").alias("i"), F.col("crc").alias("k"), "lows", "highs")
     met = rows.join(spans, F.col("id").eqNullSafe(F.col("i")) & (F.col("crc") == F.col("k")), "left").select("id", "text", "lows", "highs")
@@ -492,4 +552,6 @@ def remove_repeats(docs: DataFrame, id_col="doc_id", text_col="text", length: in
 
 
 def op6_repeated_substrings(spark, sf_dir) -> DataFrame:
+    """``documents`` without their repeated strings of 200 bytes: doc_id, n_bytes, n_removed, n_spans and kept_sha256. Nulls,
+    empty and long texts, repeated rows and the empty table as in ``remove_repeats``."""
     return remove_repeats(table(spark, sf_dir, "documents")).drop("kept")

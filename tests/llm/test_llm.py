@@ -288,6 +288,32 @@ def test_repeated_substrings(spark, odd, empty, hot):
     assert substrings.remove_repeats(odd).count() == odd.count() and substrings.remove_repeats(empty).count() == 0
 
 
+def test_repeated_substrings_of_equal_rows(spark):
+    """Rows equal in id and text, by the hundred: each is removed whole, and the work does not grow with their square."""
+    rows = [(1, "abc" * 40)] * 300 + [(None, "xyz" * 30)] * 200 + [(2, "alone" * 2), (None, None), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = substrings.remove_repeats(docs, length=40, gram=12).collect()
+    assert sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept)) for r in got) == _windows(rows, 40)
+
+
+def test_contexts_met_before_are_settled(spark, monkeypatch):
+    """One passage in every document, over many small batches, with a memory of few and of many contexts."""
+    rnd = random.Random(9)
+    passage = "".join(rnd.choice("abcdefgh ") for _ in range(300))
+    rows = [(i, "".join(rnd.choice("xyz ") for _ in range(60)) + passage + "".join(rnd.choice("uvw ") for _ in range(rnd.randint(0, 60)))) for i in range(200)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        got = substrings.remove_repeats(docs, length=40, gram=12).collect()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept)) for r in got) == _windows(rows, 40)
+    met = substrings.Met(3)
+    h = np.arange(5, dtype=np.uint64)
+    met.add(h, h + np.uint64(1), h > 2)
+    assert (met.find(h, h + np.uint64(1)) >= 0).tolist() == [True] * 3 + [False] * 2 and (met.find(h, h) == -1).all()
+
+
 def test_suffix_order():
     rnd = np.random.default_rng(4)
     for n, k in ((1, 1), (60, 1), (60, 2), (700, 3)):
