@@ -15,21 +15,26 @@ SHINGLE_WORDS = 5
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents whose language cannot be determined: null texts and texts without a letter.
-    The classifier learns from a bounded sample of the labelled rows of ``docs``; their label is no input of it."""
+    The classifier learns from a bounded sample of the labelled rows of ``docs``; their label is no input of it. Ids play no part
+    beyond the choice of that sample, rows that repeat are judged one by one, texts are read whole, an empty table stays
+    empty, and all columns stay as they are, whatever their names."""
     model = language_id.KernelClassifier(language_id.training_rows(docs))
-    found = language_id.predict(docs, model)
-    return found.filter(F.col("lang_pred") != language_id.UNDETERMINED).select(*docs.columns)
+    aside = {c: f"__{c}" for c in ("lang_pred", "score") if c in docs.columns}
+    found = language_id.predict(docs.withColumnsRenamed(aside), model).filter(F.col("lang_pred") != language_id.UNDETERMINED)
+    return found.drop("lang_pred", "score").withColumnsRenamed({v: k for k, v in aside.items()}).select(*docs.columns)
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row per distinct text, the one with the largest doc_id."""
+    """One row per distinct text, the one with the largest doc_id. A null text equals an empty one, null ids lose against any
+    other, of rows with one id and text one stays; whole texts are compared, an empty table stays empty."""
     return exact_dedup.drop_exact_duplicates(docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near copies (Jaccard similarity 0.8 or more of the sets of five-word shingles, exact),
     the row with the smallest doc_id. Rows without a doc_id are in no group and stay. A row is its doc_id and text:
-    different texts that share a doc_id are judged apart, equal rows are one (exact_dedup has left one)."""
+    different texts that share a doc_id are judged apart, equal rows are one (exact_dedup has left one). Texts without a word,
+    null ones included, are alike. Whole texts are compared, an empty table stays empty, other columns are not read."""
     rows = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("node")).filter("doc_id is not null")
     parts = connected_components(set_links(rows, SHINGLE_WORDS))
     members = saved(rows.select("doc_id", "node").join(parts, "node").distinct(), "members")
@@ -40,12 +45,15 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The mix to target weights, in order of virtual finish time; a document taken twice is there twice."""
+    """The mix to target weights, in order of virtual finish time; a document taken twice is there twice. Documents without
+    words are never taken, a null source is one of its own, null and repeated ids are queued by their texts, long
+    texts count whole, an empty table stays empty."""
     return mixing.mix(docs)
 
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, ids, n_tokens and round_trip of every row."""
+    """doc_id, ids, n_tokens and round_trip of every row, repeats and null ids included. A null text has no ids, long texts are
+    encoded whole, an empty table stays empty, other columns are dropped."""
     from relsky import _tokenizer_assets
 
     return pieces.encode(docs, _tokenizer_assets.path("piece_bpe_32k.model"))

@@ -50,7 +50,7 @@ def duplicate_groups(
     Null texts count as empty. Rows whose id repeats are rows of their own: they count in
     group_size, and each that carries the largest id has kept = true. A null id counts in
     group_size and never wins against another id; a group with null ids only has keep_id null and
-    kept = true. An empty table gives an empty result. Other columns play no part.
+    kept = true. Texts of any length are compared whole. An empty table gives an empty result. Other columns play no part.
     """
     by_digest = saved(
         group_winners(docs, id_col, text_col, salts, digest)
@@ -75,7 +75,8 @@ def drop_exact_duplicates(
 ) -> DataFrame:
     """The rows that stay, one per distinct text and with all their columns: the row with the
     largest id (nulls last; of rows with that id, the largest by the remaining columns). A null text
-    equals an empty one. The same three merges as above, with the row carried along."""
+    equals an empty one, texts of any length are compared whole, and an empty table gives an empty result. Columns may have
+    any names. The same three merges as above, with the row carried along."""
     others = [c for c in docs.columns if c != text_col]
     body = F.coalesce(F.col(text_col), F.lit(""))
     base = docs.select(
@@ -94,6 +95,8 @@ def drop_exact_duplicates(
 
 
 def op8_exact_dedup(spark, sf_dir) -> DataFrame:
+    """Every row of ``documents`` with its group of equal texts: doc_id, keep_id, group_size, kept and text_sha256. Nulls, empty
+    texts, repeated ids and the empty table as in ``duplicate_groups``."""
     found = duplicate_groups(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "keep_id", "group_size", "kept", F.lower(F.hex("digest")).alias("text_sha256"))
 

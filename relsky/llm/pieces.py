@@ -2,7 +2,8 @@
 
 The distinct words of a batch, each with its leading marks, are sorted, which is the depth-first
 order of their trie. Forward states are kept for the path to the current word, so a word only pays
-for the characters behind the prefix that it shares with the one before.
+for the characters behind the prefix that it shares with the one before. A word of very many characters (a text without
+blanks) is encoded on its own, in slices: what lies before the point that all paths still open have in common is put out.
 
 A unigram vocabulary keeps the best score per prefix (Viterbi). A merge vocabulary cannot be read
 off scores: there each prefix has exactly one last piece, the one that ends it and that the merge rules
@@ -27,6 +28,7 @@ from relsky.llm.words import WordCache, gather, packed
 MARK = "▁"
 UNIGRAM, BPE = 1, 2
 UNKNOWN_PENALTY = 10.0
+LONG_WORD = 1 << 14  # characters
 _MARKED = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")
 
 
@@ -50,6 +52,7 @@ class PieceModel:
                     self.score_at.append(0.0)
             self.piece_at[node], self.score_at[node] = i, score
         self.surface = {i: p for p, i in self.id.items()}
+        self.longest = max(map(len, self.id), default=1)
         self.low = min(self.score.values(), default=0.0) - UNKNOWN_PENALTY
         self.side_by_side: dict[int, bool] = {}
         for p in self.id:
@@ -103,23 +106,55 @@ class PieceModel:
     def encode_words(self, words: list[str]) -> list[list[int]]:
         out: list = [None] * len(words)
         step = self._merge_states if self.kind == BPE else self._best_states
-        last, back, state, walks = "", [0], [0], [[]]
+        last, back, state, walks = "", [0], [self._start()], [[]]
         for w in sorted(range(len(words)), key=words.__getitem__):
             word, shared = words[w], 0
+            if len(word) > LONG_WORD:
+                out[w] = self._encode_long(word, step)
+                continue
             for a, b in zip(word, last, strict=False):
                 if a != b:
                     break
                 shared += 1
             del back[shared + 1 :], state[shared + 1 :], walks[shared + 1 :]
             step(word, back, state, walks)
-            last, at, found = word, len(word), []
-            while at:
-                begin = back[at]
-                piece = self.id.get(word[begin:at])
-                found += reversed(self._fallback(word[begin:at])) if piece is None else [piece]
-                at = begin
-            found.reverse()
-            out[w] = found
+            last, out[w] = word, self._path(word, back, len(word))
+        return out
+
+    def _start(self):
+        """The state in front of a word: no last piece, or no score."""
+        return -1 if self.kind == BPE else 0.0
+
+    def _path(self, word: str, back: list[int], at: int) -> list[int]:
+        found = []
+        while at:
+            begin = back[at]
+            piece = self.id.get(word[begin:at])
+            found += reversed(self._fallback(word[begin:at])) if piece is None else [piece]
+            at = begin
+        found.reverse()
+        return found
+
+    def _encode_long(self, word: str, step) -> array:
+        """The same states, slice by slice. A later piece begins within the longest piece's length of the end, so
+        every path goes through one of those places, and through the last place that their own paths share."""
+        out, done, back, state, walks = array("i"), 0, [0], [self._start()], [[]]
+        for end in (*range(LONG_WORD, len(word), LONG_WORD), len(word)):
+            part = word[done:end]
+            step(part, back, state, walks)
+            if end == len(word):
+                out.extend(self._path(part, back, len(part)))
+                return out
+            heads = set(range(max(0, len(part) - self.longest), len(part) + 1))
+            while len(heads) > 1:
+                top = max(heads)
+                heads.discard(top)
+                heads.add(back[top])
+            at = heads.pop()
+            out.extend(self._path(part, back, at))
+            done += at
+            back, state = [max(0, b - at) for b in back[at:]], state[at:]
+            walks = [[] for _ in back[1:]] + [[(begin - at, node) for begin, node in walks[-1]]]
         return out
 
     # Forward states, one per prefix length: back (where its last piece begins), state (its last piece, -1
@@ -136,7 +171,7 @@ class PieceModel:
                 walk.append((begin, node))
                 if what < 0:
                     piece, before = piece_at[node], state[begin]
-                    if piece >= 0 and (begin == 0 or before < 0 or (stands[k] if (k := before << 32 | piece) in stands else self._stand(before, piece))):
+                    if piece >= 0 and (before < 0 or (stands[k] if (k := before << 32 | piece) in stands else self._stand(before, piece))):
                         where, what = begin, piece
             back.append(where)
             state.append(what)
@@ -198,7 +233,9 @@ def encode(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text") -
     """Per row: id, ids (array of int), n_tokens and round_trip (decoding gives the text back).
 
     A null text has no ids, as the empty one; a text that holds the mark character itself is encoded as if it
-    were a space, and round_trip is false. Ids are passed on as they are, nulls and repeats included.
+    were a space, and round_trip is false. Ids are passed on as they are, nulls and repeats included. Texts of any length are
+    encoded whole; for a long one without blanks the forward states are held for a slice only. An empty table gives an
+    empty result; other columns are dropped, whatever their names.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -230,6 +267,8 @@ def decode(encoded: DataFrame, model_path: str, id_col="doc_id", ids_col="ids")
 
 
 def op4_sentencepiece(spark, sf_dir) -> DataFrame:
+    """Every whole text of ``documents`` encoded and decoded again: doc_id, ids, n_tokens and round_trip. Nulls, empty and long
+    texts, repeats and the empty table as in ``encode``."""
     from relsky import _tokenizer_assets
 
     return encode(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))

@@ -200,7 +200,8 @@ def near_groups(
     Null and blank texts have fingerprint 0 and are linked like any other. Equal fingerprints are
     one class; the class is represented by its smallest id. Rows whose id is null get the component
     of their class (null if no row of the class has an id); rows that repeat an id are classed
-    each by its own text. An empty table gives an empty result.
+    each by its own text. Texts of any length are read whole, hashes a slice at a time. An empty table gives an empty
+    result; other columns play no part.
     """
     sig = saved(signatures(docs, width, id_col, text_col), "sig")
     reps = saved(sig.groupBy("fp").agg(F.min("id").alias("rep")), "reps")
@@ -212,5 +213,7 @@ def near_groups(
 
 
 def op9_simhash(spark, sf_dir) -> DataFrame:
+    """Fingerprint and component of every document, 4 words to a shingle and links at 4 bits: doc_id, fingerprint and
+    component_id. Nulls, blank and long texts, repeats and the empty table as in ``near_groups``."""
     found = near_groups(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), F.col("component").alias("component_id"))

@@ -90,7 +90,9 @@ def _counter(model_path: str) -> WordCache:
 
 def count_tokens(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text") -> DataFrame:
     """Per row: id, n_words, n_tokens. Words are runs without ASCII white space; a null or empty
-    text has none. Ids are passed on as they are, nulls and repeats included."""
+    text has none. Ids are passed on as they are, nulls and repeats included. Texts of any length are counted
+    whole (a long one is a batch of its own; the automaton reads each character once). An empty table gives an empty
+    result; other columns are dropped, whatever their names."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counter = _counter(model_path)
@@ -108,6 +110,8 @@ def count_tokens(docs: DataFrame, model_path: str, id_col="doc_id", text_col="te
 
 
 def op7_token_count(spark, sf_dir) -> DataFrame:
+    """Words and greedy pieces of every whole text of ``documents``: doc_id, n_words and n_tokens. Nulls, empty and long
+    texts, repeats and the empty table as in ``count_tokens``."""
     from relsky import _tokenizer_assets
 
     return count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))

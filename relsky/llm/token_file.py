@@ -293,7 +293,8 @@ def write_shards(
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(text_col, F.lit("")).alias("text"))
     parts = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    dealt = rows.repartitionByRange(parts, "id").sortWithinPartitions("id", "text")
+    # rows that share an id are told apart by their texts, so that ranges can part them
+    dealt = rows.withColumn("h", F.xxhash64("text")).repartitionByRange(parts, "id", "h").sortWithinPartitions("id", "h", "text").drop("h")
     return saved(dealt.mapInArrow(run, "part int, shard int, file string, docs long, tokens long"), "manifest")
 
 
@@ -337,6 +338,8 @@ def with_starts(found: DataFrame, manifest: DataFrame) -> DataFrame:
 
 
 def op2_token_file(spark, sf_dir) -> DataFrame:
+    """``documents`` as token files and read back from them: doc_id, start, n_tokens and ids_crc32 per row. Nulls, empty and
+    long texts, repeated ids and the empty table as in ``write_shards``."""
     from relsky import _tokenizer_assets
 
     path = scratch(spark, "tokens")

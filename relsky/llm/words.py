@@ -9,6 +9,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 CACHED_WORDS = 250_000
+LONGEST_CACHED = 64  # characters; with the number of words a bound on the cache in bytes
 
 
 def split_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
@@ -46,5 +47,6 @@ class WordCache:
         results = dict(zip(new, self.compute(new), strict=True))
         out = [known[w] if w in known else results[w] for w in words]
         room = self.most - len(known)
-        known.update(islice(results.items(), room) if room < len(results) else results)
+        if room > 0:
+            known.update(islice(((w, r) for w, r in results.items() if len(w) <= LONGEST_CACHED), room))
         return out

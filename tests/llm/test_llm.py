@@ -183,6 +183,60 @@ def test_pieces_match_the_library(odd, empty):
     assert back.text == LONG
 
 
+def test_long_words_in_slices(monkeypatch):
+    import sentencepiece
+
+    rnd = random.Random(11)
+    lib, model = sentencepiece.SentencePieceProcessor(model_file=PIECE), pieces.PieceModel.load(PIECE)
+    words = ["a" * 3000, "".join(rnd.choice("abcdefghinorst") for _ in range(4000)), "".join(rnd.choice("thequickéß日😀") for _ in range(3000)), "=" * 1500 + "ab" * 1000, "short"]
+    want = [lib.encode(w) for w in words]
+    for size in (1 << 14, 64, 500):
+        monkeypatch.setattr(pieces, "LONG_WORD", size)
+        assert [list(x) for x in model.encode_words([model.marked(w)[0] for w in words])] == want
+    vocabulary = [(p, -rnd.random() * 5, i) for i, p in enumerate(["▁", "a", "b", "ab", "ba", "aba", "▁a", "▁ab", "bb", "abb"])]
+    word = "▁" + "".join(rnd.choice("ab") for _ in range(2000))
+    whole = pieces.PieceModel(vocabulary, pieces.UNIGRAM, None, 99)
+    monkeypatch.setattr(pieces, "LONG_WORD", 1 << 14)
+    plain = whole.encode_words([word])
+    monkeypatch.setattr(pieces, "LONG_WORD", 37)
+    assert [list(x) for x in whole.encode_words([word])] == plain
+
+
+def test_whole_table_against_the_libraries(spark):
+    """Every document of a test table, piece ids and token file, against the libraries themselves."""
+    import sentencepiece
+    from tokenizers import Tokenizer
+
+    lib, tok = sentencepiece.SentencePieceProcessor(model_file=PIECE), Tokenizer.from_file(WORD)
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    texts = sorted((r.doc_id, r.text or "") for r in docs.collect())
+    got = {r.doc_id: r for r in pieces.op4_sentencepiece(spark, SF).collect()}
+    assert len(got) == len(texts) and all(got[i].ids == lib.encode(t) and got[i].round_trip for i, t in texts)
+    at, want = 0, []
+    for i, t in texts:
+        ids = tok.encode(t, add_special_tokens=False).ids + [2]
+        want.append((i, at, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())))
+        at += len(ids)
+    assert sorted((r.doc_id, r.start, r.n_tokens, r.ids_crc32) for r in token_file.op2_token_file(spark, SF).collect()) == want
+
+
+def test_token_counts_of_a_whole_table(spark):
+    heads, tails = map(set, token_count.word_pieces(PIECE))
+    longest = max(map(len, heads | tails))
+
+    def greedy(w):
+        i = n = 0
+        while i < len(w):
+            j = next((j for j in range(min(len(w), i + longest), i, -1) if w[i:j] in (tails if i else heads)), None)
+            if j is None:
+                return 1
+            i, n = j, n + 1
+        return n
+
+    counts = {r.doc_id: r.n_tokens for r in token_count.op7_token_count(spark, SF).collect()}
+    assert counts == {r.doc_id: sum(greedy(w) for w in (r.text or "").split()) for r in spark.read.parquet(f"{SF}/documents.parquet").collect()}
+
+
 def test_unigram_viterbi_against_all_segmentations():
     rnd = random.Random(1)
     vocabulary = [(p, -rnd.random() * 5, i) for i, p in enumerate(["▁", "a", "b", "ab", "ba", "aba", "▁a", "▁ab", "bb", "abb"])]
@@ -401,6 +455,18 @@ def test_pipeline(spark, odd, empty):
             rows.count()
 
 
+def test_stages_keep_columns_of_any_name(spark):
+    import corpus_pipeline
+
+    names = ["lang_pred", "score", "digest", "rank", "salt", "node", "component", "size", "src", "target", "ends", "copies", "pass"]
+    rows = [(i, f"some words of text number {i % 7} and more", "en", "s", 1, *[f"{n}{i}" for n in names]) for i in range(20)]
+    docs = spark.createDataFrame(rows, ["doc_id", "text", "lang", "source", "n_chars", *names])
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        docs = stage(spark, docs, SF)
+        assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars", *names]
+        assert all(r[n] == f"{n}{r.doc_id}" for r in docs.collect() for n in names)
+
+
 def test_crowded_buckets_are_passed_on_whole():
     import pyarrow as pa
 
