@@ -11,6 +11,7 @@ from relsky.llm.components import connected_components
 from relsky.llm.similar_sets import set_links
 
 SHINGLE_WORDS = 5
+SLICE_BYTES = 4 << 20  # of text encoded at a time: the executors are full of the stages before
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -56,7 +57,7 @@ def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     encoded whole, an empty table stays empty, other columns are dropped."""
     from relsky import _tokenizer_assets
 
-    return pieces.encode(docs, _tokenizer_assets.path("piece_bpe_32k.model"))
+    return pieces.encode(docs, _tokenizer_assets.path("piece_bpe_32k.model"), slice_bytes=SLICE_BYTES)
 
 
 STAGES = [

@@ -111,6 +111,20 @@ class SharedFiles:
             return src.read()
 
 
+def release_memory() -> None:
+    """Hands memory that is free within this Python worker back to the system: workers outlive their stage, and what
+    they keep is missing in the next one."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        return
+
+
 def words_pattern() -> str:
     """Runs of anything but the six ASCII white-space characters."""
     return "[^\\x20\\x09-\\x0D]+"

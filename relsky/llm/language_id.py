@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from relsky.llm.common import by_bytes, table
+from relsky.llm.common import by_bytes, release_memory, table
 
 TRAIN_ROWS = 1600  # labelled rows to learn from, over all languages
 TRAIN_BYTES = 1 << 18  # longer texts are not drawn for the training sample, so it has a bound in bytes, too
@@ -151,6 +151,7 @@ def predict(docs: DataFrame, model: KernelClassifier, id_col="doc_id", text_col=
                     part = b.slice(at, ROWS)
                     labels, odds = score(part.column(text_col).to_pylist())
                     yield pa.RecordBatch.from_arrays([*part.columns, pa.array(labels, pa.string()), pa.array(odds, pa.float64())], names=[*part.schema.names, "lang_pred", "score"])
+        release_memory()
 
     from pyspark.sql.types import DoubleType, StringType, StructType
 

@@ -22,13 +22,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relsky.llm.common import by_bytes, table
+from relsky.llm.common import by_bytes, release_memory, table
 from relsky.llm.words import WordCache, gather, packed
 
 MARK = "▁"
 UNIGRAM, BPE = 1, 2
 UNKNOWN_PENALTY = 10.0
 LONG_WORD = 1 << 14  # characters
+SLICE_BYTES = 12 << 20  # text encoded at a time: larger slices share more work between words and need more memory
 _MARKED = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")
 
 
@@ -229,7 +230,7 @@ def encode_batch(texts: list, path: str) -> tuple[np.ndarray, np.ndarray]:
     return ids, before[ends]
 
 
-def encode(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text") -> DataFrame:
+def encode(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text", slice_bytes: int = SLICE_BYTES) -> DataFrame:
     """Per row: id, ids (array of int), n_tokens and round_trip (decoding gives the text back).
 
     A null text has no ids, as the empty one; a text that holds the mark character itself is encoded as if it
@@ -241,13 +242,15 @@ def encode(docs: DataFrame, model_path: str, id_col="doc_id", text_col="text") -
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, _ = _model(model_path)
         for batch in batches:
-            for b in by_bytes(batch, "text", 12 << 20):
+            for b in by_bytes(batch, "text", slice_bytes):
                 texts = b.column("text").to_pylist()
                 ids, ends = encode_batch(texts, model_path)
                 spans = zip(ends.tolist(), ends[1:].tolist(), texts, strict=False)
                 same = [model.decode(ids[x:y].tolist()) == (t or "") for x, y, t in spans]
                 lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(ids))
                 yield pa.RecordBatch.from_arrays([b.column("id"), lists, pa.array(np.diff(ends)), pa.array(same)], names=["id", "ids", "n_tokens", "round_trip"])
+                del texts, ids, lists
+            release_memory()
 
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     return rows.mapInArrow(run, "id long, ids array<int>, n_tokens long, round_trip boolean").withColumnRenamed("id", id_col)

@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relsky.llm.common import by_bytes, saved
+from relsky.llm.common import by_bytes, release_memory, saved
 from relsky.llm.components import connected_components
 from relsky.llm.simhash import shingle_hashes
 
@@ -61,6 +61,8 @@ def _deal(width: int, parts: int):
                 ]
                 kinds = [pa.int32(), pa.int64(), pa.binary(), pa.binary(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["part", "batch", "idx", "tokens", "counts"])
+                del sets, tokens, idx, part, cols
+        release_memory()
 
     return run
 
