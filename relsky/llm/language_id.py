@@ -23,6 +23,7 @@ from relsky.llm.common import by_bytes, release_memory, table
 TRAIN_ROWS = 1600  # labelled rows to learn from, over all languages
 TRAIN_BYTES = 1 << 18  # longer texts are not drawn for the training sample, so it has a bound in bytes, too
 OVERSAMPLE = 4  # expected candidates per training row before they are ranked
+MOST_BROADCAST = 10_000  # languages; with more of them their sizes are joined without a broadcast
 LANDMARKS = 160
 RIDGE = 1e-3
 SHARPNESS = 4.0
@@ -126,6 +127,8 @@ def training_rows(docs: DataFrame, id_col="doc_id", text_col="text", lang_col="l
     known = known.filter(F.octet_length(text_col) <= longest).select(F.col(id_col).alias("id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text"), drawn.alias("drawn"))
     sizes = known.groupBy("lang").agg(F.count("*").alias("n"))
     langs = sizes.withColumn("langs", F.count("*").over(W.partitionBy()))
+    if len(sizes.limit(MOST_BROADCAST + 1).collect()) <= MOST_BROADCAST:
+        langs = F.broadcast(langs)
     each = F.greatest(F.lit(2), F.floor(F.lit(most) / F.col("langs")))
     near = known.join(langs, "lang").filter(F.col("drawn") * F.col("n") <= OVERSAMPLE * each).withColumn("each", each)
     rank = F.row_number().over(W.partitionBy("lang").orderBy("drawn", "id", "text"))
