@@ -579,7 +579,7 @@ def _(spark, d):
     return Q.candidates(u, u, ORIGIN, prune="spatial").select("object_id").intersect(Q.candidates(u, u, MIDDLE, prune="spatial").select("object_id"))
 
 
-@query("validate_days", "SELECT (SELECT count(DISTINCT user_id * 100 + extract(day FROM ts)) FROM events) AS objects, 0::BIGINT AS inverted, 0::BIGINT AS nan_sides, 0::BIGINT AS null_sides, 0::BIGINT AS outside_box, 0::BIGINT AS repeated_ids, 0::BIGINT AS weights_not_positive, 0::BIGINT AS weights_off")
+@query("validate_days", "SELECT (SELECT count(DISTINCT (user_id, ts::DATE)) FROM events) AS objects, 0::BIGINT AS inverted, 0::BIGINT AS nan_sides, 0::BIGINT AS null_sides, 0::BIGINT AS outside_box, 0::BIGINT AS repeated_ids, 0::BIGINT AS weights_not_positive, 0::BIGINT AS weights_off")
 def _(spark, d):
     return io.validate(fixtures.user_days(spark, d))
 
@@ -651,7 +651,7 @@ def _(spark, d):
     return back.select("object_id", F.round("lo_0", 6).alias("lo_0"), F.round("hi_1", 6).alias("hi_1"))
 
 
-@query("nested_samples", "SELECT user_id * 10 + (ts::DATE - DATE '2024-01-01') // 7 AS object_id, count(*) AS n, round(max(value), 4)::DOUBLE AS top FROM events GROUP BY 1")
+@query("nested_samples", "SELECT user_id * 10000 + (ts::DATE - DATE '2024-01-01') // 7 AS object_id, count(*) AS n, round(max(value), 4)::DOUBLE AS top FROM events GROUP BY 1")
 def _(spark, d):
     n = io.nested(fixtures.user_weeks(spark, d).samples, 2)
     return n.select("object_id", F.size("samples").cast("long").alias("n"), F.round(F.array_max(F.transform("samples", lambda s: s.x[0])), 4).alias("top"))

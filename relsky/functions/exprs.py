@@ -10,6 +10,7 @@ import math
 from functools import reduce
 from operator import and_, or_
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -124,11 +125,17 @@ def uniform_cdf(x: Column, lo: Column, hi: Column) -> Column:
     return F.when(hi <= lo, (x >= lo).cast("double")).otherwise(F.least(F.lit(1.0), F.greatest(F.lit(0.0), (x - lo) / F.nullif(hi - lo, F.lit(0.0)))))
 
 
+uniform_cdf.unit = lambda t: t  # the same margin on arrays, as a function of the place within the side
+
+
 def triangular_cdf(x: Column, lo: Column, hi: Column) -> Column:
     t = uniform_cdf(x, lo, hi)
     return F.when(hi <= lo, t).when(t < 0.5, 2 * t * t).otherwise(1 - 2 * (1 - t) * (1 - t))
 
 
+triangular_cdf.unit = lambda t: np.where(t < 0.5, 2 * t * t, 1 - 2 * (1 - t) * (1 - t))
+
+
 def erf(x: Column) -> Column:
     """The error function by a rational approximation, off by less than 2e-7."""
     # fixed values: formula 7.1.26 of the Handbook of Mathematical Functions
@@ -145,6 +152,18 @@ def normal_cdf(x: Column, lo: Column, hi: Column, width: float = 2.0) -> Column:
     return F.when(hi <= lo, uniform_cdf(x, lo, hi)).otherwise(F.least(F.lit(1.0), F.greatest(F.lit(0.0), (erf(z / math.sqrt(2.0)) / edge + 1) / 2)))
 
 
+def _normal_unit(t, width: float = 2.0):
+    z = (2 * t - 1) * width / math.sqrt(2.0)
+    # fixed values: formula 7.1.26 of the Handbook of Mathematical Functions
+    p, a = 0.3275911, (0.254829592, -0.284496736, 1.421413741, -1.453152027, 1.061405429)
+    s = 1 / (1 + p * np.abs(z))
+    poly = ((((a[4] * s + a[3]) * s + a[2]) * s + a[1]) * s + a[0]) * s
+    return np.clip((np.sign(z) * (1 - poly * np.exp(-z * z)) / math.erf(width / math.sqrt(2.0)) + 1) / 2, 0.0, 1.0)
+
+
+normal_cdf.unit = _normal_unit
+
+
 def histogram_cdf(masses: list[float]):
     """The margin with the given masses in equal parts of the side."""
     n, total = len(masses), float(sum(masses))
@@ -157,6 +176,8 @@ def histogram_cdf(masses: list[float]):
             out = F.when(t < k + 1, F.lit(below[k]) + (t - k) * (masses[k] / total)).otherwise(out)
         return F.when(hi <= lo, uniform_cdf(x, lo, hi)).otherwise(out)
 
+    edges, heights = np.linspace(0, 1, n + 1), np.array([*below, 1.0])
+    cdf.unit = lambda t: np.interp(t, edges, heights)
     return cdf
 
 

@@ -14,9 +14,11 @@ def coarse_grid(u: Uncertain, g: int, domain) -> list[list[float]]:
     return [[a + (b - a) * k / g for k in range(1, g)] for a, b in domain]
 
 
-def quantile_grid(u: Uncertain, g: int) -> list[list[float]]:
+def quantile_grid(u: Uncertain, g: int, error: float = 0.001) -> list[list[float]]:
+    """Inner cuts at the quantiles of the boxes' centres, within ``error`` of their ranks (0: exact, for small data)."""
     shares = [k / g for k in range(1, g)]
-    return [u.objects.approxQuantile(f"lo_{i}", shares, 0.001) for i in range(u.d)]
+    centre = u.objects.select(*(((F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2).alias(f"c_{i}") for i in range(u.d)))
+    return centre.approxQuantile([f"c_{i}" for i in range(u.d)], shares, error)
 
 
 def exact_grid(u: Uncertain, most: int = 64) -> list[list[float]]:
@@ -64,12 +66,26 @@ def precompute(a: Uncertain, b: Uncertain | None, cells: DataFrame, edge: str =
 
     own = b is None
     b = a if own else b
-    setter = P.setters(with_query(b.objects, b.d, cells), b.d, own, edge, most=10_000_000)
-    left = P.survivors(with_query(a.objects, a.d, cells), setter, a.d, own)
+    setter = P.setters(with_query(b.objects, b.d, cells), b.d, own, edge, many=True)
+    left = P.survivors(with_query(a.objects, a.d, cells), setter, a.d, own, many=True)
     name = F.col("query_id").alias("cell_id")
     return setter.select(name, "object_id"), left.select(name, "object_id")
 
 
+def precompute_betas(a: Uncertain, b: Uncertain | None, cells: DataFrame, betas, edge: str = "closed") -> DataFrame:
+    """``(cell_id, beta, object_id)``: for each stored beta the objects whose core box is in no shadow of the cell, so a query
+    with a threshold above beta needs that list only. The list of beta 0 is the spatial one."""
+    from relsky.operators.regions import with_query
+
+    own = b is None
+    b = a if own else b
+    setter = P.setters(with_query(b.objects, b.d, cells), b.d, own, edge, many=True)
+    core = a.core.filter(F.col("beta").isin([float(x) for x in betas]))
+    boxes = core.select("object_id", "beta", *(F.col(f"c{p}_{i}").alias(f"{p}_{i}") for p in ("lo", "hi") for i in range(a.d)))
+    left = P.survivors(with_query(boxes, a.d, cells), setter, a.d, own, many=True)
+    return left.select(F.col("query_id").alias("cell_id"), "beta", "object_id")
+
+
 def query_cells(a: Uncertain, b: Uncertain | None, stored: tuple[DataFrame, DataFrame], cell_id: int, q, alpha: float, kernel="joint") -> DataFrame:
     """The query with its cell's lists: shadows of the stored setters at the true query point, pruning
     of the stored survivors, refinement against all helpers."""
@@ -97,17 +113,23 @@ class CellStore:
         for x in cell:
             key = key * 100_000 + x
         at = [f"{self.path}/cell={key}/{role}" for role in ("setters", "survivors")]
-        if key not in self.known:
+        if key not in self.known and not all(self._stored(p) for p in at):
             low, high = cell_box(cell, self.cuts)
             d = len(low)
             names = ["query_id long", *(f"qlo_{i} double" for i in range(d)), *(f"qhi_{i} double" for i in range(d))]
             one = self.spark.createDataFrame([(key, *low, *high)], ", ".join(names))
             for df, p in zip(precompute(self.a, self.b, one), at, strict=True):
                 df.write.mode("overwrite").parquet(p)
-            self.known.add(key)
+        self.known.add(key)
         return key, tuple(self.spark.read.parquet(p) for p in at)
 
 
+    def _stored(self, path: str) -> bool:
+        """Whether an earlier run, of this process or another, has finished writing the list."""
+        jpath = self.spark._jvm.org.apache.hadoop.fs.Path(f"{path}/_SUCCESS")
+        return jpath.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).exists(jpath)
+
+
 def cell_space(stored: tuple[DataFrame, DataFrame]) -> DataFrame:
     setters, left = (x.groupBy("cell_id").agg(F.count("*").alias(n)) for x, n in zip(stored, ("setters", "survivors"), strict=True))
     return setters.join(left, "cell_id", "full_outer").na.fill(0)

@@ -76,16 +76,24 @@ def core_box_samples(objects: DataFrame, samples: DataFrame, d: int, betas) -> D
 
 
 def core_box_quantile(samples: DataFrame, d: int, betas) -> DataFrame:
-    """Any margins: per dimension the symmetric quantiles that leave out beta / d in all, so that the
-    box keeps at least 1 - beta (union bound)."""
-    out = None
-    for b in betas:
-        cut = float(b) / d / 2
-        part = samples.groupBy("object_id").agg(
-            *(F.percentile(f"x_{i}", F.lit(cut)).alias(f"clo_{i}") for i in range(d)), *(F.percentile(f"x_{i}", F.lit(1 - cut)).alias(f"chi_{i}") for i in range(d))
-        ).withColumn("beta", F.lit(float(b)))
-        out = part if out is None else out.unionByName(part)
-    return out
+    """Any margins: per dimension the samples outside of which, on either side, lies a mass of at most beta / 2d, so that the box
+    keeps at least 1 - beta (union bound). The ends are samples themselves, weights and ties count; ``mass`` is what the box holds."""
+    values = samples.select("object_id", "w", F.posexplode(F.array(*(F.col(f"x_{i}") for i in range(d)))).alias("dim", "x"))
+    steps = values.groupBy("object_id", "dim", "x").agg(F.sum("w").alias("w"))
+    line = W.partitionBy("object_id", "dim")
+    below = F.coalesce(F.sum("w").over(line.orderBy("x").rowsBetween(W.unboundedPreceding, -1)), F.lit(0.0))
+    above = F.coalesce(F.sum("w").over(line.orderBy("x").rowsBetween(1, W.unboundedFollowing)), F.lit(0.0))
+    total = F.sum("w").over(line)
+    steps = steps.select("object_id", "dim", "x", (below / total).alias("below"), (above / total).alias("above"))
+    steps = steps.withColumn("beta", F.explode(F.array(*(F.lit(float(b)) for b in betas))))
+    cut = F.col("beta") / (2 * d) + 1e-9
+    boxes = steps.groupBy("object_id", "beta").agg(
+        *(F.max(F.when((F.col("dim") == i) & (F.col("below") <= cut), F.col("x"))).alias(f"clo_{i}") for i in range(d)),
+        *(F.min(F.when((F.col("dim") == i) & (F.col("above") <= cut), F.col("x"))).alias(f"chi_{i}") for i in range(d)),
+    )
+    inside = X.every(F.col(f"x_{i}").between(F.col(f"clo_{i}"), F.col(f"chi_{i}")) for i in range(d))
+    held = samples.join(boxes, "object_id").groupBy("object_id", "beta").agg((F.sum(F.when(inside, F.col("w")).otherwise(0.0)) / F.sum("w")).alias("mass"))
+    return boxes.join(held, ["object_id", "beta"])
 
 
 def pick_beta(alpha: float, betas) -> float:

@@ -1,4 +1,4 @@
-"""Skylines and k-skybands: a local pass in every task, then one over what is left."""
+"""Skylines and k-skybands: a pass in every task, one over salted groups of what is left, and one over what those leave."""
 
 from __future__ import annotations
 
@@ -13,6 +13,9 @@ from pyspark.sql import functions as F
 from relsky.functions import exprs as X
 
 
+MERGES = 16
+
+
 def band_rows(points: np.ndarray, k: int) -> np.ndarray:
     """Rows with fewer than k dominators. In order of the coordinate sum no row is dominated by a later
     one, and it is enough to count dominators among the rows kept (for k <= 2 always; in general a
@@ -31,8 +34,9 @@ def band_rows(points: np.ndarray, k: int) -> np.ndarray:
 def skyband(points: DataFrame, dims: list[str], k: int = 1, keys: list[str] | None = None) -> DataFrame:
     """Rows of ``points`` with fewer than ``k`` dominators within their key (smaller is better).
 
-    Each task first drops the rows that have k dominators among its own, which is safe; what is left
-    (tasks times band size) is dealt by key and passed over once more.
+    Each task first drops the rows that have k dominators among its own, which is safe. What is left (tasks times band
+    size) is merged in two rounds: by key and salt, ``MERGES`` groups a key at once, then by key, where at most
+    ``MERGES`` bands meet, however many tasks there were.
     """
     keys, names = keys or [], points.columns
 
@@ -55,8 +59,9 @@ def skyband(points: DataFrame, dims: list[str], k: int = 1, keys: list[str] | No
         return rows.take(pa.array(np.sort(np.concatenate(picked))))
 
     local = points.select(*names).mapInArrow(run, points.schema)
-    dealt = local.repartition(*keys) if keys else local.repartition(1)
-    return dealt.mapInArrow(run, points.schema)
+    salt = F.pmod(F.xxhash64(*dims), F.lit(MERGES))
+    merged = local.repartition(*keys, salt).mapInArrow(run, points.schema)
+    return (merged.repartition(*keys) if keys else merged.repartition(1)).mapInArrow(run, points.schema)
 
 
 def static_skyline(df: DataFrame, dims: list[str]) -> DataFrame:

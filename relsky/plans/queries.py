@@ -7,6 +7,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from relsky.functions import exprs as X
 from relsky.operators import prune as P
 from relsky.operators import probability as R
 from relsky.operators.regions import bounded, pick_beta, with_query
@@ -42,11 +43,12 @@ def candidates(a: Uncertain, b: Uncertain, q, alpha: float = 1.0, prune: str = "
     framed = with_query(a.objects, a.d, q)
     if prune == "none":
         return framed
-    setter = P.setters(with_query(b.objects, b.d, q), b.d, own, edge)
+    many = isinstance(q, DataFrame)
+    setter = P.setters(with_query(b.objects, b.d, q), b.d, own, edge, many=many)
     beta = pick_beta(alpha, a.betas) if prune == "probabilistic" and a.core is not None else 0.0
     if beta > 0:
-        return P.core_survivors(framed, a.core, beta, setter, a.d, own)
-    return P.survivors(framed, setter, a.d, own, ties=ties)
+        return P.core_survivors(framed, a.core, beta, setter, a.d, own, many)
+    return P.survivors(framed, setter, a.d, own, ties=ties, many=many)
 
 
 def refine(left: DataFrame, a: Uncertain, b: Uncertain, own: bool, kernel: str = "joint", ties: str = "weak", q_samples: int = 1, grid: int = 8, cdf=None, form: str = "auto", alpha: float | None = None) -> DataFrame:
@@ -57,8 +59,9 @@ def refine(left: DataFrame, a: Uncertain, b: Uncertain, own: bool, kernel: str =
         raise ValueError("kernel is 'joint', 'independent' or 'quadrature'")
     at = R.query_points(left, d, q_samples)
     points = R.object_positions(at, a.samples, d, grid if kernel == "quadrature" else None)
-    if kernel == "joint" and form == "auto":
-        found = R.joint_probabilities(points, b.samples, d, own, ties, alpha)
+    unit = getattr(cdf or X.uniform_cdf, "unit", None)
+    if form == "auto" and (kernel == "joint" or unit is not None):
+        found = R.position_probabilities(points, b.samples, d, own, ties, alpha) if kernel == "joint" else R.position_probabilities(points, b.objects, d, own, alpha=alpha, unit=unit)
         if found is not None:
             return found
     pairs = R.helper_pairs(left, b.objects, d, own)
@@ -75,12 +78,16 @@ def _answer(a, b, q, alpha, own, prune, kernel, ties, q_samples, grid, cdf, earl
 
 def drop_hopeless(left: DataFrame, a: Uncertain, b: Uncertain, alpha: float, own: bool, ties: str, rivals: int = 8) -> DataFrame:
     """Every factor is at most 1, so the product over a few helpers bounds the probability: objects that
-    are below alpha after their nearest ``rivals`` helpers (by id order within the reach box) go."""
+    are below alpha after their nearest ``rivals`` helpers (by distance of the centres) go."""
     from pyspark.sql import Window as W
 
     d = a.d
     pairs = R.helper_pairs(left, b.objects, d, own)
-    few = pairs.withColumn("n", F.row_number().over(W.partitionBy("query_id", "object_id").orderBy("p_id"))).filter(F.col("n") <= rivals).drop("n")
+    middle = lambda x, name, key: x.select(F.col("object_id").alias(key), *(((F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2).alias(f"{name}_{i}") for i in range(d)))
+    apart = pairs.join(middle(a.objects, "c", "object_id"), "object_id").join(middle(b.objects, "r", "p_id"), "p_id")
+    away = sum((F.abs(F.col(f"c_{i}") - F.col(f"r_{i}")) for i in range(d)), F.lit(0.0))
+    place = F.row_number().over(W.partitionBy("query_id", "object_id").orderBy("away", "p_id"))
+    few = apart.withColumn("away", away).withColumn("n", place).filter(F.col("n") <= rivals).select("query_id", "object_id", "p_id")
     points = R.object_positions(R.query_points(left, d), a.samples, d)
     bound = R.probabilities(left, points, few, d, "joint", ties, b.samples)
     fine = bound.filter(F.col("prob") >= alpha - 1e-9).select("query_id", "object_id")
@@ -141,7 +148,5 @@ def reverse_skyline(df: DataFrame, id_col: str, dims: list[str], q, ties: str =
     pairs = R.helper_pairs(left, b, d, own)
     u = left.select("object_id", *(F.col(f"lo_{i}").alias(f"u_{i}") for i in range(d)))
     p = b.select(F.col("object_id").alias("p_id"), *(F.col(f"lo_{i}").alias(f"p_{i}") for i in range(d)))
-    from relsky.functions import exprs as X
-
     beaten = pairs.join(u, "object_id").join(p, "p_id").filter(X.rel_dominates(X.dims("p", d), X.literals(q), X.dims("u", d), ties)).select("object_id").distinct()
     return left.select("object_id").join(beaten, "object_id", "left_anti")
