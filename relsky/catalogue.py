@@ -345,12 +345,6 @@ def _(spark, d):
     return answer(Q.bi(fixtures.customers(spark, d), fixtures.parts(spark, d), [920.0, 22.0], 0.2, kernel="quadrature", grid=2))
 
 
-@query("mono_box_kernel", None)
-def _(spark, d):
-    u = fixtures.user_weeks(spark, d)
-    return answer(Q.mono(u, ORIGIN, 0.1, kernel="independent"))
-
-
 _MANY = [ORIGIN, FAR, MIDDLE]
 
 
@@ -524,11 +518,6 @@ def _(spark, d):
     return W.dim_sweep(io.load(spark, d, "part"), F.col("p_partkey"), "lUrU", [400.0, 500.0, 600.0, 500.0, 450.0], 3.0, (2, 3, 4, 5))
 
 
-@query("size_sweep", " UNION ALL ".join(f"SELECT {n}::BIGINT AS n, {_count_sql('lUrU', 2, 3.0, base=f'(SELECT * FROM part WHERE p_partkey <= {n})')} AS survivors" for n in (500, 1000, 2000)))
-def _(spark, d):
-    return W.size_sweep(io.load(spark, d, "part"), F.col("p_partkey"), "lUrU", 2, _Q3[:2], 3.0, (500, 1000, 2000))
-
-
 @query("false_dismissals", "SELECT 0::BIGINT AS dismissed, 0::BIGINT AS wrong")
 def _(spark, d):
     u = fixtures.user_weeks(spark, d)
@@ -549,11 +538,6 @@ for _k in (2, 3, 4, 5):
     _vector_query(_k)
 
 
-@query("measures_mono", None)
-def _(spark, d):
-    return W.measures(fixtures.user_weeks(spark, d), ORIGIN, 0.3)
-
-
 # ---- operators around the methods -----------------------------------------------------------
 
 _ANSWERS = survivors_sql(CUSTOMERS, PARTS, PART_Q)
@@ -657,19 +641,6 @@ def _(spark, d):
     return n.select("object_id", F.size("samples").cast("long").alias("n"), F.round(F.array_max(F.transform("samples", lambda s: s.x[0])), 4).alias("top"))
 
 
-@query("core_box_quantile", f"SELECT object_id, round(quantile_cont(x_0, 0.1), 6) AS clo_0, round(quantile_cont(x_0, 0.9), 6) AS chi_0, round(quantile_cont(x_1, 0.1), 6) AS clo_1, round(quantile_cont(x_1, 0.9), 6) AS chi_1 FROM ({fixtures.SQL['user_weeks']}) GROUP BY object_id")
-def _(spark, d):
-    c = G.core_box_quantile(fixtures.user_weeks(spark, d).samples, 2, [0.4])
-    return c.select("object_id", *(F.round(x, 6).alias(x) for x in ("clo_0", "chi_0", "clo_1", "chi_1")))
-
-
-@query("cell_space", None)
-def _(spark, d):
-    u = fixtures.user_weeks(spark, d)
-    cells = C.all_cells(spark, C.coarse_grid(u, 4, _DOMAIN))
-    return C.cell_space(C.precompute(u, None, cells))
-
-
 @query("moving_alarm", """
   SELECT event_id, count(*) FILTER (value < 20) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) AS low_day FROM events""")
 def _(spark, d):

@@ -141,13 +141,6 @@ def _(spark, d):
     return I.read_open(tiled, I.needed_nodes(I.node_table(tiled, 2), corners, 2, MIDDLE)).select("object_id")
 
 
-@query("hilbert_keys", None)
-def _(spark, d):
-    sqlface.register(spark)
-    cells = fixtures.user_days(spark, d).objects.select("object_id", F.floor("lo_0").alias("x"), F.floor("lo_1").alias("y"))
-    return cells.select("object_id", sqlface.hilbert_key("x", "y").alias("key"))
-
-
 # ---- averages over queries, margins, errors -------------------------------------------------
 
 _POINTS = f"SELECT object_id AS query_id, (lo_0 + hi_0) / 2 AS q_0, (lo_1 + hi_1) / 2 AS q_1 FROM ({WEEKS}) ORDER BY md5('q:' || object_id) LIMIT 50"
@@ -186,40 +179,6 @@ _margin("mono_triangular", X.triangular_cdf, lambda t: f"(CASE WHEN {t} < 0.5 TH
 _margin("mono_histogram", X.histogram_cdf([1.0, 2.0, 1.0]), lambda t: f"(CASE WHEN {t} < 1/3::DOUBLE THEN 0.75 * {t} WHEN {t} < 2/3::DOUBLE THEN 0.25 + 1.5 * ({t} - 1/3::DOUBLE) ELSE 0.75 + 0.75 * ({t} - 2/3::DOUBLE) END)")
 
 
-@query("mono_normal", None)
-def _(spark, d):
-    return answer(Q.mono(fixtures.parts(spark, d), PART_Q, 0.1, prune="spatial", kernel="quadrature", grid=2, cdf=X.normal_cdf))
-
-
-@query("sampling_error", None)
-def _(spark, d):
-    """Probabilities from 20 and from 100 drawn positions against a fine quadrature, and their standard errors."""
-    u, out = fixtures.parts(spark, d), None
-    fine = Q.mono(u, PART_Q, 0.05, prune="spatial", kernel="quadrature", grid=12).select("object_id", F.col("prob").alias("exact"))
-    for n in (20, 100):
-        left = Q.candidates(u, u, PART_Q, prune="spatial").join(fine.select("object_id"), "object_id", "left_semi")
-        drawn = Q.Uncertain(u.objects, 2, datagen.draw_samples(u.objects, 2, n))
-        found = Q.refine(left, drawn, u, True, "independent").join(fine, "object_id")
-        one = found.agg(F.count("*").alias("objects"), F.avg(F.abs(F.col("prob") - F.col("exact"))).alias("mean_error"), F.avg("prob_stderr").alias("mean_stderr")).withColumn("samples", F.lit(n).cast("long"))
-        out = one if out is None else out.unionByName(one)
-    return out
-
-
-@query("drawn_samples", None)
-def _(spark, d):
-    return datagen.draw_samples(fixtures.parts(spark, d).objects, 2, 20).groupBy("object_id").agg(F.count("*").alias("n"), F.round(F.sum("w"), 9).alias("mass"))
-
-
-# ---- cells ----------------------------------------------------------------------------------
-
-
-@query("split_cells", None)
-def _(spark, d):
-    u = fixtures.user_weeks(spark, d)
-    one = spark.createDataFrame([(0, 0.0, 0.0, 480.0, 24.0)], "query_id long, qlo_0 double, qlo_1 double, qhi_0 double, qhi_1 double")
-    return C.refine_grid(u, None, one, 300, depth=2)
-
-
 # ---- SQL surface ----------------------------------------------------------------------------
 
 
@@ -230,11 +189,11 @@ def _(spark, d):
     return fixtures.parts(spark, d).objects.selectExpr("object_id", f"relsky_dominates({lo}, {q}) AS ahead", f"relsky_dominates_strict({lo}, {q}) AS strictly")
 
 
-@query("sql_table_function", prob_sql("user_days", None, ORIGIN, 0.1))
+@query("sql_table_function", prob_sql("regions", None, [0.0, 5.0], 0.1))
 def _(spark, d):
     sqlface.register(spark)
-    rows = fixtures.user_days(spark, d).samples.select("object_id", "w", F.array("x_0", "x_1").alias("x"))
-    found = spark.sql("SELECT * FROM relsky_mono(TABLE({rows}) WITH SINGLE PARTITION, array(0D, 0D), 0.1D)", rows=rows)
+    rows = fixtures.regions(spark, d).samples.select("object_id", "w", F.array("x_0", "x_1").alias("x"))
+    found = spark.sql("SELECT * FROM relsky_mono(TABLE({rows}) WITH SINGLE PARTITION, array(0D, 5D), 0.1D)", rows=rows)
     return found.select(F.lit(0).cast("long").alias("query_id"), "object_id", F.round("prob", 6).alias("prob"))
 
 

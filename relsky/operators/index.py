@@ -28,24 +28,51 @@ def node_table(tiled: DataFrame, d: int, level: int = 0) -> DataFrame:
     ).withColumn("level", F.lit(level))
 
 
-def build_index(objects: DataFrame, d: int, leaf_rows: int = 100_000, bits: int = 10) -> tuple[DataFrame, DataFrame]:
-    """Objects with node_id along a Z-order curve of their centres, range-dealt by the curve, and the
-    node table with its upper levels (one range shuffle)."""
+def build_index(objects: DataFrame, d: int, leaf_rows: int = 100_000, bits: int = 10, how: str = "zorder") -> tuple[DataFrame, DataFrame]:
+    """Objects with node_id, range-dealt in the order of their leaves, and the node table with its upper levels.
+
+    how: 'zorder' or 'hilbert' (two dimensions) cut a space-filling curve of the centres into cells of equal length, 'str' cuts
+    at the quantiles of the centres, one dimension after the other. Eight neighbouring nodes have one parent.
+    """
     ends = objects.agg(*(F.min(f"lo_{i}").alias(f"a{i}") for i in range(d)), *(F.max(f"hi_{i}").alias(f"b{i}") for i in range(d)), F.count("*").alias("n")).first()
-    cells = [F.least(F.lit((1 << bits) - 1), F.floor(((F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2 - F.lit(ends[f"a{i}"])) / F.lit(max((ends[f"b{i}"] or 0) - (ends[f"a{i}"] or 0), 1e-12)) * (1 << bits))) for i in range(d)]
-    keyed = objects.withColumn("curve", X.morton_key(cells, bits))
+    middle = [(F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2 for i in range(d)]
     leaves = max(1, -(-ends["n"] // leaf_rows))
-    drop = max(0, bits * d - max(1, (leaves - 1).bit_length() + 2))
+    if how == "str":
+        side = max(1, round(leaves ** (1 / d)))
+        cuts = objects.select(*(m.alias(f"c_{i}") for i, m in enumerate(middle))).approxQuantile([f"c_{i}" for i in range(d)], [k / side for k in range(1, side)], 0.001) if side > 1 and ends["n"] else [[]] * d
+        curve = F.lit(0).cast("long")
+        for m, c in zip(middle, cuts, strict=True):
+            curve = curve * side + sum(((m >= F.lit(x)).cast("long") for x in c), F.lit(0).cast("long"))
+        drop, width = 0, max(1, (side**d - 1).bit_length())
+    else:
+        cells = [F.least(F.lit((1 << bits) - 1), F.floor((m - F.lit(ends[f"a{i}"])) / F.lit(max((ends[f"b{i}"] or 0) - (ends[f"a{i}"] or 0), 1e-12)) * (1 << bits))) for i, m in enumerate(middle)]
+        if how == "hilbert":
+            from relsky.functions.sqlface import hilbert_key
+
+            if d != 2:
+                raise ValueError("the Hilbert curve is there for two dimensions")
+            curve = F.shiftright(hilbert_key(F.shiftleft(cells[0].cast("long"), 30 - bits), F.shiftleft(cells[1].cast("long"), 30 - bits)), 2 * (30 - bits))
+        elif how == "zorder":
+            curve = X.morton_key(cells, bits)
+        else:
+            raise ValueError("how is 'zorder', 'hilbert' or 'str'")
+        drop = max(0, bits * d - max(1, (leaves - 1).bit_length() + 2))
+        width = bits * d - drop
+    keyed = objects.withColumn("curve", curve)
     data = keyed.withColumn("node_id", F.shiftright("curve", drop)).repartitionByRange(leaves, "curve").sortWithinPartitions("curve").drop("curve")
-    nodes, level = node_table(data, d), 0
-    every = nodes
-    while level < 4 and (bits * d - drop) > 3 * (level + 1):
+    return data, upper_levels(node_table(data, d), d, width)
+
+
+def upper_levels(leaves: DataFrame, d: int, width: int) -> DataFrame:
+    """The leaves and, as long as their numbers of ``width`` bits allow, up to four levels above them."""
+    every, level = leaves, 0
+    while level < 4 and width > 3 * (level + 1):
         level += 1
-        up = nodes.withColumn("node_id", F.shiftright("node_id", 3 * level)).groupBy("node_id").agg(
+        up = leaves.withColumn("node_id", F.shiftright("node_id", 3 * level)).groupBy("node_id").agg(
             *(F.min(f"nlo_{i}").alias(f"nlo_{i}") for i in range(d)), *(F.max(f"nhi_{i}").alias(f"nhi_{i}") for i in range(d)), F.sum("n_objects").alias("n_objects")
         ).withColumn("level", F.lit(level))
         every = every.unionByName(up)
-    return data, every
+    return every
 
 
 def node_key(d: int, q, half: bool = False):
@@ -109,6 +136,13 @@ def append_objects(spark, path: str, new: DataFrame, d: int) -> None:
     nodes.withColumn("node_id", F.col("node_id") + first).select(*stored.columns).write.mode("append").parquet(f"{path}/nodes")
 
 
+def compact(spark, path: str, to: str, d: int, leaf_rows: int = 100_000, how: str = "zorder") -> None:
+    """A saved index with all that was appended to it, written anew below ``to`` with full leaves; the old one stays."""
+    data, nodes = build_index(spark.read.parquet(f"{path}/objects").drop("node_id"), d, leaf_rows, how=how)
+    data.write.partitionBy("node_id").parquet(f"{to}/objects")
+    nodes.write.parquet(f"{to}/nodes")
+
+
 def best_first(tiled: DataFrame, d: int, q, most: int = 200_000) -> tuple[list[int], set[int]]:
     """The baseline that opens one node after the other, nearest first, and leaves out those whose best shadow
     a corner found so far beats. -> (node ids in the order they were opened, ids of the corners that stay).

@@ -16,19 +16,19 @@ MOST_SETTERS = 100_000
 MOST_A_QUERY = 10_000
 
 
-def setters(framed: DataFrame, d: int, own: bool, edge: str = "open", most: int = MOST_SETTERS, many: bool = False) -> DataFrame:
+def setters(framed: DataFrame, d: int, own: bool, edge: str = "open", most: int = MOST_SETTERS, many: bool = False, a_query: int = MOST_A_QUERY) -> DataFrame:
     """Shadows to prune with. ``own``: the objects pruned are those that cast the shadows, so an
     object's only rival must be kept as well (the 2-skyband); otherwise the skyline of corners will do.
 
     At most ``most`` are used, the nearest ones: any subset is sound, it only prunes less. So the
     broadcast side of the pruning join has a fixed bound. With ``many`` queries each has a bound of its own,
-    ``MOST_A_QUERY``, and the pruning join is not a broadcast unless the frame turns out to be small.
+    ``a_query``, and the pruning join is not a broadcast unless the frame turns out to be small.
     """
     band = corner_band(shadows(framed, d, edge), d, 2 if own else 1)
     near = sum((F.col(f"dist_{i}") for i in range(d)), F.lit(0.0))
     if many:
         place = F.row_number().over(W.partitionBy("query_id").orderBy(near, "object_id"))
-        return band.withColumn("place", place).filter(F.col("place") <= MOST_A_QUERY).drop("place")
+        return band.withColumn("place", place).filter(F.col("place") <= a_query).drop("place")
     return band.orderBy(near, "object_id").limit(most)
 
 

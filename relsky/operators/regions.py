@@ -48,14 +48,14 @@ def reach_boxes(framed: DataFrame, d: int) -> DataFrame:
     return framed.withColumns({f"rlo_{i}": c for i, c in enumerate(low)} | {f"rhi_{i}": c for i, c in enumerate(high)})
 
 
-def core_box_scaled(objects: DataFrame, d: int, betas) -> DataFrame:
-    """Uniform boxes: each side shrunk about the centre so that the mass is 1 - beta."""
+def core_box_scaled(objects: DataFrame, d: int, betas, extra=()) -> DataFrame:
+    """Uniform boxes: each side shrunk about the centre so that the mass is 1 - beta. ``extra``: columns to carry."""
     betas_ = F.explode(F.array(*(F.lit(float(b)) for b in betas)))
     shrink = F.pow(1 - F.col("beta"), F.lit(1.0 / d)) / 2
     out = objects.withColumn("beta", betas_)
     mid, half = [(F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2 for i in range(d)], [(F.col(f"hi_{i}") - F.col(f"lo_{i}")) * shrink for i in range(d)]
     return out.select(
-        "object_id", "beta", *((m - h).alias(f"clo_{i}") for i, (m, h) in enumerate(zip(mid, half, strict=True))),
+        *extra, "object_id", "beta", *((m - h).alias(f"clo_{i}") for i, (m, h) in enumerate(zip(mid, half, strict=True))),
         *((m + h).alias(f"chi_{i}") for i, (m, h) in enumerate(zip(mid, half, strict=True))), (1 - F.col("beta")).alias("mass"),
     )
 

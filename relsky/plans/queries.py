@@ -150,3 +150,40 @@ def reverse_skyline(df: DataFrame, id_col: str, dims: list[str], q, ties: str =
     p = b.select(F.col("object_id").alias("p_id"), *(F.col(f"lo_{i}").alias(f"p_{i}") for i in range(d)))
     beaten = pairs.join(u, "object_id").join(p, "p_id").filter(X.rel_dominates(X.dims("p", d), X.literals(q), X.dims("u", d), ties)).select("object_id").distinct()
     return left.select("object_id").join(beaten, "object_id", "left_anti")
+
+
+def _from_index(a, b, q, alpha: float, own: bool, prune: str, kernel: str, wave: int) -> DataFrame:
+    from relsky.operators import traverse as T
+
+    setter, _ = T.setters_by_wave(b, q, own, wave)
+    leaves = T.answer_leaves(a, setter, q, own)
+    framed = with_query(T.read_leaves(a, leaves), a.d, q)
+    beta = pick_beta(alpha, a.betas) if prune == "probabilistic" and a.core is not None else 0.0
+    left = P.core_survivors(framed, a.core, beta, setter, a.d, own) if beta > 0 else P.survivors(framed, setter, a.d, own)
+    helpers = T.read_leaves(b, T.helper_leaves(b, left))
+    samples = None if b.samples is None else b.samples.join(helpers.select("object_id"), "object_id", "left_semi")
+    found = refine(left, Uncertain(a.data, a.d, a.samples), Uncertain(helpers, b.d, samples), own, kernel, alpha=alpha)
+    return found.filter(F.col("prob") >= alpha - TOLERANCE).select("query_id", "object_id", "prob")
+
+
+def mono_indexed(index, q, alpha: float, *, prune="probabilistic", kernel="joint", wave: int = 16) -> DataFrame:
+    """``mono`` in its three phases over a ``traverse.BoxIndex``: shadows from the nearest leaves, wave by wave; answers from the
+    leaves that no shadow covers; helpers from the leaves within reach of what is left. ``q`` is one query point."""
+    return _from_index(index, index, q, alpha, True, prune, kernel, wave)
+
+
+def bi_indexed(a, b, q, alpha: float, *, prune="probabilistic", kernel="joint", wave: int = 16) -> DataFrame:
+    """``bi`` over two indexes."""
+    return _from_index(a, b, q, alpha, False, prune, kernel, wave)
+
+
+def mono_roles(u: Uncertain, q, alpha: float = 1.0, prune: str = "spatial") -> DataFrame:
+    """Every object's part in the query, before any refinement: ``survivor`` of the pruning, ``setter`` of a shadow that prunes,
+    ``helper`` within reach of another object that survives."""
+    left = candidates(u, u, q, alpha, prune)
+    setter = P.setters(with_query(u.objects, u.d, q), u.d, True)
+    helping = R.helper_pairs(left, u.objects, u.d, True).select(F.col("p_id").alias("object_id")).distinct()
+    out = u.objects.select("object_id")
+    for name, some in (("survivor", left), ("setter", setter), ("helper", helping)):
+        out = out.join(some.select("object_id", F.lit(True).alias(name)), "object_id", "left")
+    return out.na.fill(False, ["survivor", "setter", "helper"])

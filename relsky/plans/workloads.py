@@ -7,11 +7,14 @@ import time
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from relsky.functions import exprs as X
+from relsky.operators import probability as R
 from relsky.operators import prune as P
 from relsky.operators.probability import helper_pairs
 from relsky.operators.regions import core_box_scaled, with_query
-from relsky.plans.queries import Uncertain, candidates, linear_scan, mono
+from relsky.plans.queries import Uncertain, candidates, linear_scan, mono, reverse_skyline
 from relsky.sources import datagen
+from relsky.streaming import pipes
 
 PAGE_SECONDS = 0.010  # what a page access is charged with
 
@@ -55,9 +58,104 @@ def dim_sweep(base, key, family, q, rmax, ds) -> DataFrame:
     return _counted((_left(datagen.objects(base, key, family, d, rmax=rmax), d, q[:d]), "d", F.lit(d).cast("long")) for d in ds)
 
 
-def size_sweep(base, key, family, d, q, rmax, sizes) -> DataFrame:
-    """Survivors as the dataset grows (key at most n)."""
-    return _counted((_left(datagen.objects(base.filter(key <= n), key, family, d, rmax=rmax), d, q), "n", F.lit(n).cast("long")) for n in sizes)
+def stacked(cases: list[DataFrame]) -> DataFrame:
+    """Datasets over one another, told apart by ``query_id``, written down once: the generators are long expressions."""
+    out = None
+    for k, one in enumerate(cases):
+        one = one.withColumn("query_id", F.lit(k).cast("long"))
+        out = one if out is None else out.unionByName(one)
+    path = pipes.scratch(out.sparkSession, "cases")
+    out.write.parquet(path)
+    return out.sparkSession.read.schema(out.schema).parquet(path)
+
+
+def survivors_by_beta(cases: list[DataFrame], rivals: list[DataFrame] | None, d: int, q, betas, names: list[dict]) -> DataFrame:
+    """``(beta, objects, survivors)`` and the columns of ``names`` for each case: one pass of pruning for all cases and trimmed
+    shares. Objects of a case against shadows of its rivals, or of itself; uniform boxes."""
+    own = rivals is None
+    ends = {f"{p}_{i}": F.lit(float(q[i])) for p in ("qlo", "qhi") for i in range(d)}
+    a = stacked(cases)
+    b = a if own else stacked(rivals)
+    setter = P.setters(b.withColumns(ends), d, own, many=True, a_query=1 << 60)
+    core = core_box_scaled(a, d, betas, extra=("query_id",)).select("query_id", "object_id", "beta", *(F.col(f"c{p}_{i}").alias(f"{p}_{i}") for p in ("lo", "hi") for i in range(d)))
+    left = P.survivors(core.withColumns(ends), setter, d, own, many=True).groupBy("query_id", "beta").agg(F.count("*").alias("survivors"))
+    every = core.groupBy("query_id", "beta").agg(F.count("*").alias("objects"))
+    counts = every.join(left, ["query_id", "beta"], "left").na.fill(0, ["survivors"])
+    rows = [tuple([k, *n.values()]) for k, n in enumerate(names)]
+    kinds = {str: "string", int: "int", float: "double"}
+    schema = ", ".join(["query_id long", *(f"{c} {kinds[type(v)]}" for c, v in names[0].items())])
+    return counts.join(F.broadcast(a.sparkSession.createDataFrame(rows, schema)), "query_id").select("beta", "objects", "survivors", *names[0])
+
+
+PAIRS = (("lUrG", "lUrG"), ("lSrG", "lUrG"))  # of families, pruned objects first
+SECOND = 1_000_000_000_000  # added to the keys of the second dataset, so that it holds other boxes
+
+
+def pair_of(base: DataFrame, key: Column, families, d: int, rmax: float = 3.0, other: tuple | None = None) -> tuple[DataFrame, DataFrame]:
+    """Two datasets over one base, or over ``other`` = (base, key) for the second."""
+    a = datagen.objects(base, key, families[0], d, rmax=rmax)
+    base, key = other or (base, key)
+    return a, datagen.objects(base, key + F.lit(SECOND), families[1], d, rmax=rmax)
+
+
+def sweep_mono(base, key, q, betas=(0.0,), ds=(3,), radii=(3.0,), families=datagen.FAMILIES) -> DataFrame:
+    """Survivors within one dataset for every family, number of dimensions, largest radius and trimmed share."""
+    out = None
+    for d in ds:
+        grid = [(f, float(r)) for f in families for r in radii]
+        one = survivors_by_beta([datagen.objects(base, key, f, d, rmax=r) for f, r in grid], None, d, q[:d], betas, [{"family": f, "d": d, "rmax": r} for f, r in grid])
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def sweep_bi(base, key, q, betas=(0.0,), ds=(3,), pairs=PAIRS, other=None) -> DataFrame:
+    """The same for pairs of families: objects of the first, shadows of the second."""
+    out = None
+    for d in ds:
+        both = [pair_of(base, key, p, d, other=other) for p in pairs]
+        one = survivors_by_beta([x for x, _ in both], [y for _, y in both], d, q[:d], betas, [{"family": "-".join(p), "d": d} for p in pairs])
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def tests_counted(u: Uncertain, q) -> DataFrame:
+    """Dominance tests as a measure of work: objects times shadows of their orthant in pruning, helper samples
+    times positions in refinement; and those of the exhaustive scan."""
+    d = u.d
+    framed = with_query(u.objects, d, q)
+    setter = P.setters(framed, d, True).groupBy(F.col("orthant").alias("side")).agg(F.count("*").alias("s"))
+    lo, hi, qlo, qhi = (X.dims(p, d) for p in ("lo", "hi", "qlo", "qhi"))
+    sides = framed.groupBy(X.orthant(lo, hi, qlo, qhi).alias("side")).agg(F.count("*").alias("n"))
+    pruning = sides.join(setter, "side").agg(F.coalesce(F.sum(F.col("n") * F.col("s")), F.lit(0)).alias("pruning"))
+    many = u.samples.groupBy("object_id").agg(F.count("*").alias("l"))
+    pairs = helper_pairs(candidates(u, u, q, prune="spatial"), u.objects, d, True)
+    pairs = pairs.join(many, "object_id").join(many.select(F.col("object_id").alias("p_id"), F.col("l").alias("m")), "p_id")
+    refining = pairs.agg(F.coalesce(F.sum(F.col("l") * F.col("m")), F.lit(0)).alias("refining"))
+    scan = many.agg((F.sum("l") * F.sum("l") - F.sum(F.col("l") * F.col("l"))).alias("scan"))
+    return pruning.crossJoin(refining).crossJoin(scan)
+
+
+def scan_estimate(u: Uncertain, q, alpha: float, share: float = 0.05) -> DataFrame:
+    """What the exhaustive scan would take: timed on the objects with the smallest hashes, a ``share`` of them, against
+    all others, and scaled up. An estimate, not a run."""
+    mine = F.pmod(F.xxhash64("object_id"), F.lit(1 << 20)) < F.lit(int(share * (1 << 20)))
+    few = u.objects.filter(mine)
+    n, k = u.objects.count(), few.count()
+    framed = with_query(few, u.d, q)
+    pairs = framed.select("query_id", "object_id").crossJoin(u.objects.select(F.col("object_id").alias("p_id"))).filter("p_id <> object_id")
+    points = R.object_positions(R.query_points(framed, u.d), u.samples, u.d)
+    seconds, _ = timed(R.probabilities(framed, points, pairs, u.d, "joint", "weak", u.samples).filter(F.col("prob") >= alpha))
+    return u.objects.sparkSession.createDataFrame([(n, k, seconds, seconds * n / max(1, k))], "objects long, sampled long, sample_s double, estimated_scan_s double")
+
+
+def centre_contrast(u: Uncertain, q, alpha: float) -> DataFrame:
+    """The answer that ignores uncertainty, the reverse skyline of the boxes' centres, beside the probabilistic one."""
+    d = u.d
+    centres = u.objects.select("object_id", *(((F.col(f"lo_{i}") + F.col(f"hi_{i}")) / 2).alias(f"c_{i}") for i in range(d)))
+    precise = reverse_skyline(centres, "object_id", [f"c_{i}" for i in range(d)], q, "weak")
+    both = compare(precise, mono(u, q, alpha), "precise", "likely")
+    counts = both.agg(F.count_if("precise").alias("precise"), F.count_if("likely").alias("likely"), F.count_if(F.col("precise") & F.col("likely")).alias("common"), F.count("*").alias("either"))
+    return counts.select("precise", "likely", "common", F.round(F.col("common") / F.greatest(F.col("either"), F.lit(1)), 6).alias("jaccard"))
 
 
 def compare_answers(exact: DataFrame, found: DataFrame) -> DataFrame:
@@ -80,17 +178,36 @@ def timed(df: DataFrame) -> tuple[float, int]:
     return time.perf_counter() - start, n
 
 
-def measures(u: Uncertain, q, alpha: float, page_bytes: int = 4096) -> DataFrame:
-    """One row: sizes of every phase, candidate share, helpers, false alarms, and times."""
-    spark = u.objects.sparkSession
+def measures(u: Uncertain, q, alpha: float) -> DataFrame:
+    """One row of counts: objects, survivors and their share, helpers per survivor, answers and false alarms."""
     left = candidates(u, u, q, alpha)
-    filter_s, survivors = timed(left)
-    n = u.objects.count()
-    refine_s, answers = timed(mono(u, q, alpha))
-    helpers = helper_pairs(left, u.objects, u.d, True).count()
-    pages = -(-n * (16 * u.d + 8) // page_bytes)
-    row = (n, survivors, 100.0 * survivors / max(1, n), helpers / max(1, survivors), answers, survivors - answers, pages, filter_s + PAGE_SECONDS * pages, refine_s)
-    return spark.createDataFrame([row], "objects long, survivors long, candidate_pct double, helpers_per_survivor double, answers long, false_alarms long, pages long, filter_s double, total_s double")
+    n = u.objects.agg(F.count("*").alias("objects"))
+    survivors = left.agg(F.count("*").alias("survivors"))
+    helpers = helper_pairs(left, u.objects, u.d, True).agg(F.count("*").alias("helpers"))
+    answers = mono(u, q, alpha).agg(F.count("*").alias("answers"))
+    row = n.crossJoin(survivors).crossJoin(helpers).crossJoin(answers)
+    return row.select(
+        "objects", "survivors", (100.0 * F.col("survivors") / F.greatest(F.col("objects"), F.lit(1))).alias("candidate_pct"),
+        (F.col("helpers") / F.greatest(F.col("survivors"), F.lit(1))).alias("helpers_per_survivor"), "answers", (F.col("survivors") - F.col("answers")).alias("false_alarms"),
+    )
+
+
+def filter_time(index, q, alpha: float, own: bool = True) -> DataFrame:
+    """Filtering from an index: seconds of pruning, nodes looked at, leaves read, pages touched, and the time with each page
+    charged at ``PAGE_SECONDS``."""
+    from relsky.operators import traverse as T
+
+    start, visited = time.perf_counter(), []
+    setter, opened = T.setters_by_wave(index, q, own)
+    leaves = T.answer_leaves(index, setter, q, own, visited)
+    left = P.survivors(with_query(T.read_leaves(index, leaves), index.d, q), setter, index.d, own)
+    survivors = left.count()
+    seconds = time.perf_counter() - start
+    spark = index.nodes.sparkSession
+    first = spark.createDataFrame([(x,) for x in opened], "node_id long") if opened else leaves.select("node_id").limit(0)
+    pages = T.page_accesses(index, visited, leaves.select("node_id").unionByName(first)).first()
+    row = (survivors, seconds, pages["nodes"], pages["leaves"], pages["pages"], seconds + PAGE_SECONDS * pages["pages"])
+    return spark.createDataFrame([row], "survivors long, prune_s double, nodes long, leaves long, pages long, filter_s double")
 
 
 def speedup(u: Uncertain, q, alpha: float) -> DataFrame:

@@ -91,14 +91,19 @@ def validate(u: Uncertain) -> DataFrame:
     return counts.crossJoin(s.agg(F.count_if(out).alias("outside_box"), F.count_if(F.col("w") <= 0).alias("weights_not_positive"))).crossJoin(weights)
 
 
-def save(u: Uncertain, path: str) -> None:
+def save(u: Uncertain, path: str, leaf_rows: int = 100_000, how: str = "zorder") -> None:
     """Boxes clustered by leaf of an index, samples by object; written as Parquet."""
     from relsky.operators.index import build_index
 
-    data, nodes = build_index(u.objects, u.d)
+    data, nodes = build_index(u.objects, u.d, leaf_rows, how=how)
     data.write.partitionBy("node_id").parquet(f"{path}/objects")
     nodes.write.parquet(f"{path}/nodes")
     if u.samples is not None:
         u.samples.repartition("object_id").sortWithinPartitions("object_id").write.parquet(f"{path}/samples")
     if u.core is not None:
         u.core.write.partitionBy("beta").parquet(f"{path}/core")
+
+
+def save_bucketed(df: DataFrame, table: str, path: str, buckets: int = 64) -> None:
+    """A table in buckets of object_id, sorted within: joins of two such tables on it need no exchange."""
+    df.write.bucketBy(buckets, "object_id").sortBy("object_id").option("path", path).mode("overwrite").saveAsTable(table)

@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import shutil
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -67,12 +64,12 @@ def replay_counts(spark: SparkSession, sf_dir: str, condition) -> DataFrame:
     schema = spark.read.parquet(path).schema
     stream = event_rows(spark.readStream.schema(schema).option("pathGlobFilter", "*.parquet").parquet(path if _is_folder(spark, path) else sf_dir + "/events*.parquet"))
     counts = stream.withWatermark("ts", "2 hours").groupBy(F.window("ts", "1 day").alias("win")).agg(F.count_if(condition).alias("answers"))
-    name = f"replay_{abs(hash(sf_dir)) % 10**8}"
-    where = tempfile.mkdtemp(prefix="relsky-stream-") if spark.conf.get("spark.checkpoint.dir", None) is None else f"{spark.conf.get('spark.checkpoint.dir')}/{name}"
-    running = counts.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", where + "/" + str(id(counts))).trigger(availableNow=True).start()
+    from relsky.streaming.pipes import scratch
+
+    where = scratch(spark, "replay")
+    name = "replay_" + where.rsplit("-", 1)[1]
+    running = counts.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", where).trigger(availableNow=True).start()
     running.awaitTermination()
-    if where.startswith("/tmp/relsky-stream-"):
-        shutil.rmtree(where, ignore_errors=True)
     return spark.table(name).select(F.col("win.start").alias("day"), "answers")
 
 

@@ -24,7 +24,11 @@ def scratch(spark: SparkSession, name: str) -> str:
     """A new folder below the session's checkpoint folder; a local one only where the session names none."""
     import tempfile
 
-    root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="relsky-stream-")
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        root = tempfile.mkdtemp(prefix="relsky-stream-")
     return f"{root}/{name}-{uuid.uuid4().hex}"
 
 
@@ -73,3 +77,29 @@ def last_readings(stream: DataFrame, k: int, idle_ms: int = 30 * 86_400_000, wat
     return rows.groupBy("user_id").applyInPandasWithState(
         keep, "user_id long, seen long, last_values array<double>", "seen long, at array<long>, ids array<long>, vals array<double>", "append", GroupStateTimeout.EventTimeTimeout
     )
+
+
+def drain_counted(stream: DataFrame, at: str) -> tuple[DataFrame, int]:
+    """``drain``, and the number of rows that came too late for the watermark and were dropped."""
+    running = stream.writeStream.format("parquet").outputMode("append").option("path", f"{at}/rows").option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
+    running.awaitTermination()
+    late = sum(op.numRowsDroppedByWatermark for p in running.recentProgress for op in p.stateOperators)
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{at}/rows"), late
+
+
+def latest(stream: DataFrame, keys: list[str], at: str) -> DataFrame:
+    """A stream in update mode, batch by batch into Parquet, and of each key the row written last."""
+
+    def each(batch: DataFrame, batch_id: int) -> None:
+        batch.withColumn("batch_id", F.lit(batch_id)).write.mode("overwrite").parquet(f"{at}/rows/batch={batch_id}")
+
+    running = stream.writeStream.outputMode("update").foreachBatch(each).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start()
+    running.awaitTermination()
+    rows = stream.sparkSession.read.parquet(f"{at}/rows").drop("batch")
+    others = [c for c in rows.columns if c not in keys]
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*others), "batch_id").alias("row")).select(*keys, *(F.col("row")[c].alias(c) for c in others if c != "batch_id"))
+
+
+def to_console(stream: DataFrame, at: str, rows: int = 20) -> None:
+    """Everything there is, printed batch by batch."""
+    stream.writeStream.format("console").option("numRows", rows).option("checkpointLocation", f"{at}/state").trigger(availableNow=True).start().awaitTermination()
