@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
+from pyspark.sql.types import DoubleType
 
 from relsky.catalogue import (
     _BOX, _DOMAIN, _REACH, CUSTOMERS, DAYS, MIDDLE, ORIGIN, PART_Q, PARTS, WEEKS, answer, beats, core_sql, core_survivors_sql, inside, near, prob_sql,
@@ -441,7 +442,7 @@ def _(spark, d):
     return rows.select("object_id", F.round(F.col("m")["lo"], 6).alias("lo"), F.round(F.col("m")["hi"], 6).alias("hi"), F.size(F.map_keys("m")).cast("long").alias("n"))
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def weighted_mean(x: pd.Series, w: pd.Series) -> float:
     """The mean of positions as an aggregate in pandas; the engine's own is a sum of products."""
     return float((x * w).sum() / w.sum())
