@@ -36,7 +36,7 @@ def skyband(points: DataFrame, dims: list[str], k: int = 1, keys: list[str] | No
 
     Each task first drops the rows that have k dominators among its own, which is safe. What is left (tasks times band
     size) is merged in two rounds: by key and salt, ``MERGES`` groups a key at once, then by key, where at most
-    ``MERGES`` bands meet, however many tasks there were.
+    ``MERGES`` bands meet, however many tasks there were. A session of no more shuffle partitions skips the first.
     """
     keys, names = keys or [], points.columns
 
@@ -59,8 +59,9 @@ def skyband(points: DataFrame, dims: list[str], k: int = 1, keys: list[str] | No
         return rows.take(pa.array(np.sort(np.concatenate(picked))))
 
     local = points.select(*names).mapInArrow(run, points.schema)
-    salt = F.pmod(F.xxhash64(*dims), F.lit(MERGES))
-    merged = local.repartition(*keys, salt).mapInArrow(run, points.schema)
+    merged = local
+    if int(points.sparkSession.conf.get("spark.sql.shuffle.partitions")) > MERGES:  # else no more bands than that meet anyway
+        merged = local.repartition(*keys, F.pmod(F.xxhash64(*dims), F.lit(MERGES))).mapInArrow(run, points.schema)
     return (merged.repartition(*keys) if keys else merged.repartition(1)).mapInArrow(run, points.schema)
 
 

@@ -102,9 +102,11 @@ def test_bands_merge_to_the_definition(spark):
     rng = np.random.default_rng(3)
     x = rng.integers(0, 40, (3000, 3)).astype(float)
     df = spark.createDataFrame([(i, *map(float, p)) for i, p in enumerate(x)], "id long, a double, b double, c double").repartition(7)
-    for k in (1, 2):
+    for k, parts in ((1, "4"), (2, "40")):
+        spark.conf.set("spark.sql.shuffle.partitions", parts)
         below = [int(((x <= p).all(axis=1) & (x < p).any(axis=1)).sum()) for p in x]
         assert {r.id for r in S.skyband(df, ["a", "b", "c"], k).collect()} == {i for i, n in enumerate(below) if n < k}
+    spark.conf.set("spark.sql.shuffle.partitions", "4")
 
 
 def test_bucketed_tables_join_without_exchange(spark, tmp_path):
