@@ -262,7 +262,7 @@ def write_shards(
     """Encode ``docs`` and write shard files below ``path`` in ascending id order; returns the
     manifest ``(part, shard, file, docs, tokens)``.
 
-    Null texts are empty (the end id alone). Null ids come first; rows that repeat an id are ordered by text.
+    Null texts are empty (the end id alone). Null ids come first; rows that repeat an id are ordered by a hash of the text, then by the text.
     A task names its files by its partition, and a file appears only when whole, so a task that runs again leaves the
     same files. An empty table writes no file.
     """
@@ -299,29 +299,31 @@ def write_shards(
 
 
 def read_shards(manifest: DataFrame, path: str) -> DataFrame:
-    """Decode every shard: ``(part, shard, id, start, n_tokens, ids_crc32)``, start within the shard."""
+    """Decode every shard: ``(part, shard, id, start, n_tokens, ids_crc32)``, start within the shard or, for a manifest with
+    the column ``before`` (see ``shard_starts``), within the whole output."""
+    placed = manifest if "before" in manifest.columns else manifest.withColumn("before", F.lit(0).cast("long"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         files = SharedFiles(path)
         for b in batches:
-            for part, shard, name in zip(*(b.column(c).to_pylist() for c in ("part", "shard", "file")), strict=True):
+            for part, shard, name, before in zip(*(b.column(c).to_pylist() for c in ("part", "shard", "file", "before")), strict=True):
                 keys, lengths, matrix = read_shard(files.read(name))
                 raw = memoryview(matrix.decode().astype("<u4", copy=False)).cast("B")
                 ends = np.cumsum(lengths)
                 crc = [zlib.crc32(raw[4 * (e - n) : 4 * e]) for e, n in zip(ends.tolist(), lengths.tolist(), strict=True)]
                 n = len(keys)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([part] * n, pa.int32()), pa.array([shard] * n, pa.int32()), pa.array(keys, pa.int64()), pa.array(ends - lengths), pa.array(lengths), pa.array(crc, pa.int64())],
+                    [pa.array([part] * n, pa.int32()), pa.array([shard] * n, pa.int32()), pa.array(keys, pa.int64()), pa.array(before + ends - lengths), pa.array(lengths), pa.array(crc, pa.int64())],
                     names=["part", "shard", "id", "start", "n_tokens", "ids_crc32"],
                 )
 
     parts = max(1, int(manifest.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    named = manifest.select("part", "shard", "file").repartition(parts, "part", "shard")  # a number: few bytes, much work
+    named = placed.select("part", "shard", "file", "before").repartition(parts, "part", "shard")  # a number: few bytes, much work
     return named.mapInArrow(run, "part int, shard int, id long, start long, n_tokens long, ids_crc32 long")
 
 
-def with_starts(found: DataFrame, manifest: DataFrame) -> DataFrame:
-    """Starts over the whole output. Tokens before a shard: those of earlier partitions, whose sums
+def shard_starts(manifest: DataFrame) -> DataFrame:
+    """The manifest with ``before``, the tokens before each shard: those of earlier partitions, whose sums
     (one per partition, as many as Spark itself keeps track of) are put in order on the driver, and
     those of earlier shards of its own partition."""
     from pyspark.sql import Window as W
@@ -331,10 +333,14 @@ def with_starts(found: DataFrame, manifest: DataFrame) -> DataFrame:
         sums.append((part, before))
         before += n
     earlier = F.coalesce(F.sum("tokens").over(W.partitionBy("part").orderBy("shard").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
-    offsets = manifest.select("part", "shard", earlier.alias("inner")).join(
-        spark.createDataFrame(sums, "part int, outer long"), "part"
-    )
-    return found.join(offsets, ["part", "shard"]).withColumn("start", F.col("start") + F.col("inner") + F.col("outer"))
+    placed = manifest.withColumn("inner", earlier).join(spark.createDataFrame(sums, "part int, outer long"), "part")
+    return placed.withColumn("before", F.col("inner") + F.col("outer")).drop("inner", "outer")
+
+
+def with_starts(found: DataFrame, manifest: DataFrame) -> DataFrame:
+    """Starts over the whole output for rows that were read without them."""
+    placed = shard_starts(manifest).select("part", "shard", "before")
+    return found.join(placed, ["part", "shard"]).withColumn("start", F.col("start") + F.col("before")).drop("before")
 
 
 def op2_token_file(spark, sf_dir) -> DataFrame:
@@ -344,5 +350,5 @@ def op2_token_file(spark, sf_dir) -> DataFrame:
 
     path = scratch(spark, "tokens")
     manifest = write_shards(table(spark, sf_dir, "documents"), path, _tokenizer_assets.path("word_bpe_49k.json"))
-    found = with_starts(read_shards(manifest, path), manifest)
+    found = read_shards(shard_starts(manifest), path)
     return found.select(F.col("id").alias("doc_id"), "start", "n_tokens", "ids_crc32")
