@@ -9,6 +9,7 @@ from relsky.llm import exact_dedup, language_id, mixing, pieces
 from relsky.llm.common import discard, made, saved, table
 from relsky.llm.components import connected_components
 from relsky.llm.similar_sets import set_links
+from relsky.llm.simhash import proposed_links
 
 SHINGLE_WORDS = 5
 SLICE_BYTES = 4 << 20  # of text encoded at a time: the executors are full of the stages before
@@ -33,11 +34,13 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near copies (Jaccard similarity 0.8 or more of the sets of five-word shingles, exact),
-    the row with the smallest doc_id. Rows without a doc_id are in no group and stay. A row is its doc_id and text:
+    the row with the smallest doc_id. SimHash fingerprints that collide in a covering table propose links, which count if the
+    sets bear them out; the search over the sets finds the pairs whose fingerprints are further apart. Rows without a doc_id are in no group and stay. A row is its doc_id and text:
     different texts that share a doc_id are judged apart, equal rows are one (exact_dedup has left one). Texts without a word,
     null ones included, are alike. Whole texts are compared, an empty table stays empty, other columns are not read."""
     rows = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("node")).filter("doc_id is not null")
-    parts = connected_components(set_links(rows, SHINGLE_WORDS))
+    close = proposed_links(rows, SHINGLE_WORDS, id_col="node")
+    parts = connected_components(set_links(rows, SHINGLE_WORDS, proposed=close))
     members = saved(rows.select("doc_id", "node").join(parts, "node").distinct(), "members")
     first = members.groupBy("component").agg(F.min(F.struct("doc_id", "node")).alias("first"))
     gone = members.join(first, "component").filter("node <> first.node").select(F.col("doc_id").alias("gone_id"), F.col("node").alias("gone"))

@@ -190,6 +190,20 @@ def near_links(reps: DataFrame, radius: int = RADIUS, largest: int = LARGEST_BUC
         depth = {p: masks[p] for p in left}
 
 
+def _classed(docs: DataFrame, width: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:
+    """``(id, fp)`` of every row, and ``(fp, rep)`` of every fingerprint with its smallest id."""
+    sig = saved(signatures(docs, width, id_col, text_col), "sig")
+    return sig, saved(sig.groupBy("fp").agg(F.min("id").alias("rep")), "reps")
+
+
+def proposed_links(docs: DataFrame, width: int, radius: int = RADIUS, id_col: str = "doc_id", text_col: str = "text", largest: int = LARGEST_BUCKET) -> DataFrame:
+    """Edges ``(src, dst)`` that span the groups of ``near_groups``, for a check of the texts themselves. Null ids
+    are in none; rows as in ``near_groups``."""
+    sig, reps = _classed(docs, width, id_col, text_col)
+    same = sig.join(reps, "fp").filter("id <> rep").select(F.col("id").alias("src"), F.col("rep").alias("dst"))
+    return near_links(reps.filter("rep is not null"), radius, largest).union(same)
+
+
 def near_groups(
     docs: DataFrame, width: int = 4, radius: int = RADIUS, id_col: str = "doc_id", text_col: str = "text",
     largest: int = LARGEST_BUCKET,
@@ -203,8 +217,7 @@ def near_groups(
     each by its own text. Texts of any length are read whole, hashes a slice at a time. An empty table gives an empty
     result; other columns play no part.
     """
-    sig = saved(signatures(docs, width, id_col, text_col), "sig")
-    reps = saved(sig.groupBy("fp").agg(F.min("id").alias("rep")), "reps")
+    sig, reps = _classed(docs, width, id_col, text_col)
     parts = connected_components(near_links(reps.filter("rep is not null"), radius, largest))
     classes = reps.join(parts, reps.rep == parts.node, "left").select(
         F.col("fp"), F.coalesce("component", "rep").alias("component")

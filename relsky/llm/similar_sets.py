@@ -4,7 +4,9 @@ At a Jaccard similarity of 4/5 two sets of n and m shingles share at least 4/9 o
 order, such a pair shares one of the first n - ceil(4n/5) + 1 of each set. The order is by number of texts,
 rarest first, so a text with a fifth of its shingles to itself has no partner and ends after one exchange. Texts that
 share an early shingle are one cluster, and the clusters are compared by the sets themselves, block against block where
-one is large. Shingles are told apart by 64-bit hashes. The order only saves work: any would give the same links.
+one is large. Links proposed from elsewhere (fingerprints) are checked on the sets first; texts that they join
+are not compared with one another again, and a cluster that they join whole is done. Shingles are told apart by
+64-bit hashes. The order and the proposals only save work: any would give the same components.
 """
 
 from __future__ import annotations
@@ -115,9 +117,9 @@ def _early(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out)), pa.array(np.repeat(nodes, count))], names=["token", "node"])
 
 
-def set_edges(nodes: np.ndarray, n: np.ndarray, blobs: list[bytes]) -> list[tuple[int, int]]:
+def set_edges(nodes: np.ndarray, n: np.ndarray, blobs: list[bytes], joined: np.ndarray | None = None) -> list[tuple[int, int]]:
     """Edges that span the components of the texts at hand: a search that compares every text it reaches with
-    those not reached yet that share an early hash with it."""
+    those not reached yet that share an early hash with it. Texts with the same ``joined`` are reached together."""
     sets = [np.frombuffer(b, "<u8") for b in blobs]
     size = np.array([len(s) for s in sets])
     _, local = np.unique(np.concatenate(sets), return_inverse=True)
@@ -128,11 +130,16 @@ def set_edges(nodes: np.ndarray, n: np.ndarray, blobs: list[bytes]) -> list[tupl
     order = np.argsort(tokens, kind="stable")
     of, tokens = of[order], tokens[order]
     left, marked, out = np.ones(len(sets), bool), np.zeros(len(local) + 1, bool), []
+    fellows: dict[int, list[int]] = {}
+    for i, known in enumerate(range(len(sets)) if joined is None else joined.tolist()):
+        fellows.setdefault(known, []).append(i)
+    mates = {i: members for members in fellows.values() for i in members}
     for first in range(len(sets)):
         if not left[first]:
             continue
-        left[first], group, queue = False, [first], [first]
-        while queue:
+        group, queue = list(mates[first]), list(mates[first])
+        left[group] = False
+        while queue and left.any():
             x = queue.pop()
             a, z = np.searchsorted(tokens, early[x]), np.searchsorted(tokens, early[x], side="right")
             near = np.zeros(len(sets), bool)
@@ -147,9 +154,11 @@ def set_edges(nodes: np.ndarray, n: np.ndarray, blobs: list[bytes]) -> list[tupl
                 hits = np.concatenate([[0], np.cumsum(marked[np.concatenate([mine[y] for y in part.tolist()])])])
                 common = hits[ends] - hits[ends - size[part]]
                 found = part[(OVER + UNDER) * common >= OVER * (n[part] + n[x])]
-                left[found] = False
-                group += found.tolist()
-                queue += found.tolist()
+                for y in found.tolist():
+                    if left[y]:
+                        left[mates[y]] = False
+                        group += mates[y]
+                        queue += mates[y]
             marked[mine[x]] = False
         low = int(nodes[group].min())
         out += [(int(y), low) for y in nodes[group].tolist() if y != low]
@@ -157,14 +166,36 @@ def set_edges(nodes: np.ndarray, n: np.ndarray, blobs: list[bytes]) -> list[tupl
 
 
 def _compare(x: pa.Table) -> pa.Table:
-    edges = set_edges(x.column("node").to_numpy(), x.column("n").to_numpy(), x.column("tokens").to_pylist())
+    edges = set_edges(x.column("node").to_numpy(), x.column("n").to_numpy(), x.column("tokens").to_pylist(), x.column("joined").to_numpy())
     return pa.table([pa.array([e[i] for e in edges], pa.int64()) for i in range(2)], names=["src", "dst"])
 
 
-def set_links(docs: DataFrame, width: int = 5, block: int = BLOCK_TEXTS) -> DataFrame:
+def _check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(src, dst, n, tokens, other_n, other_tokens) -> the pairs at the limit."""
+    for b in batches:
+        keep = []
+        for n, tokens, m, others in zip(*(b.column(i).to_pylist() for i in range(2, 6)), strict=True):
+            common = len(np.intersect1d(np.frombuffer(tokens, "<u8"), np.frombuffer(others, "<u8"), assume_unique=True))
+            keep.append((OVER + UNDER) * common >= OVER * (n + m))
+        yield pa.RecordBatch.from_arrays([b.column(i).filter(pa.array(keep, pa.bool_())) for i in range(2)], names=["src", "dst"])
+
+
+def _checked(proposed: DataFrame, sets: DataFrame, equal: DataFrame) -> DataFrame:
+    """The proposed links between texts of ``sets`` that are at the limit. A text whose set stands for equal ones is
+    taken by that; a text that is in neither has no partner."""
+    for end in ("src", "dst"):
+        proposed = proposed.join(equal.select(F.col("src").alias(end), F.col("dst").alias("stands")), end, "left").withColumn(end, F.coalesce("stands", end)).drop("stands")
+    pairs = proposed.filter("src <> dst").distinct()
+    pairs = pairs.join(sets.select(F.col("node").alias("src"), "n", "tokens"), "src")
+    pairs = pairs.join(sets.select(F.col("node").alias("dst"), F.col("n").alias("other_n"), F.col("tokens").alias("other_tokens")), "dst")
+    return pairs.select("src", "dst", "n", "tokens", "other_n", "other_tokens").mapInArrow(_check, "src long, dst long")
+
+
+def set_links(docs: DataFrame, width: int = 5, block: int = BLOCK_TEXTS, proposed: DataFrame | None = None) -> DataFrame:
     """``docs(node, text)`` -> edges ``(src, dst)`` that span the components of the pairs whose sets of ``width``-word
     shingles have a Jaccard similarity of at least 4/5; texts without a word are alike. Nodes are not null; rows
-    that repeat a node are linked each by its own text."""
+    that repeat a node are linked each by its own text. ``proposed(src, dst)``, nodes that are named once each, are links
+    to check first."""
     chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
     dealt = docs.select("node", "text").mapInArrow(_deal(width, max(LEAST_PARTS, chars // CHARS_A_PART)), DEALT)
     shared = dealt.groupBy("part").applyInArrow(_count, DEALT)
@@ -177,9 +208,18 @@ def set_links(docs: DataFrame, width: int = 5, block: int = BLOCK_TEXTS) -> Data
     early = saved(sets.mapInArrow(_early, "token long, node long"), "early")
     hubs = early.groupBy("token").agg(F.min("node").alias("hub"), F.count("*").alias("many")).filter("many > 1").select("token", "hub")
     clusters = saved(connected_components(early.join(hubs, "token").filter("node <> hub").select(F.col("node").alias("src"), F.col("hub").alias("dst")).distinct()), "clusters")
-    rows = saved(sets.join(clusters, "node").withColumnRenamed("component", "cluster"), "clustered")
+    rows, sure = sets.join(clusters, "node").withColumnRenamed("component", "cluster"), None
+    if proposed is None:
+        rows = saved(rows.withColumn("joined", F.col("node")), "clustered")
+    else:
+        sure = saved(_checked(proposed, sets, equal), "checked")
+        known = saved(connected_components(sure), "known")
+        rows = saved(rows.join(known, "node", "left").withColumn("joined", F.coalesce("component", "node")).drop("component"), "clustered")
+        whole = rows.groupBy("cluster").agg(F.min("joined").alias("low"), F.max("joined").alias("high")).filter("low = high")
+        rows = rows.join(whole.select("cluster"), "cluster", "left_anti")
     blocks = F.ceil(F.greatest(F.count("*") / F.lit(block), F.sum(F.length("tokens")) / F.lit(BLOCK_BYTES))).cast("int")
     placed = rows.join(rows.groupBy("cluster").agg(blocks.alias("blocks")), "cluster").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     pairs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least(o, "block").alias("l"), F.greatest(o, "block").alias("r")))
-    units = placed.select("cluster", F.explode(pairs).alias("u"), "node", "n", "tokens").select("cluster", "u.l", "u.r", "node", "n", "tokens")
-    return saved(units.groupBy("cluster", "l", "r").applyInArrow(_compare, "src long, dst long"), "set-links").union(equal).distinct()
+    units = placed.select("cluster", F.explode(pairs).alias("u"), "node", "n", "tokens", "joined").select("cluster", "u.l", "u.r", "node", "n", "tokens", "joined")
+    found = saved(units.groupBy("cluster", "l", "r").applyInArrow(_compare, "src long, dst long"), "set-links").union(equal)
+    return (found if sure is None else found.union(sure)).distinct()

@@ -86,3 +86,41 @@ def test_rows_that_share_a_doc_id_are_judged_apart(spark):
     assert len(got) == 4
     assert {(r.doc_id, r.text) for r in got} > {(1, " ".join(base)), (2, other), (None, " ".join(base))}
     assert [r.doc_id for r in got].count(9) == 1
+
+
+@pytest.mark.parametrize("block", [7, 8_192])
+def test_proposed_links_are_checked_and_change_no_component(spark, block):
+    """Right, wrong and unknown pairs are proposed; texts that right ones join are not compared, the others are."""
+    from relsky.llm.components import connected_components
+
+    rows = [(i, t) for i, t in _near_the_limit(60, 8)]
+    rows += [(1000 + i, t) for i, t in rows[:3]]  # equal texts
+    expected, pairs = _brute(rows)
+    rnd = random.Random(1)
+    some = [(i, low) for i, low in expected.items() if i != low and rnd.random() < 0.5]
+    some += [(rnd.choice(rows)[0], rnd.choice(rows)[0]) for _ in range(200)] + [(1, 99_999)]
+    links = similar_sets.set_links(
+        spark.createDataFrame(rows, "node long, text string"), block=block, proposed=spark.createDataFrame(some, "src long, dst long")
+    )
+    found = {r.node: r.component for r in connected_components(links).collect()}
+    assert pairs > 30 and {i: found.get(i, i) for i, _ in rows} == expected
+
+
+def test_joined_texts_are_reached_together():
+    import numpy as np
+
+    sets = [np.arange(a, a + 100, dtype="<u8").tobytes() for a in (0, 2, 4, 500)]
+    nodes, n = np.array([10, 11, 12, 13]), np.full(4, 100)
+    plain = set(similar_sets.set_edges(nodes, n, sets))
+    assert plain == {(11, 10), (12, 10)}
+    assert set(similar_sets.set_edges(nodes, n, sets, np.array([5, 5, 7, 8]))) == plain
+    assert set(similar_sets.set_edges(nodes, n, sets, np.array([5, 6, 7, 5]))) == {(13, 10), (11, 10), (12, 10)}
+
+
+def test_near_dedup_stage_against_brute_force(spark):
+    import corpus_pipeline
+
+    rows = _near_the_limit(80, 11)
+    expected, pairs = _brute(rows)
+    got = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    assert pairs > 40 and sorted(r.doc_id for r in got) == sorted(set(expected.values()))
