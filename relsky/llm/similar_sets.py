@@ -27,6 +27,7 @@ OVER, UNDER = 4, 5  # a link is a similarity of at least OVER / UNDER
 CHARS_A_PART = 3_000_000
 LEAST_PARTS = 256
 BLOCK_TEXTS, BLOCK_BYTES = 8_192, 48 << 20
+SALTS = 8
 DEALT = "part int, batch long, idx binary, tokens binary, counts binary"
 
 
@@ -215,10 +216,12 @@ def set_links(docs: DataFrame, width: int = 5, block: int = BLOCK_TEXTS, propose
         sure = saved(_checked(proposed, sets, equal), "checked")
         known = saved(connected_components(sure), "known")
         rows = saved(rows.join(known, "node", "left").withColumn("joined", F.coalesce("component", "node")).drop("component"), "clustered")
-        whole = rows.groupBy("cluster").agg(F.min("joined").alias("low"), F.max("joined").alias("high")).filter("low = high")
-        rows = rows.join(whole.select("cluster"), "cluster", "left_anti")
     blocks = F.ceil(F.greatest(F.count("*") / F.lit(block), F.sum(F.length("tokens")) / F.lit(BLOCK_BYTES))).cast("int")
-    placed = rows.join(rows.groupBy("cluster").agg(blocks.alias("blocks")), "cluster").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
+    per = rows.groupBy("cluster").agg(blocks.alias("blocks"), F.min("joined").alias("low"), F.max("joined").alias("high"))
+    # a cluster's texts meet its number of blocks by salt, so neither they nor its blocks are one task's work
+    per = per.filter("low <> high").select("cluster", "blocks", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    placed = rows.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int")).join(per, ["cluster", "salt"])
+    placed = placed.withColumn("block", F.pmod(F.xxhash64("node", F.lit("block")), F.col("blocks")).cast("int"))
     pairs = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda o: F.struct(F.least(o, "block").alias("l"), F.greatest(o, "block").alias("r")))
     units = placed.select("cluster", F.explode(pairs).alias("u"), "node", "n", "tokens", "joined").select("cluster", "u.l", "u.r", "node", "n", "tokens", "joined")
     found = saved(units.groupBy("cluster", "l", "r").applyInArrow(_compare, "src long, dst long"), "set-links").union(equal)
