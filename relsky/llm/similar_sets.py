@@ -226,3 +226,15 @@ def set_links(docs: DataFrame, width: int = 5, block: int = BLOCK_TEXTS, propose
     units = placed.select("cluster", F.explode(pairs).alias("u"), "node", "n", "tokens", "joined").select("cluster", "u.l", "u.r", "node", "n", "tokens", "joined")
     found = saved(units.groupBy("cluster", "l", "r").applyInArrow(_compare, "src long, dst long"), "set-links").union(equal)
     return (found if sure is None else found.union(sure)).distinct()
+
+
+def similar_groups(docs: DataFrame, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Per row of ``docs``: id and component, the smallest id reachable by links. A link is a Jaccard similarity
+    of at least 4/5 between the ``width``-word shingle sets and nothing else.
+
+    Null and blank texts are one class. Rows without an id are left out; rows that repeat an id
+    are linked by each of their texts. An empty table gives an empty result.
+    """
+    rows = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("text"))
+    parts = connected_components(set_links(rows, width)).withColumnRenamed("node", "member")
+    return rows.join(parts, rows.node == parts.member, "left").select(F.col("node").alias(id_col), F.coalesce("component", "node").alias("component"))

@@ -2,7 +2,7 @@ import random
 
 import pytest
 
-from relsky.llm import similar_sets, wide_simhash
+from relsky.llm import similar_sets
 
 
 def _shingles(text, width=5):
@@ -37,7 +37,7 @@ def _near_the_limit(families, seed):
 
 
 def _groups(spark, rows):
-    return {r.doc_id: r.component for r in wide_simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    return {r.doc_id: r.component for r in similar_sets.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
 
 
 def test_every_pair_at_the_limit_is_linked(spark):
@@ -124,3 +124,10 @@ def test_near_dedup_stage_against_brute_force(spark):
     expected, pairs = _brute(rows)
     got = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
     assert pairs > 40 and sorted(r.doc_id for r in got) == sorted(set(expected.values()))
+
+
+def test_groups_of_odd_rows(spark):
+    rows = [(1, None, "x"), (2, "", "y"), (None, "a b", None), (4, "one", "z"), (5, "one", "z"), (5, "two", None), (6, " ".join(f"v{i % 977}" for i in range(60_000)), "l")]
+    got = similar_sets.similar_groups(spark.createDataFrame(rows, "doc_id long, text string, component string")).collect()
+    assert sorted((r.doc_id, r.component) for r in got) == [(1, 1), (2, 1), (4, 4), (5, 4), (5, 4), (6, 6)]
+    assert similar_sets.similar_groups(spark.createDataFrame([], "doc_id long, text string")).count() == 0
