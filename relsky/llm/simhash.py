@@ -20,6 +20,9 @@ from relsky.llm.components import connected_components
 
 BITS, RADIUS = 64, 4
 LARGEST_BUCKET = 50_000
+BLOCK = 25_000  # fingerprints; two blocks of a crowded bucket meet in a task
+MOST_BLOCKS = 16  # of a bucket that is compared at once; beyond them it is divided first
+SALTS = 8
 CHUNK = 1 << 15
 
 
@@ -156,37 +159,65 @@ def _linker(radius: int, largest: int):
     return run
 
 
-def near_links(reps: DataFrame, radius: int = RADIUS, largest: int = LARGEST_BUCKET) -> DataFrame:
+def _meet(radius: int):
+    def run(x: pa.Table) -> pa.Table:
+        edges = link_bucket(x.column("fp").to_numpy().view(np.uint64), x.column("rep").to_numpy(), radius)
+        return pa.table([pa.array([e[i] for e in edges], pa.int64()) for i in range(2)], names=["src", "dst"])
+
+    return run
+
+
+def _in_blocks(rows: DataFrame, radius: int) -> DataFrame:
+    """``rows(path, key, fp, rep, blocks)`` of crowded buckets -> edges; every two blocks of a bucket meet in a task."""
+    block = F.pmod(F.xxhash64("fp"), F.col("blocks"))
+    pairs = F.transform(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1), lambda o: F.struct(F.least(o, block).alias("l"), F.greatest(o, block).alias("r")))
+    units = rows.select("path", "key", F.explode(pairs).alias("u"), "fp", "rep").select("path", "key", "u.l", "u.r", "fp", "rep")
+    return units.groupBy("path", "key", "l", "r").applyInArrow(_meet(radius), "src long, dst long")
+
+
+def _sized(rows: DataFrame, block: int) -> DataFrame:
+    """Crowded rows with the number of blocks of their bucket, met by salt: no bucket is one task's work."""
+    per = rows.groupBy("path", "key").agg(F.ceil(F.count("*") / F.lit(block)).cast("long").alias("blocks"))
+    per = per.select("path", "key", "blocks", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    salted = rows.withColumn("salt", F.pmod(F.xxhash64("fp"), F.lit(SALTS)).cast("int"))
+    return salted.join(per, ["path", "key", "salt"]).drop("salt")
+
+
+def near_links(reps: DataFrame, radius: int = RADIUS, largest: int = LARGEST_BUCKET, block: int = BLOCK, most_blocks: int = MOST_BLOCKS) -> DataFrame:
     """``reps(fp, rep)``, one row per distinct fingerprint -> edges ``(src, dst)`` between
     representatives that span, within every bucket, the components of the radius.
 
-    A bucket of more than ``largest`` fingerprints is neither held nor compared: its rows pass through a second
-    family of masks over the bits it has not fixed yet, and so on. Each level keeps the guarantee
-    and fixes about half of the bits left, so it ends and loses no pair.
+    A bucket of more than ``largest`` fingerprints is never held whole. Up to ``most_blocks`` blocks it is compared block
+    against block. A larger one first passes through a second family of masks over the bits it has not fixed yet, which
+    keeps the guarantee; buckets that are crowded even then are compared block against block whatever their size. So
+    a row has at most 31 x 31 copies at radius 4, and no pair is lost.
     """
     schema = "src long, dst long, path long, key long, fp long, rep long"
-    todo, depth, edges, used = reps.select(F.lit(0).cast("long").alias("path"), "fp", "rep"), {0: 0}, None, 0
-    while True:
-        tables = []
-        for path, fixed in depth.items():
-            free = [i for i in range(BITS) if not fixed >> i & 1]
-            tables += [(path, used + 1 + i, fixed | m) for i, m in enumerate(covering_masks(free, radius))]
-            used = tables[-1][1]
-        masks = {new: m for _, new, m in tables}
-        if len(depth) == 1:
-            rows = todo.select("*", F.explode(F.array(*(F.struct(F.lit(n).cast("long").alias("n"), F.lit(_signed(m)).cast("long").alias("m")) for n, m in masks.items()))).alias("t"))
-        else:
-            by = F.create_map(*(x for path in depth for x in (F.lit(path).cast("long"), F.array(*(F.struct(F.lit(n).cast("long").alias("n"), F.lit(_signed(m)).cast("long").alias("m")) for p, n, m in tables if p == path)))))
-            rows = todo.select("*", F.explode(by[F.col("path")]).alias("t"))
+
+    def pass_through(todo: DataFrame, tables: list[tuple[int, int, int]]) -> DataFrame:
+        """``tables``: (path of the rows, number, mask)."""
+        masks = F.create_map(*(x for p in sorted({t[0] for t in tables}) for x in (F.lit(p).cast("long"), F.array(*(F.struct(F.lit(n).cast("long").alias("n"), F.lit(_signed(m)).cast("long").alias("m")) for q, n, m in tables if q == p)))))
+        rows = todo.select("*", F.explode(masks[F.col("path")]).alias("t"))
         keyed = rows.select(F.col("t.n").alias("path"), F.col("fp").bitwiseAND(F.col("t.m")).alias("key"), "fp", "rep")
-        out = saved(keyed.repartition("path", "key").sortWithinPartitions("path", "key").mapInArrow(_linker(radius, largest), schema), "links")
-        new = out.filter("src is not null").select("src", "dst")
-        edges = new if edges is None else edges.union(new)
-        todo = out.filter("src is null").select("path", "fp", "rep")
-        left = [r.path for r in todo.select("path").distinct().collect()]  # at most as many as there are tables
-        if not left:
-            return edges.distinct()
-        depth = {p: masks[p] for p in left}
+        return saved(keyed.repartition("path", "key").sortWithinPartitions("path", "key").mapInArrow(_linker(radius, largest), schema), "links")
+
+    first = {1 + i: m for i, m in enumerate(covering_masks(list(range(BITS)), radius))}
+    out = pass_through(reps.select(F.lit(0).cast("long").alias("path"), "fp", "rep"), [(0, n, m) for n, m in first.items()])
+    edges, crowded = out.filter("src is not null").select("src", "dst"), out.filter("src is null").select("path", "key", "fp", "rep")
+    if crowded.isEmpty():
+        return edges.distinct()
+    crowded = saved(_sized(crowded, block), "crowded")
+    edges = edges.union(saved(_in_blocks(crowded.filter(F.col("blocks") <= most_blocks), radius), "block-links"))
+    larger = crowded.filter(F.col("blocks") > most_blocks)
+    left = [r.path for r in larger.select("path").distinct().collect()]  # at most as many as there are tables
+    if not left:
+        return edges.distinct()
+    second = [(p, m) for p in left for m in covering_masks([i for i in range(BITS) if not first[p] >> i & 1], radius)]
+    tables = [(p, 1 + len(first) + i, first[p] | m) for i, (p, m) in enumerate(second)]
+    out = pass_through(larger.select("path", "fp", "rep"), tables)
+    crowded = out.filter("src is null").select("path", "key", "fp", "rep")
+    edges = edges.union(out.filter("src is not null").select("src", "dst"))
+    return edges.union(saved(_in_blocks(_sized(crowded, block), radius), "block-links")).distinct()
 
 
 def _classed(docs: DataFrame, width: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame]:

@@ -95,8 +95,8 @@ def test_covering_masks_cover_every_pattern():
         assert any(m & flips == 0 for m in masks)
 
 
-@pytest.mark.parametrize("largest", [50_000, 20])
-def test_near_links_against_all_pairs(spark, largest):
+@pytest.mark.parametrize(("largest", "block", "most_blocks"), [(50_000, 25_000, 16), (20, 25_000, 16), (20, 7, 16), (10, 7, 0), (20, 25_000, 0)])
+def test_near_links_against_all_pairs(spark, largest, block, most_blocks):
     rnd = random.Random(3)
     fps = set()
     for _ in range(12):
@@ -105,7 +105,7 @@ def test_near_links_against_all_pairs(spark, largest):
             fps.add(x ^ sum(1 << p for p in rnd.sample(range(64), rnd.randint(0, 5))))
     fps = sorted(fps)
     reps = spark.createDataFrame([(simhash._signed(f), i) for i, f in enumerate(fps)], "fp long, rep long")
-    got = {r.node: r.component for r in components.connected_components(simhash.near_links(reps, 4, largest)).collect()}
+    got = {r.node: r.component for r in components.connected_components(simhash.near_links(reps, 4, largest, block, most_blocks)).collect()}
     low = list(range(len(fps)))
 
     def root(x):
@@ -120,6 +120,15 @@ def test_near_links_against_all_pairs(spark, largest):
     assert {i: got.get(i, i) for i in range(len(fps))} == {i: root(i) for i in range(len(fps))}
 
 
+def test_a_dense_ball_far_over_the_limit(spark):
+    """450 fingerprints within a few bits and buckets of 10: every one is in the one component."""
+    rnd, x = random.Random(9), 0x9E3779B97F4A7C15
+    fps = sorted({x} | {x ^ sum(1 << p for p in rnd.sample(range(64), rnd.randint(1, 4))) for _ in range(450)})
+    reps = spark.createDataFrame([(simhash._signed(f), i) for i, f in enumerate(fps)], "fp long, rep long")
+    got = components.connected_components(simhash.near_links(reps, 4, 10)).collect()
+    assert len(got) == len(fps) and {r.component for r in got} == {0}
+
+
 def test_simhash_edge_cases(odd, empty):
     got = simhash.near_groups(odd).collect()
     assert len(got) == odd.count()
