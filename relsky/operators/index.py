@@ -143,24 +143,31 @@ def compact(spark, path: str, to: str, d: int, leaf_rows: int = 100_000, how: st
     nodes.write.parquet(f"{to}/nodes")
 
 
-def best_first(tiled: DataFrame, d: int, q, most: int = 200_000) -> tuple[list[int], set[int]]:
+def best_first(tiled: DataFrame, d: int, q, most: int | None = None) -> tuple[list[int], set[int]]:
     """The baseline that opens one node after the other, nearest first, and leaves out those whose best shadow
     a corner found so far beats. -> (node ids in the order they were opened, ids of the corners that stay).
 
-    Runs on the driver, so at most ``most`` objects; it is there to count accesses, not to answer queries.
+    Runs on the driver; it is there to count accesses, not to answer queries. A corner that another one of its node and orthant
+    beats would come later and be beaten, so only each node's skyline comes to the driver, equal corners as one row. ``most``:
+    refused beyond so many of these, or nodes.
     """
     import heapq
 
     import numpy as np
 
     from relsky.operators.regions import bounded, shadows, with_query
+    from relsky.operators.skyline import skyband
 
-    cast = shadows(with_query(tiled, d, q), d).join(tiled.select("object_id", "node_id"), "object_id")
+    limited = lambda x: x if most is None else bounded(x, most)
+    dist = [f"dist_{i}" for i in range(d)]
+    cast = shadows(with_query(tiled, d, q), d).select("object_id", "orthant", *dist).join(tiled.select("object_id", "node_id"), "object_id")
+    corners = cast.groupBy("node_id", "orthant", *dist).agg(F.min("object_id").alias("object_id"), F.collect_list("object_id").alias("ids"))
+    edge = skyband(corners.select("node_id", "orthant", *dist, "object_id"), dist, 1, ["node_id", "orthant"])
     held: dict[int, list] = {}
-    for r in bounded(cast, most).collect():
-        held.setdefault(r["node_id"], []).append((r["orthant"], np.array([r[f"dist_{i}"] for i in range(d)]), r["object_id"]))
-    heap, place = [], 0
-    for r in bounded(node_table(tiled, d), most).collect():
+    for r in limited(corners.join(edge.select("object_id"), "object_id", "left_semi")).collect():
+        held.setdefault(r["node_id"], []).append((r["orthant"], np.array([r[c] for c in dist]), r["ids"]))
+    heap, place = [], 0  # of equal distances corners come first: they may close a node
+    for r in limited(node_table(tiled, d)).collect():
         near, bits = np.zeros(d), 0
         for i in range(d):
             lo, hi = r[f"nlo_{i}"], r[f"nhi_{i}"]
@@ -170,21 +177,21 @@ def best_first(tiled: DataFrame, d: int, q, most: int = 200_000) -> tuple[list[i
                 near[i] = (q[i] - hi) / 2
             else:
                 bits = None  # on no side: it may hold shadows of several orthants and is always opened
-        heap.append((float(near.sum()), place, bits, near, r["node_id"], None))
+        heap.append((round(float(near.sum()), 9), 1, place, bits, near, r["node_id"], None))
         place += 1
     heapq.heapify(heap)
     opened, corners, kept = [], {}, set()
     while heap:
-        _, _, bits, near, node, object_id = heapq.heappop(heap)
+        *_, bits, near, node, ids = heapq.heappop(heap)
         if bits is not None and any((c <= near).all() and (c < near).any() for c in corners.get(bits, [])):
             continue
-        if object_id is not None:
+        if ids is not None:
             corners.setdefault(bits, []).append(near)
-            kept.add(object_id)
+            kept.update(ids)
             continue
         opened.append(node)
-        for bits, dist, object_id in held.get(node, []):
-            heapq.heappush(heap, (float(dist.sum()), place, bits, dist, node, object_id))
+        for bits, away, ids in held.get(node, []):
+            heapq.heappush(heap, (round(float(away.sum()), 9), 0, place, bits, away, node, ids))
             place += 1
     return opened, kept
 
