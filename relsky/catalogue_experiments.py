@@ -34,9 +34,11 @@ LEAF = 400
 
 
 def stored(spark, u):
-    """The dataset as an index on files, opened again."""
-    path = pipes.scratch(spark, "index")
-    io.save(u, path, LEAF)
+    """The dataset as an index on files, opened again. Samples and boxes are written down first: the index reads them several times."""
+    path, samples = pipes.scratch(spark, "index"), Q.written(u.samples.select("object_id", "sample_id", "x_0", "x_1", "w"), "samples")
+    held = io.from_samples(samples, u.d, u.betas)
+    boxes = Q.written(held.objects, "boxes")
+    io.save(Q.Uncertain(boxes, u.d, samples, G.core_box_samples(boxes, samples, u.d, u.betas), u.betas), path, LEAF)
     return T.open_index(spark, path, u.d, u.betas)
 
 

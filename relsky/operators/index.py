@@ -8,6 +8,9 @@ from pyspark.sql import functions as F
 from relsky.functions import exprs as X
 
 
+TASK_ROWS = 100_000  # objects of leaves that one task writes
+
+
 def fanout(d: int, page_bytes: int = 4096) -> int:
     """Entries of a page: two doubles per dimension and an id."""
     return page_bytes // (16 * d + 8)
@@ -29,7 +32,13 @@ def node_table(tiled: DataFrame, d: int, level: int = 0) -> DataFrame:
 
 
 def build_index(objects: DataFrame, d: int, leaf_rows: int = 100_000, bits: int = 10, how: str = "zorder") -> tuple[DataFrame, DataFrame]:
-    """Objects with node_id, range-dealt in the order of their leaves, and the node table with its upper levels.
+    """Objects with node_id, and the node table with its upper levels; see ``leaf_tiles``."""
+    data, width = leaf_tiles(objects, d, leaf_rows, bits, how)
+    return data, upper_levels(node_table(data, d), d, width)
+
+
+def leaf_tiles(objects: DataFrame, d: int, leaf_rows: int = 100_000, bits: int = 10, how: str = "zorder") -> tuple[DataFrame, int]:
+    """Objects with node_id, range-dealt in the order of their leaves, and the number of bits of a leaf's number.
 
     how: 'zorder' or 'hilbert' (two dimensions) cut a space-filling curve of the centres into cells of equal length, 'str' cuts
     at the quantiles of the centres, one dimension after the other. Eight neighbouring nodes have one parent.
@@ -59,8 +68,9 @@ def build_index(objects: DataFrame, d: int, leaf_rows: int = 100_000, bits: int
         drop = max(0, bits * d - max(1, (leaves - 1).bit_length() + 2))
         width = bits * d - drop
     keyed = objects.withColumn("curve", curve)
-    data = keyed.withColumn("node_id", F.shiftright("curve", drop)).repartitionByRange(leaves, "curve").sortWithinPartitions("curve").drop("curve")
-    return data, upper_levels(node_table(data, d), d, width)
+    # neighbouring leaves share a task where they are small
+    tasks = max(min(leaves, int(objects.sparkSession.conf.get("spark.sql.shuffle.partitions"))), -(-ends["n"] // TASK_ROWS))
+    return keyed.withColumn("node_id", F.shiftright("curve", drop)).repartitionByRange(tasks, "curve").sortWithinPartitions("curve").drop("curve"), width
 
 
 def upper_levels(leaves: DataFrame, d: int, width: int) -> DataFrame:
