@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from relsky import catalogue_experiments as E
-from relsky.operators import index
+from relsky.operators import index, skyline
 from relsky.operators import probability as R
 from relsky.operators import reach as H
 from relsky.plans import queries as Q
@@ -114,3 +114,46 @@ def test_queries_read_a_table(spark, name):
     table = {"synth_source": "part"}.get(name, "events")
     found = E.QUERIES[name](spark, SF)
     assert found.count() == io.load(spark, SF, table).count() and not found.filter(F.col(found.columns[-1]).isNull()).count()
+
+
+def counted(spark, name: str, times: int = 1):
+    """Samples of a few objects, and how many rows of their table have been read."""
+    read = spark.sparkContext.accumulator(0)
+
+    def run(batches):
+        for b in batches:
+            read.add(b.num_rows)
+            yield b
+
+    rnd = random.Random(name)
+    rows = [(k, i, float(rnd.randint(0, 30)), float(rnd.randint(0, 30)), 1.0) for k in range(40) for i in range(3)]
+    table = spark.createDataFrame(rows, "k long, i long, x double, y double, w double")
+    table = table.mapInArrow(run, table.schema)
+    return io.from_samples(io.samples_of(table, F.col("k"), F.col("i"), [F.col("x"), F.col("y")]), 2), read, len(rows)
+
+
+def test_a_query_reads_its_samples_once(spark):
+    u, read, n = counted(spark, "mono")
+    assert probs(Q.mono(u, [15.0, 15.0], 0.3)) and read.value == n
+    (a, of_a, n), (b, of_b, m) = counted(spark, "a"), counted(spark, "b")
+    assert Q.bi(a, b, [15.0, 15.0], 0.05).collect() is not None and (of_a.value, of_b.value) == (n, m)
+
+
+@pytest.mark.parametrize("q", [[0.0, 0.0], [2.0, -1.0]])
+def test_whole_boxes_lose_no_answer(spark, q):
+    rng = random.Random(3)
+    u = dataset(spark, {k: [(x + rng.random(), y + rng.random()) for _ in range(3)] for k in range(120) for x, y in [(rng.uniform(-9, 9), rng.uniform(-9, 9))]})
+    left, spots = Q.candidates(u, u, q, prune="none"), H.spots_of(q, 2)
+    want = probs(Q.refine(left, u, u, True, form="pairs"))
+    for alpha in (1e-3, 0.3):
+        kept = {r.object_id for r in H.hopeful_objects(left, H.histograms(u.samples, spots, 2), 2, True, alpha, spots).collect()}
+        assert {k for k, p in want.items() if p >= alpha} <= kept and len(kept) < 120
+
+
+def test_bands_by_blocks_are_those_of_one_pass(monkeypatch):
+    points = np.random.default_rng(4).integers(0, 40, (500, 3)).astype(float)
+    for k in (1, 2, 3):
+        less = ((points[:, None, :] <= points[None, :, :]).all(axis=2) & (points[:, None, :] < points[None, :, :]).any(axis=2)).sum(axis=0)
+        for size in (7, 1024):
+            monkeypatch.setattr(skyline, "BAND_BLOCK", size)
+            assert skyline.band_rows(points, k).tolist() == np.flatnonzero(less < k).tolist()
