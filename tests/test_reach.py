@@ -157,3 +157,19 @@ def test_bands_by_blocks_are_those_of_one_pass(monkeypatch):
         for size in (7, 1024):
             monkeypatch.setattr(skyline, "BAND_BLOCK", size)
             assert skyline.band_rows(points, k).tolist() == np.flatnonzero(less < k).tolist()
+
+
+@pytest.mark.parametrize("own", [True, False])
+def test_parts_of_a_query_box_are_made_in_the_task(spark, own):
+    """One row a sample goes to the bounds, whatever the number of the box's parts; the answers are those of pairs."""
+    rng = random.Random(8)
+    u = dataset(spark, {k: [(x + rng.random(), y + rng.random()) for _ in range(3)] for k in range(60) for x, y in [(rng.uniform(-9, 9), rng.uniform(-9, 9))]})
+    box = ([-1.0, 0.5], [1.0, 2.0])
+    left, spots = Q.candidates(u, u, box, prune="none", own=own), H.spots_of(box, 2, 3)
+    want = probs(Q.refine(left, u, u, own, q_samples=3, form="pairs"))
+    some = probs(Q.refine(left, u, u, own, q_samples=3, alpha=0.02, q=box))
+    assert {k: p for k, p in some.items() if p >= 0.02} == pytest.approx({k: p for k, p in want.items() if p >= 0.02})
+    points = R.object_positions(left, u.samples, 2)
+    assert points.count() == u.samples.count()
+    found = H.hopeful(points, H.histograms(u.samples, spots, 2), u.objects, 2, own, "weak", 1e-9, spots, 3)
+    assert {r.n for r in found.collect()} == {27} and found.filter("qs > 8").isEmpty()
