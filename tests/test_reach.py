@@ -173,3 +173,25 @@ def test_parts_of_a_query_box_are_made_in_the_task(spark, own):
     assert points.count() == u.samples.count()
     found = H.hopeful(points, H.histograms(u.samples, spots, 2), u.objects, 2, own, "weak", 1e-9, spots, 3)
     assert {r.n for r in found.collect()} == {27} and found.filter("qs > 8").isEmpty()
+
+
+@pytest.mark.parametrize("name", ["mono_pc"])
+def test_queries_read_their_table_once(spark, monkeypatch, name):
+    """One scan in the plans of what is written; all else reads the samples as written."""
+    from relsky.sources import io as I
+
+    read, load = spark.sparkContext.accumulator(0), I.load
+
+    def counting(session, sf_dir, table):
+        df = load(session, sf_dir, table)
+
+        def run(batches):
+            for b in batches:
+                read.add(b.num_rows)
+                yield b
+
+        return df.mapInArrow(run, df.schema)
+
+    monkeypatch.setattr(I, "load", counting)
+    E.QUERIES[name](spark, SF).collect()
+    assert read.value == load(spark, SF, "documents" if name == "docs_mono" else "events").count()
