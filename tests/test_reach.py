@@ -175,7 +175,7 @@ def test_parts_of_a_query_box_are_made_in_the_task(spark, own):
     assert {r.n for r in found.collect()} == {27} and found.filter("qs > 8").isEmpty()
 
 
-@pytest.mark.parametrize("name", ["mono_pc", "compare_answers", "centre_contrast"])
+@pytest.mark.parametrize("name", ["mono_pc", "compare_answers", "centre_contrast", "docs_mono"])
 def test_queries_read_their_table_once(spark, monkeypatch, name):
     """One scan in the plans of what is written; all else reads the samples as written."""
     from relsky.sources import io as I
