@@ -5,9 +5,11 @@ import pytest
 from pyspark.sql import functions as F
 
 from relsky import catalogue_experiments as E
+from relsky.functions import exprs as X
 from relsky.operators import index, skyline
 from relsky.operators import probability as R
 from relsky.operators import reach as H
+from relsky.operators.regions import with_query
 from relsky.plans import queries as Q
 from relsky.plans import workloads as W
 from relsky.sources import fixtures, io
@@ -195,3 +197,47 @@ def test_queries_read_their_table_once(spark, monkeypatch, name):
     monkeypatch.setattr(I, "load", counting)
     E.QUERIES[name](spark, SF).collect()
     assert read.value == load(spark, SF, "documents" if name == "docs_mono" else "events").count()
+
+
+@pytest.mark.parametrize("d, own, size", [(1, True, 1 << 20), (2, True, 1 << 20), (2, True, 15), (2, False, 15), (3, True, 1 << 20)])
+def test_sums_are_those_of_the_pairs(spark, monkeypatch, d, own, size):
+    """Repeated and missing ids, missing and endless sides, ends that touch: whatever the blocks, what is summed is what the pairs have."""
+    rng = random.Random(d)
+    low = [[rng.randint(-9, 9) / 3 for _ in range(d)] for _ in range(90)]
+    high = [[x + rng.randint(0, 4) / 3 for x in p] for p in low]
+    high[3][0], high[4][d - 1], low[5][0], low[6][0], high[7][0] = float("nan"), float("inf"), None, float("-inf"), low[7][0] - 1.0
+    sides = [f"{p}_{i}" for p in ("lo", "hi") for i in range(d)]
+    rows = [(None if k == 8 else k % 80, *a, *b, k % 5 + 1) for k, (a, b) in enumerate(zip(low, high, strict=True))]
+    o = spark.createDataFrame(rows, ", ".join(["object_id long", *(f"{c} double" for c in sides), "n long"]))
+    many = spark.createDataFrame([(k, *([float(k)] * d)) for k in range(2)], "query_id long, " + ", ".join(f"q_{i} double" for i in range(d)))
+    framed = with_query(o, d, many)
+    r = R.reach_boxes(framed, d).withColumns({f"{s}_{i}": F.round(f"{s}_{i}", 6) for s in ("rlo", "rhi") for i in range(d)}).select("query_id", "object_id", *(f"{s}_{i}" for s in ("rlo", "rhi") for i in range(d)))
+    meet = X.overlaps(X.dims("plo", d), X.dims("phi", d), X.dims("rlo", d), X.dims("rhi", d))
+    p = o.select(F.col("object_id").alias("p_id"), "n", *(F.col(c).alias(f"p{c}") for c in sides))
+    pairs = r.join(p, meet & (F.col("p_id") != F.col("object_id")) if own else meet)
+    monkeypatch.setattr(R, "BLOCK_BOXES", size)
+    monkeypatch.setattr(R, "BLOCK_REACHES", min(size, 7))
+    order = lambda df: sorted(map(tuple, df.collect()), key=str)
+    for cell, what in ((None, F.lit(1)), (2.0, F.col("n"))) if d < 3 else ((None, F.col("n")),):
+        want = pairs.groupBy("query_id", "object_id").agg(F.sum(what).cast("long").alias("helpers"))
+        found = R.helper_pairs(framed, o, d, own, cell=cell, places=6, summed=what)
+        assert found.dtypes == want.dtypes and order(found) == order(want) and want.count() > 100
+
+
+@pytest.mark.parametrize("name", ["helpers_count"])
+def test_counts_read_their_table_once(spark, monkeypatch, name):
+    test_queries_read_their_table_once(spark, monkeypatch, name)
+
+
+@pytest.mark.parametrize("name", ["helpers_count"])
+def test_counts_make_no_pairs(spark, monkeypatch, name):
+    """One place for 40,000 objects, so that each is in the reach of all others: 1.6 billion pairs, which nothing lists."""
+    n = 40_000
+    e = spark.range(n).select(F.col("id").alias("event_id"), F.col("id").alias("user_id"), F.lit("2024-01-02 00:00:00").cast("timestamp").alias("ts"), F.lit(0.0).alias("value"))
+    monkeypatch.setattr(io, "load", lambda session, sf_dir, table: e)
+    monkeypatch.setattr(X, "overlaps", None)  # what pairs are joined on
+    found = E.QUERIES[name](spark, SF)
+    if name == "helpers_count":
+        assert found.count() == n and found.filter(F.col("helpers") != n - 1).isEmpty()
+    else:
+        assert tuple(found.first()) == (0, n * (n - 1), n * (n - 1))
