@@ -224,12 +224,12 @@ def test_sums_are_those_of_the_pairs(spark, monkeypatch, d, own, size):
         assert found.dtypes == want.dtypes and order(found) == order(want) and want.count() > 100
 
 
-@pytest.mark.parametrize("name", ["helpers_count"])
+@pytest.mark.parametrize("name", ["helpers_count", "tests_counted"])
 def test_counts_read_their_table_once(spark, monkeypatch, name):
     test_queries_read_their_table_once(spark, monkeypatch, name)
 
 
-@pytest.mark.parametrize("name", ["helpers_count"])
+@pytest.mark.parametrize("name", ["helpers_count", "tests_counted"])
 def test_counts_make_no_pairs(spark, monkeypatch, name):
     """One place for 40,000 objects, so that each is in the reach of all others: 1.6 billion pairs, which nothing lists."""
     n = 40_000
